@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from arbordex.llm import lines, sharding, urls
+from arbordex.llm import lines, sharding, simhash, urls
 
 QUERIES = {
     "op2_sharding": sharding.op2_sharding,
+    "op3_simhash_near_dedup": simhash.op3_simhash_near_dedup,
     "op8_url_filter": urls.op8_url_filter,
     "op10_line_dedup": lines.op10_line_dedup,
 }
