@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
-from arbordex.llm import lines, sharding, simhash, urls
+from arbordex.llm import balltree, lines, sharding, simhash, urls
 
 QUERIES = {
     "op2_sharding": sharding.op2_sharding,
     "op3_simhash_near_dedup": simhash.op3_simhash_near_dedup,
+    "op6_exact_top_k": balltree.op6_exact_top_k,
     "op8_url_filter": urls.op8_url_filter,
     "op10_line_dedup": lines.op10_line_dedup,
 }
 
 ORACLE_SQL = {
     "op2_sharding": sharding.op2_sql(),
+    "op6_exact_top_k": balltree.OP6_SQL,
     "op8_url_filter": urls.OP8_SQL,
     "op10_line_dedup": lines.OP10_SQL,
 }
