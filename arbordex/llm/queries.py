@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from arbordex.llm import balltree, lines, sharding, simhash, urls
+from arbordex.llm import balltree, lines, pieces, sharding, simhash, urls
 
 QUERIES = {
     "op2_sharding": sharding.op2_sharding,
     "op3_simhash_near_dedup": simhash.op3_simhash_near_dedup,
+    "op4_token_counts": pieces.op4_token_counts,
+    "op5_piece_encoding": pieces.op5_piece_encoding,
     "op6_exact_top_k": balltree.op6_exact_top_k,
     "op8_url_filter": urls.op8_url_filter,
     "op10_line_dedup": lines.op10_line_dedup,
