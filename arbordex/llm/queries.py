@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from arbordex.llm import balltree, lines, pieces, sharding, simhash, urls
+from arbordex.llm import balltree, lines, pieces, repeats, sharding, simhash, urls
 
 QUERIES = {
+    "op1_repeated_strings": repeats.op1_repeated_strings,
     "op2_sharding": sharding.op2_sharding,
     "op3_simhash_near_dedup": simhash.op3_simhash_near_dedup,
     "op4_token_counts": pieces.op4_token_counts,
