@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from arbordex.llm import balltree, lines, pieces, repeats, sharding, simhash, urls
+from arbordex.llm import balltree, leaks, lines, pieces, quality, repeats, sharding, simhash, urls
 
 QUERIES = {
     "op1_repeated_strings": repeats.op1_repeated_strings,
@@ -11,7 +11,9 @@ QUERIES = {
     "op4_token_counts": pieces.op4_token_counts,
     "op5_piece_encoding": pieces.op5_piece_encoding,
     "op6_exact_top_k": balltree.op6_exact_top_k,
+    "op7_quality": quality.op7_quality,
     "op8_url_filter": urls.op8_url_filter,
+    "op9_benchmark_leaks": leaks.op9_benchmark_leaks,
     "op10_line_dedup": lines.op10_line_dedup,
 }
 
