@@ -15,7 +15,7 @@ from __future__ import annotations
 
 import hashlib
 import zlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -38,7 +38,7 @@ def _line_rows(docs: DataFrame, min_chars: int) -> DataFrame:
     """k1, k2 (128-bit digest of the key), doc, th (digest of the text), pos of every line that counts."""
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (b.slice(a, 1000) for b in batches for a in range(0, b.num_rows, 1000)):
             keys, docs_, hashes, places = [], [], [], []
             for doc, th, text in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 for pos, line in enumerate(text.split("\n")):
@@ -130,17 +130,25 @@ def dropped_lines(docs: DataFrame, min_chars: int = MIN_CHARS, min_docs: int = M
     return decided.where(F.col("kind") == DROP).select("doc", "th", "pos").unionByName(later.select("doc", "th", "pos"))
 
 
-def keep_bitmaps(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS) -> DataFrame:
-    """``row`` (the input row), ``n_lines``, ``n_dropped`` and ``keep``: zlib-compressed bits, one per line, 1 for a line that stays."""
+def keep_bitmaps(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS, derive: Callable[[str | None, bytes], str | None] | None = None) -> DataFrame:
+    """``row`` (the input row), ``n_lines``, ``n_dropped`` and ``keep``: zlib-compressed bits, one per line, 1 for a line that stays.
+
+    ``derive`` works out one more text, ``derived``, from a document's text and bitmap in the same pass; the row then goes without its text.
+    """
     text = F.coalesce(F.col("row").getField(text_col), F.lit(""))
     rows = packed(docs).select("row", F.coalesce(F.col("row").getField(id_col).cast("long"), F.lit(NO_ID)).alias("doc"), text.alias("text"))
     rows = rows.withColumn("th", F.xxhash64("text"))
     dropped = dropped_lines(rows, min_chars, min_docs).distinct().groupBy("doc", "th").agg(F.collect_list("pos").alias("gone"))
     joined = rows.select("row", "doc", "th").join(dropped, ["doc", "th"], "left").select("row", "gone")
-    schema = T.StructType([T.StructField("row", joined.schema["row"].dataType), T.StructField("n_lines", T.LongType()), T.StructField("n_dropped", T.LongType()), T.StructField("keep", T.BinaryType())])
+    names = ["row", "n_lines", "n_dropped", "keep"] + ["derived"] * (derive is not None)
+    kinds = [T.LongType(), T.LongType(), T.BinaryType(), T.StringType()]
+    row_type = joined.schema["row"].dataType
+    if derive is not None:
+        row_type = T.StructType([f for f in row_type.fields if f.name != text_col])
+    schema = T.StructType([T.StructField("row", row_type), *(T.StructField(n, k) for n, k in zip(names[1:], kinds, strict=False))])
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (b.slice(a, 1000) for b in batches for a in range(0, b.num_rows, 1000)):
             texts = batch.column(0).field(text_col).to_pylist()
             n_lines, n_dropped, keeps = [], [], []
             for whole, gone in zip(texts, batch.column(1).to_pylist(), strict=True):
@@ -151,7 +159,14 @@ def keep_bitmaps(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
                 n_lines.append(n)
                 n_dropped.append(len(gone or ()))
                 keeps.append(zlib.compress(np.packbits(bits).tobytes(), 1))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n_lines, pa.int64()), pa.array(n_dropped, pa.int64()), pa.array(keeps, pa.binary())], names=["row", "n_lines", "n_dropped", "keep"])
+            row = batch.column(0)
+            if derive is not None:
+                fields = [i for i, f in enumerate(row.type) if f.name != text_col]
+                row = pa.StructArray.from_arrays([row.field(i) for i in fields], fields=[row.type[i] for i in fields])
+            arrays = [row, pa.array(n_lines, pa.int64()), pa.array(n_dropped, pa.int64()), pa.array(keeps, pa.binary())]
+            if derive is not None:
+                arrays.append(pa.array([derive(t, k) for t, k in zip(texts, keeps, strict=True)], pa.string()))
+            yield pa.RecordBatch.from_arrays(arrays, names=names)
 
     return joined.mapInArrow(pack, schema)
 
@@ -164,29 +179,15 @@ def kept_text(text: str, keep: bytes) -> str:
 
 def without_repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", chars_col: str | None = "n_chars", min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS) -> DataFrame:
     """The documents with the bitmaps applied to their texts; a null text stays null."""
-    marked = keep_bitmaps(docs, id_col, text_col, min_chars, min_docs)
-
-    def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            texts = [kept_text(t, k) if t is not None else None for t, k in zip(batch.column(0).field(text_col).to_pylist(), batch.column(1).to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, pa.string())], names=["row", "kept"])
-
-    schema = T.StructType([T.StructField("row", marked.schema["row"].dataType), T.StructField("kept", T.StringType())])
-    kept = marked.select("row", "keep").mapInArrow(apply, schema)
-    changed = {text_col: F.col("kept")} | ({chars_col: F.length("kept").cast("long")} if chars_col in docs.columns else {})
-    return kept.select(*[changed.get(c, F.col("row").getField(c)).alias(c) for c in docs.columns])
+    marked = keep_bitmaps(docs, id_col, text_col, min_chars, min_docs, derive=lambda text, keep: kept_text(text, keep) if text is not None else None)
+    changed = {text_col: F.col("derived")} | ({chars_col: F.length("derived").cast("long")} if chars_col in docs.columns else {})
+    return marked.select(*[changed[c].alias(c) if c in changed else F.col("row").getField(c).alias(c) for c in docs.columns])
 
 
 def op10_line_dedup(spark, sf_dir):
-    marked = keep_bitmaps(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
-
-    def digests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            row = batch.column(0)
-            hashes = [hashlib.sha256(kept_text(t or "", k).encode()).hexdigest() for t, k in zip(row.field("text").to_pylist(), batch.column(3).to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([row.field("doc_id"), batch.column(1), batch.column(2), pa.array(hashes, pa.string())], names=["doc_id", "n_lines", "n_dropped", "kept_sha256"])
-
-    return marked.mapInArrow(digests, "doc_id long, n_lines long, n_dropped long, kept_sha256 string")
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
+    marked = keep_bitmaps(docs, derive=lambda text, keep: hashlib.sha256(kept_text(text or "", keep).encode()).hexdigest())
+    return marked.select(F.col("row.doc_id").alias("doc_id"), "n_lines", "n_dropped", F.col("derived").alias("kept_sha256"))
 
 
 OP10_SQL = r"""
