@@ -123,10 +123,10 @@ def top_terms(spark, sf):
     return workloads.long_lists(spark, sf, 20)
 
 
-@query("term_rollup", f"WITH {C1} SELECT p, label AS term, count(*) AS n, grouping(p, label)::INT AS level FROM c1 GROUP BY ROLLUP (p, label)")
+@query("term_rollup", f"WITH {C1} SELECT coalesce(p, -1) AS p, coalesce(label, '') AS term, count(*) AS n, grouping(p, label)::INT AS level FROM c1 GROUP BY ROLLUP (p, label)")
 def term_rollup(spark, sf):
     rows = postings.label_postings(publish.order_tree(spark, sf))
-    return rows.rollup("p", "term").agg(F.count("*").alias("n"), F.grouping_id().cast("int").alias("level"))
+    return rows.rollup("p", "term").agg(F.count("*").alias("n"), F.grouping_id().cast("int").alias("level")).fillna({"p": -1, "term": ""})
 
 
 @query("stop_word_plan", f"WITH {C3}, {W3}, s AS (SELECT term, count(*) AS n FROM w3 GROUP BY 1) SELECT term, n, row_number() OVER (ORDER BY n DESC, term) <= 10 AS is_stop FROM s")
