@@ -92,6 +92,8 @@ class Model:
 
     def evidence(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
         base, good, toxic = [], [], []
+        if not texts:
+            return np.zeros(0), np.zeros(0)
         for text in texts:
             text = text or ""
             words = _WORD.findall(text.lower())
@@ -99,7 +101,7 @@ class Model:
             base.append(measures(text, words, distinct))
             good.append(self.good.word_scores(distinct))
             toxic.append(self.toxic.word_scores(distinct))
-        base = np.array(base).reshape(len(texts), -1)
+        base = np.array(base)
         return self.good.probability(np.c_[base, good], 1.0), self.toxic.probability(np.c_[base, toxic], 0.0)
 
 
@@ -141,7 +143,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Model:
             yield pa.RecordBatch.from_arrays([pa.array(out, pa.list_(pa.float64())), batch.column(1), batch.column(2)], names=["x", "good", "toxic"])
 
     got = rows.mapInArrow(features, "x array<double>, good int, toxic int").collect()  # at most ``sample`` rows of numbers
-    x = np.array([r.x for r in got], dtype=float).reshape(len(got), -1)
+    x = np.array([r.x for r in got], dtype=float)
     for target, pick in (("good", slice(-4, -2)), ("toxic", slice(-2, None))):
         y = np.array([r[target] for r in got], dtype=float)
         if len(y) and 0 < y.sum() < len(y):

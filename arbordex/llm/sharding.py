@@ -133,12 +133,20 @@ def op2_sql(tree: ShardTree = ShardTree()) -> str:
     for _ in range(8):
         entry = step.replace("v", f"({entry})") if len(entry) < 40 else f"list_transform([{entry}], lambda v: {step})[1]"
     return f"""
-WITH crc_table AS (SELECT list({entry} ORDER BY n) AS t FROM range(256) r(n)),
-d AS (
-  SELECT doc_id, coalesce(doc_id::VARCHAR, 'null') AS k, strlen(coalesce(text, '')) + 8 AS size,
-         xor(list_reduce(list_prepend(4294967295::BIGINT, list_transform(range(0, strlen(coalesce(text, ''))), lambda i: ('0x' || substr(hex(encode(coalesce(text, ''))), 2 * i + 1, 2))::BIGINT)),
-             lambda c, b: xor(c >> 8, list_extract(t, xor(c & 255, b) + 1))), 4294967295) AS text_crc32
-  FROM documents, crc_table
+WITH t0 AS (SELECT list({entry} ORDER BY n) AS a FROM range(256) r(n)),
+t1 AS (SELECT a, list_transform(a, lambda x: xor(x >> 8, a[(x & 255) + 1])) AS b FROM t0),
+t2 AS (SELECT a, b, list_transform(b, lambda x: xor(x >> 8, a[(x & 255) + 1])) AS c FROM t1),
+t AS (SELECT a, b, c, list_transform(c, lambda x: xor(x >> 8, a[(x & 255) + 1])) AS e FROM t2),
+raw AS (SELECT doc_id, coalesce(doc_id::VARCHAR, 'null') AS k, strlen(coalesce(text, '')) AS n, hex(encode(coalesce(text, ''))) AS x FROM documents),
+w AS (
+  SELECT doc_id, k, n, list_transform(range(0, n // 4), lambda i: ('0x' || x[8 * i + 7:8 * i + 8] || x[8 * i + 5:8 * i + 6] || x[8 * i + 3:8 * i + 4] || x[8 * i + 1:8 * i + 2])::BIGINT) AS words,
+         list_transform(range(n - n % 4, n), lambda i: ('0x' || x[2 * i + 1:2 * i + 2])::BIGINT) AS rest
+  FROM raw
+), f AS (
+  SELECT doc_id, k, n, rest, a, list_reduce(list_prepend(4294967295::BIGINT, words), lambda s, v: xor(xor(e[(xor(s, v) & 255) + 1], c[((xor(s, v) >> 8) & 255) + 1]), xor(b[((xor(s, v) >> 16) & 255) + 1], a[(xor(s, v) >> 24) + 1]))) AS s
+  FROM w, t
+), d AS (
+  SELECT doc_id, k, n + 8 AS size, xor(list_reduce(list_prepend(s, rest), lambda s, v: xor(s >> 8, a[xor(s & 255, v) + 1])), 4294967295) AS text_crc32 FROM f
 ), g AS (SELECT *, {_sql_least(regions)} AS region, {_sql_draw(f's{tree.count}', 1.0)} < {least} AS late FROM d),
 h AS (SELECT *, CASE region {racks} END AS rack FROM g),
 s AS (SELECT *, (CASE {' '.join(leaves)} END)::INT AS shard, (('0x' || substr(md5(k || '/' || size || '/' || text_crc32), 1, 8))::BIGINT % {BUCKETS})::INT AS bucket FROM h)
