@@ -12,6 +12,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from arbordex import lineage
 from arbordex.operators import twig
 from arbordex.operators.postings import SID
 from arbordex.plans.pattern import Flat, Node, flatten
@@ -133,7 +134,7 @@ def match(pattern: Node | list[Flat], blocks: DataFrame, dir_: DataFrame, method
     """
     nodes = flatten(pattern) if isinstance(pattern, Node) else pattern
     terms = sorted({(f.kind, f.term) for f in nodes})
-    found = vectors(dir_, terms).withColumn("vector", F.struct("from_doc", "to_doc"))
+    found = lineage.cut(vectors(dir_, terms))
     lists = {}
     for i, (kind, term) in enumerate(terms):
         ranges = found.select(F.col(f"b{i}").alias("block_no"), "from_doc", "to_doc")

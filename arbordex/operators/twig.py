@@ -17,6 +17,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from arbordex.functions.axes import AXES
+from arbordex.lineage import cut
 from arbordex.operators.postings import SID
 from arbordex.plans.pattern import Flat, Node, flatten
 
@@ -86,11 +87,18 @@ def _nodes(pattern: Node | list[Flat]) -> list[Flat]:
 
 
 def reduced(nodes: list[Flat], lists: dict[int, DataFrame]) -> dict[int, DataFrame]:
-    """Lists in which every row takes part in an answer: one pass up, one pass down, each edge tested exactly."""
+    """Lists in which every row takes part in an answer: one pass up, one pass down, each edge tested exactly.
+
+    Inner nodes are written after the way up: everything below would else be worked out again for each node on the way down.
+    """
     out = {f.n: lists[f.n].select(*SID) for f in nodes}
     for f in reversed(nodes):
-        if f.parent is not None:
-            out[f.parent] = keep_above(out[f.parent], out[f.n], f.axis)
+        if any(g.parent == f.n for g in nodes):
+            for g in nodes:
+                if g.parent == f.n:
+                    out[f.n] = keep_above(out[f.n], out[g.n], g.axis)
+            if len(nodes) > 2:
+                out[f.n] = cut(out[f.n])
     for f in nodes:
         if f.parent is not None:
             out[f.n] = keep_below(out[f.n], out[f.parent], f.axis)

@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from arbordex import metrics
+from arbordex.lineage import cut
 from arbordex.operators import blocks, calls, postings, reducers, structfilter, twig
 from arbordex.operators.postings import SID
 from arbordex.plans.pattern import Flat, Node, flatten, labels, parse
@@ -43,18 +44,18 @@ def order_postings(spark: SparkSession, sf_dir: str, only_labels: Iterable[str]
 def order_lists(spark: SparkSession, sf_dir: str, pattern: Node) -> dict[int, DataFrame]:
     """The list of each node of a pattern over the orders."""
     nodes = flatten(pattern)
-    rows = order_postings(spark, sf_dir, labels(pattern), {f.term for f in nodes if f.kind == "W"})
+    rows = cut(order_postings(spark, sf_dir, labels(pattern), {f.term for f in nodes if f.kind == "W"}))  # as a store would hold them
     return {f.n: rows.where((F.col("kind") == f.kind) & (F.col("term") == f.term)).select(*SID) for f in nodes}
 
 
 def order_blocks(spark: SparkSession, sf_dir: str, pattern: Node, max_rows: int = 1000, **how) -> DataFrame:
     rows = order_postings(spark, sf_dir, labels(pattern), {f.term for f in flatten(pattern) if f.kind == "W"})
-    return blocks.build(rows, max_rows, **how)
+    return cut(blocks.build(rows, max_rows, **how))
 
 
 def by_blocks(spark: SparkSession, sf_dir: str, pattern: Node) -> DataFrame:
     b = order_blocks(spark, sf_dir, pattern)
-    return twig.project(blocks.match(pattern, b, blocks.directory(b)), pattern)
+    return twig.project(blocks.match(pattern, b, cut(blocks.directory(b))), pattern)
 
 
 def flagship(spark: SparkSession, sf_dir: str, text: str = f"order//supplier[word({RARE})]") -> DataFrame:
@@ -62,7 +63,7 @@ def flagship(spark: SparkSession, sf_dir: str, text: str = f"order//supplier[wor
     root = parse(text)
     nodes = flatten(root)
     b = order_blocks(spark, sf_dir, root)
-    d = blocks.directory(b)
+    d = cut(blocks.directory(b))
     terms = sorted({(f.kind, f.term) for f in nodes})
     kept = blocks.prune(d, terms, "vector").where("kept").select("kind", "term", "block_no")
     rows = b.join(kept, ["kind", "term", "block_no"], "left_semi")
@@ -235,7 +236,6 @@ def stream_postings(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stream_upsert(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from arbordex.lineage import cut
     from arbordex.sources.store import replace_docs
     from arbordex.streaming import feed
 
