@@ -469,8 +469,8 @@ def block_validate(spark, sf):
 
 @query("block_insert_split", f"""WITH {C1}, o AS (SELECT 'L' AS kind, label AS term, p, d, start_tag FROM c1 WHERE label = 'order'), o1 AS (SELECT *, (row_number() OVER (ORDER BY p, d, start_tag) - 1) // 1000 AS block_no FROM o WHERE d % 5 <> 0),
 lo AS (SELECT block_no, min(row(p, d, start_tag)) AS lo FROM o1 GROUP BY 1), n AS (SELECT o.*, coalesce((SELECT max(block_no) FROM lo WHERE lo.lo <= row(o.p, o.d, o.start_tag)), 0) AS block_no FROM o WHERE d % 5 = 0),
-a AS (SELECT * FROM o1 UNION ALL SELECT * FROM n), z AS (SELECT *, row_number() OVER (PARTITION BY block_no ORDER BY p, d, start_tag) - 1 AS at, count(*) OVER (PARTITION BY block_no) AS size FROM a)
-SELECT block_no::INT AS block_no, floor(at * ceil(size / 1000.0) / size)::INT AS part, count(*) AS rows FROM z GROUP BY ALL""")
+a AS (SELECT * FROM o1 UNION ALL SELECT * FROM n), z AS (SELECT *, row_number() OVER (PARTITION BY block_no ORDER BY p, d, start_tag) - 1 AS nth, count(*) OVER (PARTITION BY block_no) AS size FROM a)
+SELECT block_no::INT AS block_no, floor(nth * ceil(size / 1000.0) / size)::INT AS part, count(*) AS rows FROM z GROUP BY ALL""")
 def block_insert_split(spark, sf):
     rows = order_postings(spark, sf, ["order"], [])
     built = blocks.build(rows.where("d % 5 != 0"), 1000, "posting")
@@ -573,7 +573,7 @@ def desc_exact_enclosing_loss(spark, sf):
     return truth.agg(F.count("*").alias("truth")).crossJoin(lost)
 
 
-@query("bloom_bits", f"WITH {_AB}, {oracles.anc_filter('la', 'f', 0.2, 4, L_ORDER)} SELECT 0 AS shard, (bit // 32)::INT AS word_ix, bit_or(1::BIGINT << (bit % 32)) AS bits FROM f_b GROUP BY ALL")
+@query("bloom_bits", f"WITH {_AB}, {oracles.anc_filter('la', 'f', 0.2, 4, L_ORDER)} SELECT (bit - bit)::INT AS shard, (bit // 32)::INT AS word_ix, bit_or(1::BIGINT << (bit % 32)) AS bits FROM f_b GROUP BY ALL")
 def bloom_bits(spark, sf):
     return structfilter.build_anc(_ab(spark, sf)[0], 0.2, L_ORDER).words.select("shard", "word_ix", "bits")
 
@@ -633,9 +633,9 @@ def error_bounds(spark, sf):
     return spark.createDataFrame(rows, "fp double, c int, printed double, conjunctive double")
 
 
-@query("level_effect", "SELECT fp::DOUBLE AS fp, c, j::INT AS lvl, round(pow(2, j) * pow(fp::DOUBLE, ceil(1 + j / c::DOUBLE)), 9) AS effect FROM (VALUES (0.0625), (0.2)) a(fp), (VALUES (2), (4)) b(c), range(0, 21) r(j)")
+@query("level_effect", "SELECT fp::DOUBLE AS fp, c, j::INT AS lvl, round(pow(2, j) * pow(fp::DOUBLE, ceil(1 + j / c::DOUBLE)), 9) AS effect FROM (VALUES (0.06), (0.2)) a(fp), (VALUES (2), (4)) b(c), range(0, 21) r(j)")
 def level_effect(spark, sf):
-    rows = [(fp, c, j, round(e, 9)) for fp in (0.0625, 0.2) for c in (2, 4) for j, e in enumerate(structfilter.level_effect(fp, c, 20))]
+    rows = [(fp, c, j, round(e, 9)) for fp in (0.06, 0.2) for c in (2, 4) for j, e in enumerate(structfilter.level_effect(fp, c, 20))]
     return spark.createDataFrame(rows, "fp double, c int, lvl int, effect double")
 
 
