@@ -9,6 +9,8 @@ type, and conditions that meet a skeleton are taken as met.
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -139,11 +141,14 @@ def matched(nodes: list[Flat], elements_of: dict[int, DataFrame], closure: DataF
                 hosts = closure.join(reached, ["call_p", "call_d"], "left_semi").select(*SID).distinct()
                 crossing = keep_above(up, hosts, "or_self")
             kept = kept.unionByName(crossing).distinct()
-        out[f.parent] = kept
+        out[f.parent] = cut(kept)  # used by every way up from here
     return out
 
 
 def lists_of(nodes: list[Flat], postings: DataFrame) -> dict[int, DataFrame]:
+    """The list of each node, written once: they are read by several branches."""
+    kinds = {(f.kind, f.term) for f in nodes}
+    postings = cut(postings.where(reduce(lambda a, b: a | b, [(F.col("kind") == k) & (F.col("term") == t) for k, t in sorted(kinds)])))
     return {f.n: postings.where((F.col("kind") == f.kind) & (F.col("term") == f.term)).select(*SID) for f in nodes}
 
 
@@ -161,7 +166,7 @@ def reachable_types(call_sites: DataFrame, max_depth: int = 8) -> DataFrame:
     known = cut(call_sites.select(F.col("fn").alias("outer"), F.col("fn").alias("inner")).distinct())
     front = known
     for _ in range(max_depth):
-        front = cut(front.join(step.withColumnsRenamed({"outer": "inner", "inner": "next"}), "inner").select("outer", F.col("next").alias("inner")).distinct().join(known, ["outer", "inner"], "left_anti"))
+        front = cut(front.join(step.select(F.col("outer").alias("inner"), F.col("inner").alias("next")), "inner").select("outer", F.col("next").alias("inner")).distinct().join(known, ["outer", "inner"], "left_anti"))
         if front.isEmpty():
             break
         known = known.unionByName(front)
@@ -207,7 +212,7 @@ def _skeleton_match(nodes: list[Flat], host_postings: DataFrame, virtual: DataFr
                     holders = call_sites.where(F.col("p") != VIRTUAL).join(types.where(F.col("label") == g.term).select("fn").distinct(), "fn", "left_semi").select(*SID).distinct()
                     kept = kept.unionByName(keep_above(here, holders, "or_self" if g.axis != "child" else "self")).distinct()
                 here = kept
-        out[f.n] = here
+        out[f.n] = cut(here)
     return out
 
 
@@ -215,9 +220,9 @@ def inline(host: DataFrame, call_sites: DataFrame, virtual: DataFrame, max_depth
     """Documents with the called content spliced in at the end of the enclosing element, renumbered; nested calls from the inside out."""
     order = {"part": 1, "body": 1}
     nth = F.coalesce(F.element_at(F.create_map(*[x for k, v in order.items() for x in (F.lit(k), F.lit(v))]), F.col("fn")), F.lit(2))
-    site = call_sites.withColumn("nth", nth)
+    site = cut(call_sites.withColumn("nth", nth))
     inner = site.where(F.col("p") == VIRTUAL)
-    content = virtual
+    content = cut(virtual)
     for _ in range(max_depth):
         # Documents without open calls are done; those whose calls are all done can be spliced.
         open_docs = inner.select("p", "d").distinct()
@@ -225,14 +230,14 @@ def inline(host: DataFrame, call_sites: DataFrame, virtual: DataFrame, max_depth
             break
         ready = inner.join(open_docs.select(F.col("p").alias("call_p"), F.col("d").alias("call_d")), ["call_p", "call_d"], "left_anti")
         blocked = inner.join(ready.select(*SITE), list(SITE), "left_anti").select("p", "d").distinct()
-        now = ready.join(blocked, ["p", "d"], "left_anti")
+        now = cut(ready.join(blocked, ["p", "d"], "left_anti"))
         if now.isEmpty():
             raise ValueError("calls form a cycle; it can't be spliced")
-        changed = now.select("p", "d").distinct()
+        changed = cut(now.select("p", "d").distinct())
         spliced = _splice(content.join(changed, ["p", "d"], "left_semi"), now, content)
         content = cut(content.join(changed, ["p", "d"], "left_anti").unionByName(spliced))
         inner = cut(inner.join(changed, ["p", "d"], "left_anti"))
-    return _splice(host, site.where(F.col("p") != VIRTUAL), content)
+    return cut(_splice(host, site.where(F.col("p") != VIRTUAL), content))
 
 
 def _splice(host: DataFrame, site: DataFrame, content: DataFrame) -> DataFrame:
@@ -245,11 +250,12 @@ def _splice(host: DataFrame, site: DataFrame, content: DataFrame) -> DataFrame:
     own = tags(host, key(F.col("start_tag"), last, F.lit(0)), key(F.col("end_tag"), last, F.lit(0)))
     kinds = host.select("p", "d", "doc_type").distinct()
     called = content.select(F.col("p").alias("call_p"), F.col("d").alias("call_d"), F.col("start_tag").alias("a"), F.col("end_tag").alias("b"), "label", "text")
-    inner = site.select("p", "d", "end_tag", "nth", "call_p", "call_d").join(called, ["call_p", "call_d"]).join(kinds, ["p", "d"])
+    inner = site.select("p", "d", "end_tag", "nth", "call_p", "call_d").join(kinds, ["p", "d"]).join(called, ["call_p", "call_d"])
     moved = tags(inner, key(F.col("end_tag"), F.col("nth"), F.col("a")), key(F.col("end_tag"), F.col("nth"), F.col("b")))
-    both = own.unionByName(moved)
+    # The type goes along with the text, so that it needs no join after the numbering.
+    both = own.unionByName(moved).withColumn("text", F.struct("text", "doc_type"))
     numbered = number_tags(both.select("p", "d", "pos", "label", "step", "text"))
-    return numbered.join(kinds, ["p", "d"]).select(*ELEMENT)
+    return numbered.withColumns({"doc_type": F.col("text.doc_type"), "text": F.col("text.text")}).select(*ELEMENT)
 
 
 def open_matches(pattern: Node, host: DataFrame, virtual: DataFrame, call_sites: DataFrame) -> DataFrame:

@@ -523,7 +523,7 @@ def dyadic_ancestors_demo(spark, sf):
     return spark.range(1, 65).select(F.col("id").alias("at"), F.inline(dyadic.ancestors(F.lit(0), F.col("id") - 1, 6)))
 
 
-@query("cover_stats", f"WITH {C1}, {C3}, {C4}, {C6}, " + ", ".join(f"{oracles.cover(c, 'v' + c, l)}" for c, l in (("c1", L_ORDER), ("c3", 12), ("c4", 10), ("c6", L_GEO))) + " " + " UNION ALL ".join(f"SELECT '{n}' AS collection, (SELECT count(*) FROM {c}) AS n, (SELECT count(*) FROM v{c}) AS pieces, {2 * l} AS two_l" for n, c, l in (("order", "c1", L_ORDER), ("text", "c3", 12), ("dialog", "c4", 10), ("geo", "c6", L_GEO))))
+@query("cover_stats", f"WITH {C1}, {C3}, {C4}, {C6}, " + ", ".join(f"{oracles.cover(c, 'v' + c, l)}" for c, l in (("c1", L_ORDER), ("c3", 14), ("c4", 12), ("c6", L_GEO))) + " " + " UNION ALL ".join(f"SELECT '{n}' AS collection, (SELECT count(*) FROM {c}) AS n, (SELECT count(*) FROM v{c}) AS pieces, {2 * l} AS two_l" for n, c, l in (("order", "c1", L_ORDER), ("text", "c3", 14), ("dialog", "c4", 12), ("geo", "c6", L_GEO))))
 def cover_stats(spark, sf):
     return workloads.cover_sizes(spark, sf)
 

@@ -144,7 +144,7 @@ def query_mix(spark: SparkSession, sf_dir: str, n: int = 50, seed: int = 42) ->
 
 def cover_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = None
-    for name, tree, l in (("order", publish.order_tree, L_ORDER), ("text", publish.text_tree, 12), ("dialog", publish.dialog_tree, 10), ("geo", publish.geo_tree, L_GEO)):
+    for name, tree, l in (("order", publish.order_tree, L_ORDER), ("text", publish.text_tree, 14), ("dialog", publish.dialog_tree, 12), ("geo", publish.geo_tree, L_GEO)):
         one = metrics.cover_stats(tree(spark, sf_dir), l).select(F.lit(name).alias("collection"), "n", "pieces", "two_l")
         out = one if out is None else out.unionByName(one)
     return out
@@ -194,7 +194,7 @@ def reduce_mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = publish.mixed(trees)
     lists = {0: rows.where("label = 'conv'").select(*SID), 1: rows.where("label = 'line'").select(*SID)}
     nodes = [Flat(0, "L", "conv", None, "desc"), Flat(1, "L", "line", 0, "desc")]
-    return reducers.volume_rows(spark, {s: f(nodes, lists, 12) for s, f in reducers.STRATEGIES.items()})
+    return reducers.volume_rows(spark, {s: f(nodes, lists, 14) for s, f in reducers.STRATEGIES.items()})
 
 
 def choices(spark: SparkSession, sf_dir: str) -> DataFrame:
