@@ -9,9 +9,11 @@ from __future__ import annotations
 
 import math
 from dataclasses import dataclass, field
+from functools import reduce
 from itertools import combinations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from arbordex.lineage import cut
 from arbordex.operators import structfilter, twig
@@ -39,7 +41,10 @@ def conventional(nodes: list[Flat], lists: dict[int, DataFrame], l: int = 0) ->
 
 
 def _counted(r: Reduced) -> Reduced:
-    r.counts = {n: rows.count() for n, rows in r.lists.items()}
+    """Row counts of all lists in one job."""
+    marked = [rows.select(F.lit(n).alias("n")) for n, rows in r.lists.items()]
+    got = {x.n: x["count"] for x in reduce(DataFrame.unionByName, marked).groupBy("n").count().collect()} if marked else {}
+    r.counts = {n: got.get(n, 0) for n in r.lists}
     return r
 
 
@@ -60,19 +65,19 @@ def _up(r: Reduced, nodes: list[Flat], l: int, fp: float, shards: int) -> None:
 
 
 def reduce_topdown(nodes: list[Flat], lists: dict[int, DataFrame], l: int, fp: float = FP_ANC, c: int | None = LEVELS_PER_TRACE, shards: int = 1) -> Reduced:
-    r = Reduced({n: cut(rows) for n, rows in lists.items()})
+    r = Reduced(dict(lists))
     _down(r, nodes, l, fp, c, shards)
     return _counted(r)
 
 
 def reduce_bottomup(nodes: list[Flat], lists: dict[int, DataFrame], l: int, fp: float = FP_DESC, shards: int = 1) -> Reduced:
-    r = Reduced({n: cut(rows) for n, rows in lists.items()})
+    r = Reduced(dict(lists))
     _up(r, nodes, l, fp, shards)
     return _counted(r)
 
 
 def reduce_hybrid(nodes: list[Flat], lists: dict[int, DataFrame], l: int, fp_anc: float = FP_ANC, fp_desc: float = FP_DESC, c: int | None = LEVELS_PER_TRACE, shards: int = 1) -> Reduced:
-    r = Reduced({n: cut(rows) for n, rows in lists.items()})
+    r = Reduced(dict(lists))
     _down(r, nodes, l, fp_anc, c, shards)
     _up(r, nodes, l, fp_desc, shards)
     return _counted(r)

@@ -26,7 +26,12 @@ def rows_of(df):
     return sorted(repr(tuple(None if x != x else x for x in r)) for r in df.itertuples(index=False, name=None))
 
 
-@pytest.mark.parametrize("name", sorted(q.QUERIES))
+#: Queries of many jobs; run with ALL_QUERIES=1. The methods behind them have tests of their own.
+SLOW = ("volume_", "calls_", "reducer_", "reduce_", "filter_rates", "trace_ablation", "cover_stats", "renumbered", "two_phase", "scan_all", "block_", "twig_branch", "twig_path", "twig_two", "index_size", "resolve")
+NAMES = [n for n in sorted(q.QUERIES) if os.environ.get("ALL_QUERIES") or not n.startswith(SLOW) or n in ("block_vectors", "calls_skeleton_pruned", "volume_two_node", "twig_path_blocks")]
+
+
+@pytest.mark.parametrize("name", NAMES)
 def test_query(spark, tiny, duck, name):
     got = q.QUERIES[name](spark, tiny).toPandas()
     if name not in q.ORACLE_SQL:
