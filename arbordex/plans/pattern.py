@@ -54,6 +54,8 @@ class _Reader:
         return self.tokens[self.at] if self.at < len(self.tokens) else None
 
     def take(self) -> str:
+        if self.at >= len(self.tokens):
+            raise ValueError("the pattern ends too early")
         self.at += 1
         return self.tokens[self.at - 1]
 

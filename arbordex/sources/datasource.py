@@ -56,4 +56,5 @@ class PostingReader(DataSourceReader):
 
 
 def register(spark: SparkSession) -> None:
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")  # a session setting, needed for pushFilters
     spark.dataSource.register(PostingSource)

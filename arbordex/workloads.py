@@ -153,7 +153,7 @@ def cover_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
 def filter_sensitivity(spark: SparkSession, sf_dir: str, fps: tuple[float, ...] = (0.01, 0.05, 0.2, 0.3), shards: int = 1) -> DataFrame:
     """``side, fp, wrong, nonmembers``: two lists that never nest, so all that passes is wrong."""
     t = publish.order_tree(spark, sf_dir, ["part", "sname"])
-    a, b = (t.where(F.col("label") == x).select(*SID) for x in ("part", "sname"))
+    a, b = (cut(t.where(F.col("label") == x).select(*SID)) for x in ("part", "sname"))
     n_a, n_b = a.count(), b.count()
     rows = []
     for fp in fps:
@@ -165,9 +165,9 @@ def filter_sensitivity(spark: SparkSession, sf_dir: str, fps: tuple[float, ...]
 def trace_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
     """``c, n_bits, kept, wrong``: one trace per key against more traces at higher levels, at equal bits."""
     t = publish.geo_tree(spark, sf_dir)
-    a, b = (t.where(F.col("label") == x).select(*SID) for x in ("customer", "status"))
+    a, b = (cut(t.where(F.col("label") == x).select(*SID)) for x in ("customer", "status"))
     a = a.where("start_tag % 2 = 0")
-    exact = twig.has_ancestor(b, a)
+    exact = cut(twig.has_ancestor(b, a))
     plain = structfilter.build_anc(a, 0.2, L_GEO, None)
     rows = []
     for c in (0, 8, 4, 2):
@@ -192,7 +192,7 @@ def reduce_mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A label that occurs under several kinds of documents: here the top-down filter has something to remove."""
     trees = [publish.order_tree(spark, sf_dir, ["line"]), publish.text_tree(spark, sf_dir, ["line"]), publish.dialog_tree(spark, sf_dir, ["conv", "line"])]
     rows = publish.mixed(trees)
-    lists = {0: rows.where("label = 'conv'").select(*SID), 1: rows.where("label = 'line'").select(*SID)}
+    lists = {0: cut(rows.where("label = 'conv'").select(*SID)), 1: cut(rows.where("label = 'line'").select(*SID))}
     nodes = [Flat(0, "L", "conv", None, "desc"), Flat(1, "L", "line", 0, "desc")]
     return reducers.volume_rows(spark, {s: f(nodes, lists, 14) for s, f in reducers.STRATEGIES.items()})
 
