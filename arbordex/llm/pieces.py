@@ -40,7 +40,7 @@ MODEL = "piece_bpe_32k.model"
 CHUNK = 32_768
 MARK = "▁"
 UNKNOWN_PENALTY = 10.0
-_CACHE = 300_000
+_CACHE = 120_000
 _SEGMENT = re.compile(r" *[^ \n]+|\n| +")
 _LOW = -np.inf
 
@@ -245,8 +245,15 @@ def _ids_array(parts: list[np.ndarray]) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(parts) if parts else np.zeros(0, np.int32)))
 
 
-def encoded(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", folder: str = TOKENIZERS, chunk: int = CHUNK) -> DataFrame:
-    """``doc_id, ids`` of every row; texts of more than ``chunk`` characters go through the parallel scan."""
+def _digest(words: Vocabulary, ids: np.ndarray) -> str:
+    return hashlib.sha256(words.decode(ids).encode("utf-8", "surrogatepass")).hexdigest()
+
+
+def encoded_and_checked(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", folder: str = TOKENIZERS, chunk: int = CHUNK) -> DataFrame:
+    """``doc_id, n_tokens, ids, decoded_sha256``: the ids of every row and the digest of what they decode to.
+
+    Texts of more than ``chunk`` characters go through the parallel scan. Each stage has one Python worker per task.
+    """
     kind = docs.schema[id_col].dataType.simpleString()
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     long = F.coalesce(F.length("text"), F.lit(0)) > chunk
@@ -256,12 +263,19 @@ def encoded(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", fol
         for batch in batches:
             for a in range(0, batch.num_rows, 500):
                 part = batch.slice(a, 500)
-                yield pa.RecordBatch.from_arrays([part.column(0), _ids_array([words.encode(t.as_py()) for t in part.column(1)])], names=["doc_id", "ids"])
+                ids = [words.encode(t.as_py()) for t in part.column(1)]
+                digests = [_digest(words, x) for x in ids]
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) for x in ids], pa.int64()), _ids_array(ids), pa.array(digests, pa.string())], names=["doc_id", "n_tokens", "ids", "decoded_sha256"])
 
-    short = rows.where(~long).mapInArrow(whole, f"doc_id {kind}, ids array<int>")
+    short = rows.where(~long).mapInArrow(whole, f"doc_id {kind}, n_tokens long, ids array<int>, decoded_sha256 string")
     return short.unionByName(_scanned(rows.where(long), kind, folder, chunk))
 
 
+def encoded(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", folder: str = TOKENIZERS, chunk: int = CHUNK) -> DataFrame:
+    """``doc_id, ids`` of every row."""
+    return encoded_and_checked(docs, id_col, text_col, folder, chunk).select("doc_id", "ids")
+
+
 def _scanned(rows: DataFrame, kind: str, folder: str, chunk: int) -> DataFrame:
     reach = vocabulary(folder).longest - 1
 
@@ -314,9 +328,9 @@ def _scanned(rows: DataFrame, kind: str, folder: str, chunk: int) -> DataFrame:
             out.append(common + tails[state])
             state = int(came[state])
         ids = np.frombuffer(b"".join(reversed(out)), dtype=np.int32)
-        return pd.DataFrame({"doc_id": pdf["doc_id"].iloc[:1].tolist(), "ids": [ids]})
+        return pd.DataFrame({"doc_id": pdf["doc_id"].iloc[:1].tolist(), "n_tokens": [len(ids)], "ids": [ids], "decoded_sha256": [_digest(vocabulary(folder), ids)]})
 
-    return traced.groupBy("uid").applyInPandas(meet, f"doc_id {kind}, ids array<int>")
+    return traced.groupBy("uid").applyInPandas(meet, f"doc_id {kind}, n_tokens long, ids array<int>, decoded_sha256 string")
 
 
 def decoded(rows: DataFrame, ids_col: str = "ids", folder: str = TOKENIZERS) -> DataFrame:
@@ -336,22 +350,6 @@ def decoded(rows: DataFrame, ids_col: str = "ids", folder: str = TOKENIZERS) ->
     return packed_rows.mapInArrow(run, schema).select("row.*", "text")
 
 
-def encoded_and_checked(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", folder: str = TOKENIZERS, chunk: int = CHUNK) -> DataFrame:
-    """``doc_id, n_tokens, ids, decoded_sha256``: the ids of every row and the digest of what they decode to."""
-    ids = encoded(docs, id_col, text_col, folder, chunk)
-    schema = f"doc_id {docs.schema[id_col].dataType.simpleString()}, n_tokens long, ids array<int>, decoded_sha256 string"
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words = vocabulary(folder)
-        for batch in batches:
-            lists = batch.column(1)
-            counts = [len(x.values) for x in lists]
-            digests = [hashlib.sha256(words.decode(x.values.to_numpy()).encode("utf-8", "surrogatepass")).hexdigest() for x in lists]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts, pa.int64()), lists, pa.array(digests, pa.string())], names=["doc_id", "n_tokens", "ids", "decoded_sha256"])
-
-    return ids.mapInArrow(run, schema)
-
-
 def op4_token_counts(spark, sf_dir):
     return token_counts(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
 
