@@ -21,6 +21,7 @@ HOT_BROADCAST = 100_000
 _SMALL = 48
 
 Near = Callable[[np.ndarray, np.ndarray], np.ndarray]
+Confirm = Callable[[bytes, bytes], bool]
 
 
 def _dealt(rows: DataFrame, limit: int) -> DataFrame:
@@ -38,16 +39,17 @@ def _dealt(rows: DataFrame, limit: int) -> DataFrame:
     return joined.withColumn("part", F.explode(parts)).drop("k")
 
 
-def bucket_links(rows: DataFrame, near: Near, width: int, limit: int = 4096) -> DataFrame:
+def bucket_links(rows: DataFrame, near: Near, width: int, limit: int = 4096, confirm: Confirm | None = None) -> DataFrame:
     """``u, v``: links that connect whatever ``near`` connects inside the buckets.
 
     ``rows`` has b1, b2 (bucket), member (whether others are compared with this row), node (long) and, if ``width`` is
     over 0, payload (so many bytes); with 0 the node is its own payload. ``near(x, y)`` compares arrays elementwise.
+    With ``confirm``, rows have proof (any bytes) too, and what is near is linked only if ``confirm`` of both proofs holds.
     """
     dealt = _dealt(rows, limit)
     order = ["b1", "b2", "part", F.col("member").desc(), "node"]
     placed = dealt.repartition("b1", "b2", "part").sortWithinPartitions(*order)
-    placed = placed.select("b1", "b2", "part", "member", "node", *(["payload"] if width else []))
+    placed = placed.select("b1", "b2", "part", "member", "node", *(["payload"] if width else []), *(["proof"] if confirm else []))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kept: list[np.ndarray] | None = None
@@ -58,10 +60,13 @@ def bucket_links(rows: DataFrame, near: Near, width: int, limit: int = 4096) ->
             member = batch.column(3).to_numpy(zero_copy_only=False)
             node = batch.column(4).to_numpy()
             load = np.frombuffer(b"".join(batch.column(5).to_pylist()), dtype=np.uint8).reshape(len(node), width) if width else node.view(np.uint64)
-            cols = [b1, b2, part, member, node, load]
+            proof = np.empty(len(node), dtype=object)
+            if confirm:
+                proof[:] = batch.column(batch.num_columns - 1).to_pylist()
+            cols = [b1, b2, part, member, node, load, proof]
             if kept is not None:
                 cols = [np.concatenate([a, b]) for a, b in zip(kept, cols, strict=True)]
-            b1, b2, part, member, node, load = cols
+            b1, b2, part, member, node, load, proof = cols
             starts = np.flatnonzero(np.r_[True, (b1[1:] != b1[:-1]) | (b2[1:] != b2[:-1]) | (part[1:] != part[:-1])])
             ends = np.r_[starts[1:], len(b1)]
             us, vs = [], []
@@ -74,13 +79,15 @@ def bucket_links(rows: DataFrame, near: Near, width: int, limit: int = 4096) ->
                 if not len(base):
                     break
                 hit = base[near(load[base], load[base + step])]
+                if confirm:
+                    hit = hit[[confirm(proof[i], proof[i + step]) for i in hit]] if len(hit) else hit
                 us.append(node[hit])
                 vs.append(node[hit + step])
             for i in np.flatnonzero(lengths > _SMALL):
                 a, b = int(starts[i]), int(ends[i])
                 n_members = int(member[a:b].sum())
                 if n_members:
-                    u, v = _large(node[a:b], load[a:b], n_members, near)
+                    u, v = _large(node[a:b], load[a:b], n_members, near, confirm, proof[a:b])
                     us.append(u)
                     vs.append(v)
             last = int(starts[-1])
@@ -93,7 +100,7 @@ def bucket_links(rows: DataFrame, near: Near, width: int, limit: int = 4096) ->
     return placed.mapInArrow(run, "u long, v long")
 
 
-def _large(node: np.ndarray, load: np.ndarray, n_members: int, near: Near) -> tuple[np.ndarray, np.ndarray]:
+def _large(node: np.ndarray, load: np.ndarray, n_members: int, near: Near, confirm: Confirm | None, proof: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Links of one large bucket: each row against the members before it, one link per set of members not yet connected."""
     label = np.arange(n_members)
     us, vs = [], []
@@ -103,6 +110,12 @@ def _large(node: np.ndarray, load: np.ndarray, n_members: int, near: Near) -> tu
         hit = np.flatnonzero(near(members[:upto], np.broadcast_to(load[r], members[:upto].shape)))
         if not len(hit):
             continue
+        if confirm:
+            # One confirmed member of each set is enough; a set is left out only after all its near members failed.
+            firsts = (next((i for i in hit[label[hit] == x] if confirm(proof[i], proof[r])), None) for x in np.unique(label[hit]))
+            hit = np.array([i for i in firsts if i is not None], dtype=np.int64)
+            if not len(hit):
+                continue
         labels, first = np.unique(label[hit], return_index=True)
         us.append(np.full(len(first), node[r]))
         vs.append(node[hit[first]])

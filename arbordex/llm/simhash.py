@@ -30,8 +30,8 @@ from arbordex.llm.links import bucket_links, components
 
 #: Fingerprints in the sample that the cost estimate is made on.
 SAMPLE = 2048
-#: Bins of the one-permutation sketch that verifies the similarity of shingle sets, and bins per candidate band.
-BINS, BAND = 128, 6
+#: Bins of the one-permutation sketch that candidates for the similarity of shingle sets are taken from, and bins per band.
+BINS, BAND = 128, 4
 _CHUNK = 1 << 16
 
 
@@ -70,16 +70,43 @@ def sketch(hashes: np.ndarray) -> np.ndarray:
     return out
 
 
-def _similar(least: float):
+def shingle_set(hashes: np.ndarray) -> bytes:
+    """The distinct hashes, sorted."""
+    return np.unique(hashes).tobytes()
+
+
+def _possible(least: float):
+    """Whether sets may be similar by ``least``, from their sketches and sizes: never False for sets that are.
+
+    Bins share no hash, so each bin whose least hash differs holds a hash that only one set has, and of
+    those similar sets have ``(1 - least) / (1 + least)`` of the sum of their sizes at most.
+    """
+    share = (1 - least) / (1 + least)
+
     def near(x: np.ndarray, y: np.ndarray) -> np.ndarray:
-        x, y = np.ascontiguousarray(x).view(np.uint16), np.ascontiguousarray(y).view(np.uint16)
-        either = ((x != 0) | (y != 0)).sum(1)
-        same = ((x == y) & (x != 0)).sum(1)
-        return same >= least * np.maximum(either, 1)
+        x, y = np.ascontiguousarray(x), np.ascontiguousarray(y)
+        n, m = (np.ascontiguousarray(z[:, BINS * 2 :]).view(np.int64)[:, 0] for z in (x, y))
+        apart = (np.ascontiguousarray(x[:, : BINS * 2]).view(np.uint16) != np.ascontiguousarray(y[:, : BINS * 2]).view(np.uint16)).sum(1)
+        return np.maximum(apart, np.abs(n - m)) <= share * (n + m) + 1e-6
 
     return near
 
 
+def _similar(least: float):
+    """Whether the Jaccard similarity of two whole sets is ``least`` or more."""
+
+    def confirm(x: bytes, y: bytes) -> bool:
+        a, b = np.frombuffer(x, dtype=np.uint64), np.frombuffer(y, dtype=np.uint64)
+        if len(a) > len(b):
+            a, b = b, a
+        if not len(a):
+            return not len(b)
+        both = int((b[np.minimum(np.searchsorted(b, a), len(b) - 1)] == a).sum())
+        return both + 1e-9 >= least * (len(a) + len(b) - both)
+
+    return confirm
+
+
 def fingerprints(docs: DataFrame, text_col: str = "text", shingle: int = 4, sketches: bool = False) -> DataFrame:
     """``row`` (the input row without its text) and ``fp``; with ``sketches`` also ``node`` (digest of the words) and ``sketch``."""
     rest = [F.col(f"`{c}`") for c in docs.columns if c != text_col] or [F.lit(None).cast("int").alias("nothing")]
@@ -198,29 +225,20 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, radius: int = 4, similarity: float = 0.8) -> DataFrame:
     """The documents without near copies: of each group the row with the smallest id stays.
 
-    Copies (equal words) are one node. Nodes are linked when their sets of ``shingle``-word shingles are similar by
-    ``similarity`` or more, as the one-permutation sketch has it. Candidates are fingerprints within ``radius`` bits
-    and, as most near copies lie further apart than any radius that an index can afford, nodes that share a band of the sketch.
+    Copies (equal words) are one node. Nodes are linked when the Jaccard similarity of their whole sets of ``shingle``-word
+    shingles (64-bit hashes) is ``similarity`` or more. Candidates are fingerprints within ``radius`` bits and, as most near
+    copies lie further apart than any radius that an index can afford, nodes that share a band of the sketch. The sets are
+    worked out again for candidates only.
     """
     rows = docs.select(F.col(id_col).alias("doc"), F.col(text_col).alias("text"))
     marked = cut_lineage(fingerprints(rows, "text", shingle, sketches=True).select("row.doc", "fp", "node", "sketch"))
     nodes = cut_lineage(marked.groupBy("node").agg(F.min("doc").alias("head"), F.first("fp").alias("fp"), F.first("sketch").alias("sketch")))
-    near = _similar(similarity)
+    confirm = _similar(similarity)
     heads = nodes.groupBy("fp").agg(F.min("node").alias("rep"))
     same = nodes.join(heads, "fp").where("node != rep").select(F.col("node").alias("u"), F.col("rep").alias("v"))
     close = fingerprint_links(heads.select("fp"), radius).distinct()
     close = close.join(heads.select(F.col("fp").alias("u"), F.col("rep").alias("ru")), "u").join(heads.select(F.col("fp").alias("v"), F.col("rep").alias("rv")), "v").select(F.col("ru").alias("u"), F.col("rv").alias("v"))
-    pairs = same.unionByName(close)
-    loaded = pairs.join(nodes.select(F.col("node").alias("u"), F.col("sketch").alias("su")), "u").join(nodes.select(F.col("node").alias("v"), F.col("sketch").alias("sv")), "v")
-
-    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            if batch.num_rows:
-                a, b = (np.frombuffer(b"".join(batch.column(i).to_pylist()), dtype=np.uint8).reshape(-1, BINS * 2) for i in (2, 3))
-                good = pa.array(near(a, b))
-                yield pa.RecordBatch.from_arrays([batch.column(0).filter(good), batch.column(1).filter(good)], names=["u", "v"])
-
-    verified = loaded.select("u", "v", "su", "sv").mapInArrow(verify, "u long, v long")
+    pairs = cut_lineage(same.unionByName(close))
 
     def bands(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -234,10 +252,18 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                         out.append(node)
             yield pa.RecordBatch.from_arrays([pa.array(b1, pa.int64()), pa.array(np.array(b2, dtype=np.uint64).view(np.int64)), pa.array(out, pa.int64())], names=["b1", "b2", "node"])
 
-    banded = nodes.select("node", "sketch").mapInArrow(bands, "b1 long, b2 long, node long")
-    shared = banded.groupBy("b1", "b2").count().where("count > 1").select("b1", "b2")
-    met = banded.join(shared, ["b1", "b2"]).join(nodes.select("node", F.col("sketch").alias("payload")), "node").withColumn("member", F.lit(True))
-    linked = components(bucket_links(met, near, BINS * 2, limit=2048).unionByName(verified))
+    met = _shared(nodes.select("node", "sketch").mapInArrow(bands, "b1 long, b2 long, node long").withColumn("member", F.lit(True)))
+    wanted = met.select("node").unionByName(pairs.select(F.col("u").alias("node"))).unionByName(pairs.select(F.col("v").alias("node"))).distinct()
+    sets = cut_lineage(_sets(rows, nodes.join(wanted, "node", "left_semi"), shingle))
+
+    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            good = pa.array([confirm(a, b) for a, b in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)], pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(good), batch.column(1).filter(good)], names=["u", "v"])
+
+    loaded = pairs.join(sets.select(F.col("node").alias("u"), F.col("proof").alias("su")), "u").join(sets.select(F.col("node").alias("v"), F.col("proof").alias("sv")), "v")
+    verified = loaded.select("u", "v", "su", "sv").mapInArrow(verify, "u long, v long")
+    linked = components(bucket_links(met.join(sets, "node"), _possible(similarity), BINS * 2 + 8, 2048, confirm).unionByName(verified))
     rooted = nodes.select("node", "head").join(linked, "node", "left").select("node", "head", F.coalesce("root", "node").alias("root"))
     keepers = rooted.groupBy("root").agg(F.min_by("node", F.struct(F.col("head").isNull(), F.col("head"), F.col("node"))).alias("node"))
     keepers = keepers.join(nodes.select("node", "head"), "node").select("node", "head")
@@ -246,6 +272,36 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return _pick(docs, stay, id_col, text_col)
 
 
+def _shared(rows: DataFrame) -> DataFrame:
+    """The rows of buckets with two nodes or more, a member among them; of buckets with the same rows one stays."""
+    of_bucket = rows.groupBy("b1", "b2").agg(F.count("*").alias("n"), F.max("member").alias("any"), *[F.bit_xor(F.xxhash64("node", "member", F.lit(k))).alias(f"x{k}") for k in (1, 2)])
+    of_bucket = of_bucket.where("n > 1 AND any").groupBy("n", "x1", "x2").agg(F.min(F.struct("b1", "b2")).alias("b"))
+    return cut_lineage(rows.join(of_bucket.select("b.b1", "b.b2"), ["b1", "b2"]))
+
+
+def _sets(rows: DataFrame, wanted: DataFrame, shingle: int) -> DataFrame:
+    """``node, payload, proof``: sketch and size, and the whole shingle set, of the nodes in ``wanted`` (node, head)."""
+
+    def node_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            nodes = [xxhash.xxh3_64_intdigest(b" ".join((t or "").encode("utf-8", "surrogatepass").lower().split())) for t in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(np.array(nodes, dtype=np.uint64).view(np.int64))], names=["doc", "text", "node"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            loads, proofs = [], []
+            for text in batch.column(1):
+                hashes, _ = shingle_hashes(text.as_py(), shingle)
+                proofs.append(shingle_set(hashes))
+                loads.append(sketch(hashes).tobytes() + (len(proofs[-1]) // 8).to_bytes(8, "little"))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(loads, pa.binary()), pa.array(proofs, pa.binary())], names=["node", "payload", "proof"])
+
+    known = rows.select("doc", "text").mapInArrow(node_of, f"doc {rows.schema['doc'].dataType.simpleString()}, text string, node long")
+    heads = wanted.select("head", F.col("node").alias("want"))
+    found = known.join(heads, F.col("doc").eqNullSafe(F.col("head")) & (F.col("node") == F.col("want")), "left_semi")
+    return found.select("node", "text").dropDuplicates(["node"]).mapInArrow(run, "node long, payload binary, proof binary")
+
+
 def _pick(docs: DataFrame, stay: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """The rows of ``docs`` whose id is to stay; where an id repeats, the row whose words have the kept digest."""
 

@@ -185,6 +185,29 @@ def test_one_of_each(docs, empty):
     assert simhash.one_of_each(empty).count() == 0
 
 
+def jaccard(a, b):
+    x, y = ({tuple(t.lower().split()[i : i + 5]) for i in range(max(1, len(t.split()) - 4))} for t in (a, b))
+    return len(x & y) / len(x | y)
+
+
+def test_one_of_each_against_whole_shingle_sets(spark):
+    rows, r = [], random.Random(3)
+    for k in range(60):
+        words = prose(r.choice([30, 150, 600]), 1000 + k).split()
+        rows.append(" ".join(words))
+        share = r.uniform(0.08, 0.14) if k % 2 else 0.11
+        rows += [" ".join(words[: round(len(words) * (1 - share))] + prose(round(len(words) * share), 5000 + 10 * k + j).split()) for j in range(2)]
+    frame = spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in enumerate(rows)], DOC)
+    group, sure = list(range(len(rows))), 0
+    for k in range(0, len(rows), 3):
+        for a, b in ((k, k + 1), (k, k + 2), (k + 1, k + 2), (k, k + 1)):
+            if jaccard(rows[a], rows[b]) >= 0.8:
+                sure += 1
+                group = [min(group[a], group[b]) if g in (group[a], group[b]) else g for g in group]
+    assert 20 < sure < 200
+    assert sorted(x.doc_id for x in simhash.one_of_each(frame).collect()) == sorted(set(group))
+
+
 # 4 and 5 -------------------------------------------------------------------------------------------------------------------
 
 
