@@ -233,12 +233,11 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     rows = docs.select(F.col(id_col).alias("doc"), F.col(text_col).alias("text"))
     marked = cut_lineage(fingerprints(rows, "text", shingle, sketches=True).select("row.doc", "fp", "node", "sketch"))
     nodes = cut_lineage(marked.groupBy("node").agg(F.min("doc").alias("head"), F.first("fp").alias("fp"), F.first("sketch").alias("sketch")))
-    confirm = _similar(similarity)
-    heads = nodes.groupBy("fp").agg(F.min("node").alias("rep"))
-    same = nodes.join(heads, "fp").where("node != rep").select(F.col("node").alias("u"), F.col("rep").alias("v"))
-    close = fingerprint_links(heads.select("fp"), radius).distinct()
-    close = close.join(heads.select(F.col("fp").alias("u"), F.col("rep").alias("ru")), "u").join(heads.select(F.col("fp").alias("v"), F.col("rep").alias("rv")), "v").select(F.col("ru").alias("u"), F.col("rv").alias("v"))
-    pairs = cut_lineage(same.unionByName(close))
+    # Whatever lies within the radius is in one component of the fingerprints: each component is a bucket of all its nodes.
+    prints = nodes.select("fp").distinct()
+    named = components(fingerprint_links(prints, radius))
+    close = nodes.join(named.select(F.col("node").alias("fp"), "root"), "fp", "left")
+    close = close.select(F.lit(-1).cast("long").alias("b1"), F.coalesce("root", "fp").alias("b2"), "node", F.lit(True).alias("member"))
 
     def bands(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -252,18 +251,10 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                         out.append(node)
             yield pa.RecordBatch.from_arrays([pa.array(b1, pa.int64()), pa.array(np.array(b2, dtype=np.uint64).view(np.int64)), pa.array(out, pa.int64())], names=["b1", "b2", "node"])
 
-    met = _shared(nodes.select("node", "sketch").mapInArrow(bands, "b1 long, b2 long, node long").withColumn("member", F.lit(True)))
-    wanted = met.select("node").unionByName(pairs.select(F.col("u").alias("node"))).unionByName(pairs.select(F.col("v").alias("node"))).distinct()
-    sets = cut_lineage(_sets(rows, nodes.join(wanted, "node", "left_semi"), shingle))
-
-    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            good = pa.array([confirm(a, b) for a, b in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)], pa.bool_())
-            yield pa.RecordBatch.from_arrays([batch.column(0).filter(good), batch.column(1).filter(good)], names=["u", "v"])
-
-    loaded = pairs.join(sets.select(F.col("node").alias("u"), F.col("proof").alias("su")), "u").join(sets.select(F.col("node").alias("v"), F.col("proof").alias("sv")), "v")
-    verified = loaded.select("u", "v", "su", "sv").mapInArrow(verify, "u long, v long")
-    linked = components(bucket_links(met.join(sets, "node"), _possible(similarity), BINS * 2 + 8, 2048, confirm).unionByName(verified))
+    banded = nodes.select("node", "sketch").mapInArrow(bands, "b1 long, b2 long, node long").withColumn("member", F.lit(True))
+    met = _shared(banded.unionByName(close))
+    sets = cut_lineage(_sets(rows, nodes.join(met.select("node").distinct(), "node", "left_semi"), shingle))
+    linked = components(bucket_links(met.join(sets, "node"), _possible(similarity), BINS * 2 + 8, 2048, _similar(similarity)))
     rooted = nodes.select("node", "head").join(linked, "node", "left").select("node", "head", F.coalesce("root", "node").alias("root"))
     keepers = rooted.groupBy("root").agg(F.min_by("node", F.struct(F.col("head").isNull(), F.col("head"), F.col("node"))).alias("node"))
     keepers = keepers.join(nodes.select("node", "head"), "node").select("node", "head")

@@ -208,6 +208,22 @@ def test_one_of_each_against_whole_shingle_sets(spark):
     assert sorted(x.doc_id for x in simhash.one_of_each(frame).collect()) == sorted(set(group))
 
 
+def test_fingerprint_candidates_are_verified_pair_by_pair(spark, monkeypatch):
+    """With all fingerprints equal and no bands, the near pair is found although neither is like the node of the least digest."""
+    base = prose(100, 77).split()
+    near = [" ".join(base), " ".join([*base[:95], "other", "words", "here"])]
+    digest = lambda t: np.uint64(xxhash.xxh3_64_intdigest(t.lower().encode())).astype(np.int64)
+    far = next(t for t in (prose(100, 9000 + k) for k in range(500)) if digest(t) < min(map(digest, near)))
+    frame = spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in enumerate([far, *near])], DOC)
+    plain = simhash.fingerprints
+
+    def one_print(*args, **how):
+        return plain(*args, **how).withColumn("fp", F.lit(7).cast("long")).withColumn("sketch", F.lit(b"\0" * simhash.BINS * 2))
+
+    monkeypatch.setattr(simhash, "fingerprints", one_print)
+    assert sorted(x.doc_id for x in simhash.one_of_each(frame).collect()) == [0, 1]
+
+
 # 4 and 5 -------------------------------------------------------------------------------------------------------------------
 
 
