@@ -1,7 +1,8 @@
-"""Dyadic intervals over tag positions 1 .. 2**l, as columns without Python workers.
+"""Dyadic intervals over tag positions from 1 on, in levels 0 .. l, as columns without Python workers.
 
 An interval at level j has 2**j positions and a 0-based index. A cover is the least set of disjoint dyadic intervals
-whose union is [x, y]; the containers of an interval are itself and those above it.
+whose union is [x, y]; the containers of an interval are itself and those above it. Positions may lie beyond 2**l: the
+top level then has more intervals than one.
 """
 
 from __future__ import annotations
@@ -15,7 +16,7 @@ def _piece(lvl: int, idx: Column) -> Column:
 
 
 def cover(x: Column, y: Column, l: int) -> Column:
-    """array<struct<lvl, idx>>: at each level the piece at either end whose parent sticks out of [x, y]."""
+    """array<struct<lvl, idx>>: at each level the piece at either end whose parent sticks out of [x, y]; at the top all that are left."""
     pieces = []
     for j in range(l + 1):
         width = 1 << j
@@ -24,11 +25,12 @@ def cover(x: Column, y: Column, l: int) -> Column:
         inside = left < right
         odd_left = left.bitwiseAND(F.lit(1)) == 1
         if j == l:
-            pieces.append(F.when(inside, _piece(j, left)))
+            top = F.when(inside, F.transform(F.sequence(left, right - 1), lambda i: _piece(l, i)))
         else:
             pieces.append(F.when(inside & odd_left, _piece(j, left)))
             pieces.append(F.when(inside & (right.bitwiseAND(F.lit(1)) == 1), _piece(j, right - 1)))
-    return F.array_compact(F.array(*pieces))
+    top = F.coalesce(top, F.array().cast("array<struct<lvl:int,idx:bigint>>"))
+    return F.concat(F.array_compact(F.array(*pieces)), top) if pieces else top
 
 
 def cover_size(x: Column, y: Column, l: int) -> Column:
@@ -58,8 +60,8 @@ def level_intervals(spark: SparkSession, l: int, j: int) -> DataFrame:
 
 
 def cover_of(x: int, y: int, l: int) -> list[tuple[int, int]]:
-    """The cover in plain Python, by descent from the root; for tests and planning."""
-    out, todo = [], [(l, 0)]
+    """The cover in plain Python, by descent from the top level; for tests and planning."""
+    out, todo = [], [(l, i) for i in range((x - 1) >> l, ((y - 1) >> l) + 1)]
     while todo:
         j, i = todo.pop()
         lo, hi = i * (1 << j) + 1, (i + 1) * (1 << j)

@@ -119,7 +119,13 @@ def np_cover(x: np.ndarray, y: np.ndarray, l: int) -> tuple[np.ndarray, np.ndarr
     for j in range(l + 1):
         left, right = (x - 1 + (1 << j) - 1) >> j, y >> j
         inside = left < right
-        picks = [(inside, left)] if j == l else [(inside & (left & 1 == 1), left), (inside & (right & 1 == 1), right - 1)]
+        if j == l:
+            n = np.maximum(right - left, 0)
+            row.append(np.repeat(at, n))
+            lvl.append(np.full(int(n.sum()), j))
+            idx.append(np.repeat(left, n) + np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n))
+            continue
+        picks = [(inside & (left & 1 == 1), left), (inside & (right & 1 == 1), right - 1)]
         for keep, value in picks:
             row.append(at[keep])
             lvl.append(np.full(int(keep.sum()), j))

@@ -30,6 +30,25 @@ def test_cover_of_all_intervals(spark):
         assert sorted(zip(lvl[row == k].tolist(), idx[row == k].tolist(), strict=True)) == dyadic.cover_of(x, y, l)
 
 
+@pytest.mark.parametrize("l", [0, 3, 10])
+def test_covers_beyond_the_top_level(spark, l):
+    rows = [(1, 3016), (5, 9), (2900, 2901), (1025, 4096), (7, 7)]
+    got = spark.createDataFrame(rows, "x int, y int").select("x", "y", dyadic.cover(F.col("x"), F.col("y"), l).alias("c"), dyadic.cover_size(F.col("x"), F.col("y"), l).alias("n")).collect()
+    row, lvl, idx = structfilter.np_cover(*(np.array(v) for v in zip(*rows, strict=True)), l)
+    for k, r in enumerate(got):
+        for pieces in ([(c.lvl, c.idx) for c in r.c], list(zip(lvl[row == k].tolist(), idx[row == k].tolist(), strict=True)), dyadic.cover_of(r.x, r.y, l)):
+            assert sorted(at for j, i in pieces for at in range((i << j) + 1, ((i + 1) << j) + 1)) == list(range(r.x, r.y + 1))
+            assert len(pieces) == r.n
+
+
+def test_filters_are_complete_beyond_the_top_level(spark):
+    a = spark.createDataFrame([(1, 1, 1, 3016, 0)], "p int, d long, start_tag int, end_tag int, lev int")
+    b = spark.createDataFrame([(1, 1, s, s + 1, 1) for s in range(2, 3015, 2)], a.schema)
+    late = b.where("start_tag = 2500")
+    assert structfilter.probe(a, structfilter.build_desc(late, 0.01, 10)).count() == structfilter.probe_desc_exact(a, late, 10).count() == 1
+    assert structfilter.probe(b, structfilter.build_anc(a, 0.2, 10)).count() == structfilter.probe_anc_exact(b, a, 10).count() == b.count()
+
+
 def test_worked_intervals(spark):
     assert dyadic.cover_of(3, 6, 3) == [(1, 1), (1, 2)]
     assert dyadic.cover_of(1, 7, 3) == [(0, 6), (1, 2), (2, 0)]
