@@ -10,6 +10,7 @@ type, and conditions that meet a skeleton are taken as met.
 from __future__ import annotations
 
 from functools import reduce
+from itertools import count
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -105,20 +106,22 @@ def index_calls(call_sites: DataFrame, virtual: DataFrame, known: DataFrame | No
     return all_postings(virtual).join(calls, ["p", "d"], "left_semi")
 
 
-def close(call_sites: DataFrame, max_depth: int = 8) -> DataFrame:
+def close(call_sites: DataFrame, max_depth: int | None = None) -> DataFrame:
     """All (element, call) pairs at any depth: ``p, d, start_tag, end_tag, lev, call_p, call_d, depth``; the least depth of each.
 
-    One join per level; pairs already known are not followed again, so cycles end.
+    One join per level; pairs already known are not followed again, so cycles end. Pairs deeper than ``max_depth`` are an error.
     """
     columns = [*SID, "call_p", "call_d"]
     step = call_sites.select(F.col("p").alias("call_p"), F.col("d").alias("call_d"), F.col("call_p").alias("next_p"), F.col("call_d").alias("next_d")).distinct()
     known = cut(call_sites.select(*columns).distinct().withColumn("depth", F.lit(1)))
     front = known
-    for depth in range(2, max_depth + 1):
+    for depth in count(2):
         nxt = front.join(step, ["call_p", "call_d"]).select(*SID, F.col("next_p").alias("call_p"), F.col("next_d").alias("call_d")).distinct()
         front = cut(nxt.join(known, columns, "left_anti").withColumn("depth", F.lit(depth)))
         if front.isEmpty():
             break
+        if max_depth is not None and depth > max_depth:
+            raise ValueError(f"calls are nested deeper than {max_depth}")
         known = known.unionByName(front)
     return known
 
@@ -157,7 +160,7 @@ def skeleton(virtual: DataFrame, call_sites: DataFrame) -> DataFrame:
     return virtual.select(F.col("doc_type").alias("fn"), "label", "lev").distinct()
 
 
-def reachable_types(call_sites: DataFrame, max_depth: int = 8) -> DataFrame:
+def reachable_types(call_sites: DataFrame, max_depth: int | None = None) -> DataFrame:
     """``fn, inner``: types that a call of type fn leads to, itself included. Types are few."""
     step = call_sites.where(F.col("p") == VIRTUAL)
     names = call_sites.select("call_p", "call_d", F.col("fn").alias("outer")).distinct()
@@ -165,10 +168,12 @@ def reachable_types(call_sites: DataFrame, max_depth: int = 8) -> DataFrame:
     step = cut(step)
     known = cut(call_sites.select(F.col("fn").alias("outer"), F.col("fn").alias("inner")).distinct())
     front = known
-    for _ in range(max_depth):
+    for depth in count():
         front = cut(front.join(step.select(F.col("outer").alias("inner"), F.col("inner").alias("next")), "inner").select("outer", F.col("next").alias("inner")).distinct().join(known, ["outer", "inner"], "left_anti"))
         if front.isEmpty():
             break
+        if max_depth is not None and depth >= max_depth:
+            raise ValueError(f"types are nested deeper than {max_depth}")
         known = known.unionByName(front)
     return known.select(F.col("outer").alias("fn"), "inner")
 
@@ -216,18 +221,20 @@ def _skeleton_match(nodes: list[Flat], host_postings: DataFrame, virtual: DataFr
     return out
 
 
-def inline(host: DataFrame, call_sites: DataFrame, virtual: DataFrame, max_depth: int = 8) -> DataFrame:
+def inline(host: DataFrame, call_sites: DataFrame, virtual: DataFrame, max_depth: int | None = None) -> DataFrame:
     """Documents with the called content spliced in at the end of the enclosing element, renumbered; nested calls from the inside out."""
     order = {"part": 1, "body": 1}
     nth = F.coalesce(F.element_at(F.create_map(*[x for k, v in order.items() for x in (F.lit(k), F.lit(v))]), F.col("fn")), F.lit(2))
     site = cut(call_sites.withColumn("nth", nth))
     inner = site.where(F.col("p") == VIRTUAL)
     content = cut(virtual)
-    for _ in range(max_depth):
+    for depth in count():
         # Documents without open calls are done; those whose calls are all done can be spliced.
         open_docs = inner.select("p", "d").distinct()
         if open_docs.isEmpty():
             break
+        if max_depth is not None and depth >= max_depth:
+            raise ValueError(f"calls are nested deeper than {max_depth}")
         ready = inner.join(open_docs.select(F.col("p").alias("call_p"), F.col("d").alias("call_d")), ["call_p", "call_d"], "left_anti")
         blocked = inner.join(ready.select(*SITE), list(SITE), "left_anti").select("p", "d").distinct()
         now = cut(ready.join(blocked, ["p", "d"], "left_anti"))

@@ -176,3 +176,11 @@ def test_calls_with_cycle_and_nesting(spark):
     assert match("h//y[word(deep)]", cyclic) == 1
     with pytest.raises(ValueError):
         calls.inline(host, cyclic, virtual).count()
+
+
+def test_closure_has_calls_at_any_depth(spark):
+    rows = [(calls.VIRTUAL, k + 1, "body", f"x{k}", 1 if k == 0 else calls.VIRTUAL, k, 1, 2, 1) for k in range(11)]
+    sites = spark.createDataFrame(rows, "call_p int, call_d long, fn string, arg string, p int, d long, start_tag int, end_tag int, lev int")
+    assert calls.close(sites).where("p = 1").agg(F.count("*").alias("n"), F.max("depth").alias("depth")).first() == (11, 11)
+    with pytest.raises(ValueError):
+        calls.close(sites, 3)
