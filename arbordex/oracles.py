@@ -16,7 +16,10 @@ def _struct(label, a, b, lev, text) -> str:
 
 
 def order_tree(name: str = "c1", calls: bool = False) -> str:
-    """CTEs that end in ``name``: p, d, start_tag, end_tag, lev, label, text."""
+    """CTEs that end in ``name``: p, d, start_tag, end_tag, lev, label, text.
+
+    Materialised: where DuckDB inlines the unnested structs it breaks off at times (a dictionary that is lost on the way).
+    """
     line, width = (CALL_LINE, CALL_LINE_WIDTH) if calls else (ORDER_LINE, LINE_WIDTH)
     head = [_struct("order", "1", f"{HEADER} + {width} * n", 1, None)] + [_struct(label, a, b, lev, text) for label, a, b, lev, text in ORDER_HEADER]
     rows = [_struct(label, f"s + {a}", f"s + {b}", lev, text) for label, a, b, lev, text in line]
@@ -26,7 +29,7 @@ def order_tree(name: str = "c1", calls: bool = False) -> str:
 {name}_k AS (SELECT *, {HEADER} + {width} * (row_number() OVER (PARTITION BY l_orderkey ORDER BY {', '.join(SIBLINGS)}) - 1) AS s FROM lineitem),
 {name}_l AS (SELECT c_nationkey AS p, o_orderkey AS d, unnest([{', '.join(rows)}]) AS e FROM {name}_k JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey
   {'' if calls else 'JOIN part ON l_partkey = p_partkey JOIN supplier ON l_suppkey = s_suppkey JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey'}),
-{name} AS (SELECT p, d, e.start_tag, e.end_tag, e.lev, e.label, e.text FROM {name}_h UNION ALL SELECT p, d, e.start_tag, e.end_tag, e.lev, e.label, e.text FROM {name}_l)""".replace(f"{width} * n'", f"{width} * nn'").replace(f"+ {width} * n)", f"+ {width} * nn)")
+{name} AS MATERIALIZED (SELECT p, d, e.start_tag, e.end_tag, e.lev, e.label, e.text FROM {name}_h UNION ALL SELECT p, d, e.start_tag, e.end_tag, e.lev, e.label, e.text FROM {name}_l)""".replace(f"{width} * n'", f"{width} * nn'").replace(f"+ {width} * n)", f"+ {width} * nn)")
 
 
 def text_tree(name: str = "c3") -> str:
@@ -120,7 +123,8 @@ def hash1(p: str, d: str, lvl: str, idx: str, trace: str) -> str:
 def cover(source: str, name: str, l: int, columns: str = "p, d, start_tag, end_tag, lev") -> str:
     """``name``: the columns and ``lvl, idx`` of every cover piece, by looking at all levels."""
     return f"""{name}_j AS (SELECT {columns}, j AS lvl, ((start_tag - 1) + (1 << j) - 1) >> j AS lft, end_tag >> j AS rgt FROM {source}, range(0, {l + 1}) r(j)),
-{name} AS (SELECT {columns}, lvl, lft AS idx FROM {name}_j WHERE lft < rgt AND (lft % 2 = 1 OR lvl = {l})
+{name} AS (SELECT {columns}, lvl, lft AS idx FROM {name}_j WHERE lft < rgt AND lft % 2 = 1 AND lvl < {l}
+  UNION SELECT {columns}, lvl, unnest(range(lft, rgt)) AS idx FROM {name}_j WHERE lft < rgt AND lvl = {l}
   UNION SELECT {columns}, lvl, rgt - 1 FROM {name}_j WHERE lft < rgt AND rgt % 2 = 1 AND lvl < {l})"""
 
 

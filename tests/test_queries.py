@@ -13,9 +13,9 @@ from arbordex.sources.publish import order_tree
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
 
-@pytest.fixture(scope="module")
+@pytest.fixture
 def duck(tiny):
-    con = duckdb.connect()
+    con = duckdb.connect()  # one for each query: after an internal error a connection is of no more use
     for t in TABLES:
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{tiny}/{t}.parquet'")
     return con
