@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -27,6 +28,42 @@ def cut_lineage(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def written(df: DataFrame) -> DataFrame:
+    """``df`` as a Parquet table in the shared checkpoint folder: like ``cut_lineage``, but columnar and compressed, for large tables of numbers.
+
+    The table goes when the driver ends.
+    """
+    spark = df.sparkSession
+    context = spark.sparkContext
+    if context.getCheckpointDir() is None:
+        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints_"))
+    at = f"{context.getCheckpointDir()}/tables/{uuid.uuid4().hex}"
+    df.write.parquet(at)
+    path = spark._jvm.org.apache.hadoop.fs.Path(at)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(path)
+    return spark.read.schema(df.schema).parquet(at)
+
+
+#: A key is hot beyond so many rows and this share of all rows: at most 1 / ``HOT_SHARE`` keys are, so they can be broadcast.
+HOT_ROWS, HOT_SHARE = 10_000, 1 / 20_000
+
+
+def spread_join(rows: DataFrame, keyed: DataFrame, keys: list[str], n: str) -> DataFrame:
+    """Inner join of ``rows`` with ``keyed``, which has one row a key and in ``n`` the number of (or a bound in proportion to) its rows.
+
+    The few hot keys are broadcast (at most 20,000 by the choice of the limit) and their rows stay where they are; the others meet by a shuffle.
+    """
+    total = keyed.agg(F.sum(n)).first()[0] or 0
+    hot = keyed.where(F.col(n) > max(HOT_ROWS, total * HOT_SHARE))
+    if total <= HOT_ROWS or hot.isEmpty():
+        return rows.join(keyed, keys)
+    hot = cut_lineage(hot)
+    cold = keyed.where(F.col(n) <= max(HOT_ROWS, total * HOT_SHARE))
+    spread = rows.join(F.broadcast(hot), keys)
+    met = rows.join(F.broadcast(hot.select(*keys)), keys, "left_anti").join(cold, keys)
+    return spread.unionByName(met)
+
+
 def packed(df: DataFrame) -> DataFrame:
     """The rows as one struct column ``row``: names of an operator's own columns can't clash with it."""
     return df.select(F.struct(*[F.col(f"`{c}`") for c in df.columns]).alias("row"))

@@ -1,40 +1,48 @@
-"""Removal of repeated byte strings by bucket-pointer refinement over sampled suffixes.
-
-A byte goes if it is covered by a string of ``length`` bytes that also starts anywhere else. Suffix sorting decides that by
-refining buckets of suffixes: first by their first q bytes, then by the buckets found at later offsets, while buckets with
-one member are done. Here the same refinement runs on pointers dealt out over a cluster:
-
-* A start ``p`` belongs to the pointer ``f(p)``: the place, among the q-grams of the string at ``p``, of the least q-gram
-  digest, the first of equals. Equal strings have it at equal offsets, so they meet in one initial bucket. All starts with
-  one pointer are a run of text positions; one row per run enters, not one per suffix.
-* Buckets with one member end here. The others are refined by the digest of all that the run's strings cover: two runs
-  that agree there repeat each other as a whole.
-* What is left (runs at the edge of a repeat) is refined once more, to the digests of the single strings, against one
-  row for each set of runs that were already found equal. A bucket with very many such rows is split by those digests.
-
-Texts are taken as UTF-8 bytes, null as empty; no string crosses a document. Nothing is capped. Periodic texts have many
-runs, at most one per byte. Rows with the same id and text repeat each other and get equal results; a null id stays null.
+"""Removal of repeated byte strings by bucket-pointer refinement over anchored suffixes.
+
+A byte goes if it is covered by a string of ``length`` bytes that also starts anywhere else. The refinement of suffix buckets
+decides that, dealt out over a cluster:
+
+* Initial buckets. A start ``p`` belongs to the place, among the q-grams (q is half the length) of the string at ``p``, of the
+  least q-gram digest, the first of equals. Equal strings have it at equal offsets, so they meet in one q-gram bucket. All
+  starts with one such place are a run of text positions; one row per run enters, not one per suffix.
+* Runs that repeat each other as a whole (equal 128-bit digests of all that their strings cover) fall into one class, found
+  by aggregation; one of them stands for the class from here on. Buckets with one run end here.
+* The runs that are left are refined on their bytes: positions carry bucket identifiers, first by 8 bytes, and a bucket is
+  sorted on its members' identifiers and those at the later offset up to which they are known. The identifiers that come out
+  replace the old ones and serve as the keys of the next, deeper sort, so that the depth doubles; a bucket with one member is
+  done. What shares a bucket at full depth is equal byte by byte.
+* A bucket with more than ``BUCKET`` classes is not gathered: its strings are counted by their 128-bit digests.
+
+The same refinement runs over words (``passage`` words, split at white space) for the number of long passages that a
+document shares; words then stand by 64-bit digests. Texts are taken as UTF-8 bytes, null as empty; no string crosses a
+document. Nothing is capped. Rows with the same id and text repeat each other and get equal results; a null id stays null.
 """
 
 from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from arbordex.llm.common import cut_lineage
+from arbordex.llm.common import spread_join, written
 
-LENGTH = 400
-NO_ID = -(2**63)
-#: Bytes that are hashed at a time, and rows of a bucket that one task refines.
-BLOCK, BUCKET = 1 << 18, 4096
+LENGTH, PASSAGE = 400, 51
+#: Units that are hashed at a time, classes of a bucket that one task refines, and units that it refines at a time.
+BLOCK, BUCKET, SORTED = 1 << 18, 4096, 1 << 20
 _BASE = 0x9E3779B97F4A7C15
 _U = np.uint64
 _POS = _U(20)
+#: What a string is made of.
+BYTES, WORDS = 0, 1
+_SPACE = np.zeros(256, dtype=bool)
+_SPACE[list(b" \t\n\x0b\x0c\r")] = True
 
 
 class Digests:
@@ -63,35 +71,53 @@ _digests: dict[int, Digests] = {}
 def digests(size: int) -> Digests:
     size = max(size, BLOCK + 4096)
     if size not in _digests:
+        _digests.clear()
         _digests[size] = Digests(size)
     return _digests[size]
 
 
-def _blocks(texts: list[bytes], length: int) -> Iterator[tuple[bytes, list[tuple[int, int, int, int]]]]:
-    """Bytes of about BLOCK at a time and, for each text in them, (text, offset in the text, start and end in the block)."""
-    data: list[bytes] = []
+def units(text: bytes, kind: int) -> np.ndarray:
+    """The bytes of a text, or the 64-bit digests of its words."""
+    data = np.frombuffer(text, dtype=np.uint8)
+    if kind == BYTES or not len(data):
+        return data if kind == BYTES else np.zeros(0, dtype=np.uint64)
+    edge = np.diff(np.r_[True, _SPACE[data], True].astype(np.int8))
+    start, end = np.flatnonzero(edge < 0), np.flatnonzero(edge > 0)
+    out = np.zeros(len(start), dtype=np.uint64)
+    for a in range(0, len(data), BLOCK):  # words by the block that they start in
+        inside = slice(*np.searchsorted(start, [a, a + BLOCK]))
+        if inside.start < inside.stop:
+            stop = int(end[inside][-1])
+            d = digests(stop - a)
+            out[inside] = d.windows(d.sums(data[a:stop]), start[inside] - a, end[inside] - a)
+    return out
+
+
+def _blocks(texts: list[np.ndarray], length: int) -> Iterator[tuple[np.ndarray, list[tuple[int, int, int, int]]]]:
+    """Units of about BLOCK at a time and, for each text in them, (text, offset in the text, start and end in the block)."""
+    data: list[np.ndarray] = []
     bounds, n = [], 0
     for i, text in enumerate(texts):
         for a in range(0, max(len(text) - length + 1, 0), BLOCK):
             part = text[a : a + BLOCK + length - 1]
             if n and n + len(part) > BLOCK + length:
-                yield b"".join(data), bounds
+                yield np.concatenate(data), bounds
                 data, bounds, n = [], [], 0
             bounds.append((i, a, n, n + len(part)))
             data.append(part)
             n += len(part)
     if bounds:
-        yield b"".join(data), bounds
+        yield np.concatenate(data), bounds
 
 
-def runs(texts: list[bytes], length: int = LENGTH) -> tuple[np.ndarray, ...]:
-    """For each run of starts with one pointer: text, first and last start, digest of the pointer's q-gram, digest of the whole run."""
+def runs(texts: list[np.ndarray], length: int = LENGTH) -> tuple[np.ndarray, ...]:
+    """For each run of starts with one place of the least q-gram: text, first and last start, the q-gram's digest, two halves of the digest of all that the run covers."""
     q = max(length // 2, 1)
     width = length - q + 1
-    out: list[list[np.ndarray]] = [[], [], [], [], []]
+    out: list[list[np.ndarray]] = [[], [], [], [], [], []]
     for data, bounds in _blocks(texts, length):
         d = digests(len(data))
-        sums = d.sums(np.frombuffer(data, dtype=np.uint8))
+        sums = d.sums(data)
         n = len(data) - q + 1
         grams = mixed((sums[q:] - sums[:-q]) * d.inverse[:n])
         keys = (grams >> _POS << _POS) | np.arange(n, dtype=np.uint64)
@@ -104,27 +130,75 @@ def runs(texts: list[bytes], length: int = LENGTH) -> tuple[np.ndarray, ...]:
         count = np.array([e - s - length + 1 for _, _, s, e in bounds])
         owner = np.repeat(np.arange(len(bounds)), count)
         at = np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count) + first[owner]
-        pointer = least[at]
-        begins = np.flatnonzero(np.r_[True, (pointer[1:] != pointer[:-1]) | (owner[1:] != owner[:-1])])
+        place = least[at]
+        begins = np.flatnonzero(np.r_[True, (place[1:] != place[:-1]) | (owner[1:] != owner[:-1])])
         ends = np.r_[begins[1:], len(at)] - 1
-        lo, hi, anchor, who = at[begins], at[ends], pointer[begins], owner[begins]
-        whole = d.windows(sums, lo, hi + length)
-        whole = mixed(whole + (hi - lo).astype(np.uint64) * _U(0xD6E8FEB86659FD93) + (anchor - lo).astype(np.uint64) * _U(0xA0761D6478BD642F))
+        lo, hi, who = at[begins], at[ends], owner[begins]
+        raw, size = data.tobytes(), data.itemsize
+        whole = b"".join([xxhash.xxh3_128_digest(raw[a:b]) for a, b in zip((lo * size).tolist(), ((hi + length) * size).tolist(), strict=True)])
+        whole = np.frombuffer(whole, dtype=np.uint64).reshape(-1, 2)
         shift = np.array([a - s for _, a, s, _ in bounds])[who]
-        for column, values in zip(out, (np.array([i for i, *_ in bounds])[who], lo + shift, hi + shift, grams[anchor], whole), strict=True):
+        for column, values in zip(out, (np.array([i for i, *_ in bounds])[who], lo + shift, hi + shift, grams[place[begins]], whole[:, 0], whole[:, 1]), strict=True):
             column.append(values)
     empty = np.zeros(0, dtype=np.int64)
     return tuple(np.concatenate(c) if c else (empty if k < 3 else empty.view(np.uint64)) for k, c in enumerate(out))
 
 
-def window_digests(parts: list[bytes], length: int) -> list[np.ndarray]:
-    """The digests of all strings of ``length`` bytes in each part."""
-    out = []
-    for part in parts:
-        d = digests(len(part))
-        sums = d.sums(np.frombuffer(part, dtype=np.uint8))
-        out.append(mixed((sums[length:] - sums[:-length]) * d.inverse[: len(part) - length + 1]))
-    return out
+@lru_cache(maxsize=8)
+def schedule(first: int, length: int) -> tuple[tuple[int, ...], tuple[tuple[int, ...], ...]]:
+    """Depths that the refinement goes through, and for each the offsets from a start at which identifiers of that depth are looked at."""
+    depths = [first]
+    while depths[-1] < length:
+        depths.append(min(2 * depths[-1], length))
+    needed: list[tuple[int, ...]] = [(0,)]
+    for d, after in zip(depths[-2::-1], depths[:0:-1], strict=True):
+        needed.append(tuple(sorted({o + s for o in needed[-1] for s in (0, after - d)})))
+    return tuple(depths), tuple(reversed(needed))
+
+
+def refine(pieces: list[np.ndarray], bucket: np.ndarray, length: int) -> np.ndarray:
+    """For all starts of all pieces, in order: whether another start of the bucket has the same ``length`` units.
+
+    A piece with n starts has ``n + length - 1`` units; ``bucket`` numbers the buckets of the pieces.
+    """
+    sizes = np.array([len(x) for x in pieces])
+    starts = sizes - length + 1
+    begin = np.cumsum(sizes) - sizes
+    data = np.concatenate(pieces)
+    if data.dtype == np.uint8:
+        first = min(8, length)
+        padded = np.concatenate([data, np.zeros(first, dtype=np.uint8)]).astype(np.uint64)
+        value = np.zeros(len(data), dtype=np.uint64)
+        for k in range(first):
+            value |= padded[k : k + len(data)] << _U(8 * k)
+    else:
+        first, value = 1, data
+    depths, needed = schedule(first, length)
+
+    def wanted(offsets: tuple[int, ...]) -> np.ndarray:
+        change = np.zeros(len(data) + 1, dtype=np.int32)
+        for o in offsets:
+            change[begin + o] += 1
+            change[begin + o + starts] -= 1
+        return np.cumsum(change[:-1]) > 0
+
+    at = np.flatnonzero(wanted(needed[0]))
+    _, name = np.unique(value[at], return_inverse=True)
+    _, name, count = np.unique(np.repeat(bucket, sizes)[at] * (len(at) + 1) + name, return_inverse=True, return_counts=True)
+    ident = np.zeros(len(data), dtype=np.int64)
+    ident[at] = name
+    top = len(count)
+    is_open = np.zeros(len(data), dtype=bool)
+    is_open[at] = count[name] > 1
+    for d, after, offsets in zip(depths, depths[1:], needed[1:], strict=False):
+        at = np.flatnonzero(is_open & wanted(offsets))
+        # Sorted on the identifiers at the later offset; a member whose bucket is done keeps its own, which no other has.
+        _, name, count = np.unique(ident[at] * top + ident[at + (after - d)], return_inverse=True, return_counts=True)
+        ident[at] = top + name
+        top += len(count)
+        is_open[at] = count[name] > 1
+    own = np.arange(starts.sum()) - np.repeat(np.cumsum(starts) - starts, starts) + np.repeat(begin, starts)
+    return is_open[own]
 
 
 def _small(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[pa.RecordBatch]:
@@ -138,102 +212,137 @@ def _bytes(column: pa.Array) -> list[bytes]:
 
 
 def _signed(x: np.ndarray) -> pa.Array:
-    return pa.array(x.view(np.int64))
+    return pa.array(np.ascontiguousarray(x).view(np.int64))
+
+
+Levels = list[tuple[int, int]]
+
 
+def repeated_starts(rows: DataFrame, levels: Levels) -> DataFrame:
+    """``doc, th, kind, lo, hi``: ranges of starts of repeated strings; ``rows`` has ``doc, th, text``, a level is (kind, length)."""
 
-def repeated_starts(rows: DataFrame, length: int = LENGTH) -> DataFrame:
-    """``doc, th, lo, hi``: ranges of starts of repeated strings; ``rows`` has ``doc, th, text``."""
+    def found_runs(batch: pa.RecordBatch, column: int) -> Iterator[tuple[int, tuple[np.ndarray, ...]]]:
+        texts = _bytes(batch.column(column))
+        for kind, length in levels:
+            who, lo, hi, gram, *whole = runs([units(t, kind) for t in texts], length)
+            yield kind, (who, lo, hi, gram if kind == BYTES else ~gram, *whole)
 
-    def pointers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def classes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in _small(batches, 256):
-            _, _, _, gram, whole = runs(_bytes(batch.column(0)), length)
-            yield pa.RecordBatch.from_arrays([_signed(gram), _signed(whole)], names=["gram", "whole"])
+            for _, (_, _, _, gram, w1, w2) in found_runs(batch, 0):
+                yield pa.RecordBatch.from_arrays([_signed(gram), _signed(w1), _signed(w2)], names=["gram", "w1", "w2"])
 
     def placed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in _small(batches, 256):
-            who, lo, hi, gram, whole = runs(_bytes(batch.column(2)), length)
-            who = pa.array(who)
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(who), batch.column(1).take(who), pa.array(lo), pa.array(hi), _signed(gram), _signed(whole)], names=["doc", "th", "lo", "hi", "gram", "whole"])
+            for kind, (who, lo, hi, gram, w1, w2) in found_runs(batch, 2):
+                at = pa.array(who)
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(at), batch.column(1).take(at), pa.array(np.full(len(who), kind), pa.int32()), pa.array(lo), pa.array(hi), _signed(gram), _signed(w1), _signed(w2)], names=["doc", "th", "kind", "lo", "hi", "gram", "w1", "w2"])
 
-    long_enough = rows.where(F.octet_length("text") >= length)
-    equal = long_enough.select("text").mapInArrow(pointers, "gram long, whole long").groupBy("gram", "whole").agg(F.count("*").alias("n"))
-    equal = cut_lineage(equal)
+    long_enough = rows.where(F.octet_length("text") >= min(n if kind == BYTES else 2 * n - 1 for kind, n in levels))
+    key = ["gram", "w1", "w2"]
+    equal = written(long_enough.select("text").mapInArrow(classes, "gram long, w1 long, w2 long").groupBy(*key).agg(F.count("*").alias("n")))
     buckets = equal.groupBy("gram").agg(F.sum("n").alias("size"), F.count_if(F.col("n") == 1).alias("left"), F.count("*").alias("classes")).where("size > 1")
-    refined = equal.join(buckets, "gram").select("gram", "whole", (F.col("n") > 1).alias("equal"), (F.col("left") > 0).alias("open"), "classes")
-    members = long_enough.select("doc", "th", "text").mapInArrow(placed, "doc long, th long, lo long, hi long, gram long, whole long")
-    members = cut_lineage(members.join(refined, ["gram", "whole"]))
-    found = members.where("equal").select("doc", "th", "lo", "hi")
-    # To be refined: runs found equal to no other, and one of each set of equal runs in the same bucket.
-    place = F.struct("doc", "th", "lo", "hi", "classes")
-    one = members.where("open AND equal").groupBy("gram", "whole").agg(F.min(place).alias("at")).select("gram", "at.*", F.lit(False).alias("ask"))
-    rest = members.where("open AND NOT equal").select("gram", "doc", "th", "lo", "hi", "classes", F.lit(True).alias("ask"))
-    wanted = one.unionByName(rest).groupBy("doc", "th").agg(F.collect_list(F.struct("gram", "lo", "hi", "classes", "ask")).alias("runs"))
-    return found.unionByName(_edges(rows.join(wanted, ["doc", "th"]).select("doc", "th", "text", "runs"), length))
-
-
-def _edges(wanted: DataFrame, length: int) -> DataFrame:
-    """The last refinement: single strings of the wanted runs against all strings of their bucket."""
-    names = ["gram", "split", "doc", "th", "ask", "lo", "pos", "digest"]
-    schema = "gram long, split long, doc long, th long, ask boolean, lo long, pos binary, digest binary"
-
-    def strings(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    state = spread_join(equal, buckets, ["gram"], "classes").select(*key, "n", (F.col("left") > 0).alias("open"), "classes")
+    members = long_enough.select("doc", "th", "text").mapInArrow(placed, "doc long, th long, kind int, lo long, hi long, gram long, w1 long, w2 long")
+    members = written(spread_join(members, state, key, "n").where("n > 1 OR open"))
+    found = members.where("n > 1").select("doc", "th", "kind", "lo", "hi")
+    # To be refined: runs equal to no other, and one of each class of the same bucket.
+    place = F.struct("doc", "th", "kind", "lo", "hi", "classes")
+    one = members.where("open AND n > 1").groupBy(*key).agg(F.min(place).alias("at")).select("gram", "at.*", F.lit(False).alias("ask"))
+    rest = members.where("open AND n = 1").select("gram", "doc", "th", "kind", "lo", "hi", "classes", F.lit(True).alias("ask"))
+    wanted = one.unionByName(rest).groupBy("doc", "th").agg(F.collect_list(F.struct("gram", "kind", "lo", "hi", "classes", "ask")).alias("runs"))
+    return found.unionByName(_refined(rows.join(wanted, ["doc", "th"]).select("doc", "th", "text", "runs"), levels))
+
+
+_PIECE = "gram long, doc long, th long, kind int, lo long, ask boolean, hot boolean, piece binary"
+_FOUND = "doc long, th long, kind int, lo long, hi long"
+
+
+def _ranges(doc: list, th: list, kind: list, lo: list, hits: list[np.ndarray]) -> pa.RecordBatch:
+    """Maximal ranges of hit starts of each piece."""
+    who, first, last = [], [], []
+    for i, hit in enumerate(hits):
+        at = np.flatnonzero(hit)
+        if len(at):
+            cut = np.flatnonzero(np.diff(at) > 1)
+            first.append(at[np.r_[0, cut + 1]] + lo[i])
+            last.append(at[np.r_[cut, len(at) - 1]] + lo[i])
+            who.append(np.full(len(first[-1]), i))
+    who, first, last = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (who, first, last))
+    at = pa.array(who.astype(np.int64))
+    return pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()).take(at), pa.array(th, pa.int64()).take(at), pa.array(kind, pa.int32()).take(at), pa.array(first.astype(np.int64)), pa.array(last.astype(np.int64))], names=["doc", "th", "kind", "lo", "hi"])
+
+
+def _refined(wanted: DataFrame, levels: Levels) -> DataFrame:
+    """Ranges of repeated starts among the wanted runs: bucket by bucket on their units, by counted digests where a bucket is too large for one task."""
+    length_of = dict(levels)
+    names = [x.split()[0] for x in _PIECE.split(", ")]
+    kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.bool_(), pa.bool_(), pa.binary()]
+
+    def pieces(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in _small(batches, 64):
             out: list[list] = [[] for _ in names]
-            seen = set()
             for doc, th, text, todo in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), _bytes(batch.column(2)), batch.column(3).to_pylist(), strict=True):
-                if (doc, th) in seen:  # the same row twice: its runs are in the list once
-                    continue
-                seen.add((doc, th))
-                for run, digest in zip(todo, window_digests([text[r["lo"] : r["hi"] + length] for r in todo], length), strict=True):
-                    splits = -(-run["classes"] // BUCKET)
-                    for s in range(splits):
-                        pos = np.flatnonzero(digest % _U(splits) == s) if splits > 1 else None
-                        if pos is None or len(pos):
-                            values = (run["gram"], s, doc, th, run["ask"], run["lo"], None if pos is None else pos.astype(np.int32).tobytes(), (digest if pos is None else digest[pos]).tobytes())
-                            for column, value in zip(out, values, strict=True):
-                                column.append(value)
-            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.binary(), pa.binary()]
+                cut = {kind: units(text, kind) for kind in {r["kind"] for r in todo}}
+                for r in todo:
+                    piece = cut[r["kind"]][r["lo"] : r["hi"] + length_of[r["kind"]]].tobytes()
+                    for column, value in zip(out, (r["gram"], doc, th, r["kind"], r["lo"], r["ask"], r["classes"] > BUCKET, piece), strict=True):
+                        column.append(value)
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds, strict=True)], names=names)
 
-    def refine(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple] = []
-        key, last = None, None
-
-        def result() -> pa.RecordBatch:
-            sizes = [len(r[6]) for r in held]
-            digest = np.concatenate([r[6] for r in held]) if held else np.zeros(0, np.uint64)
-            _, inverse, count = np.unique(digest, return_inverse=True, return_counts=True)
-            again = np.split(count[inverse] > 1, np.cumsum(sizes)[:-1]) if held else []
-            docs, ths, los, his = [], [], [], []
-            for (doc, th, ask, lo, pos, _, _), hit in zip(held, again, strict=True):
-                if ask and hit.any():
-                    at = np.flatnonzero(hit) if pos is None else np.frombuffer(pos, dtype=np.int32)[hit]
-                    begin = np.flatnonzero(np.r_[True, np.diff(at) > 1])
-                    end = np.r_[begin[1:], len(at)] - 1
-                    docs += [doc] * len(begin)
-                    ths += [th] * len(begin)
-                    los.append(at[begin] + lo)
-                    his.append(at[end] + lo)
-            lo, hi = (np.concatenate(x).astype(np.int64) if x else np.zeros(0, np.int64) for x in (los, his))
-            return pa.RecordBatch.from_arrays([pa.array(docs, pa.int64()), pa.array(ths, pa.int64()), pa.array(lo), pa.array(hi)], names=["doc", "th", "lo", "hi"])
+    def sort(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[list] = [[] for _ in range(6)]  # gram, doc, th, lo, ask, piece of whole buckets of one kind
+        size, now = 0, BYTES
+
+        def result(upto: int) -> pa.RecordBatch:
+            gram, doc, th, lo, ask, piece = (c[:upto] for c in held)
+            for c in held:
+                del c[:upto]
+            length = length_of[now]
+            starts = np.array([len(x) for x in piece]) - length + 1
+            hit = refine(piece, np.unique(np.array(gram, dtype=np.int64), return_inverse=True)[1], length)
+            hits = [h if a else h[:0] for h, a in zip(np.split(hit, np.cumsum(starts)[:-1]), ask, strict=True)]
+            return _ranges(doc, th, [now] * upto, lo, hits)
 
         for batch in _small(batches, 1024):
-            columns = [c.to_pylist() for c in batch.columns]
-            for gram, split, doc, th, ask, lo, pos, digest in zip(*columns, strict=True):
-                key = (gram, split)
-                if key != last and held:
-                    yield result()
-                    held.clear()
-                last = key
-                held.append((doc, th, ask, lo, pos, None, np.frombuffer(digest, dtype=np.uint64)))
-        yield result()
-
-    rows = wanted.mapInArrow(strings, schema).repartition("gram", "split").sortWithinPartitions("gram", "split")
-    return rows.mapInArrow(refine, "doc long, th long, lo long, hi long")
-
-
-def removed_spans(n_bytes: int, lo: np.ndarray, hi: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
-    """Maximal removed runs as [start, end) from ranges of starts."""
+            gram, doc, th, kind, lo, ask, _, piece = (c.to_pylist() for c in batch.columns)
+            for g, d, t, k, low, a, p in zip(gram, doc, th, kind, lo, ask, piece, strict=True):
+                if held[0] and g != held[0][-1] and (k != now or size >= SORTED):
+                    yield result(len(held[0]))
+                    size = 0
+                now = k
+                p = np.frombuffer(p, dtype=np.uint8 if k == BYTES else np.uint64)
+                size += len(p)
+                for column, value in zip(held, (g, d, t, low, a, p), strict=True):
+                    column.append(value)
+        if held[0]:
+            yield result(len(held[0]))
+
+    def strings(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in _small(batches, 256):
+            rows, start, names_ = [], [], []
+            for i, (kind, lo, piece) in enumerate(zip(batch.column(3).to_pylist(), batch.column(4).to_pylist(), batch.column(7).to_pylist(), strict=True)):
+                size = 1 if kind == BYTES else 8
+                width = length_of[kind] * size
+                n = (len(piece) - width) // size + 1
+                names_ += [xxhash.xxh3_128_digest(piece[a * size : a * size + width]) for a in range(n)]
+                rows.append(np.full(n, i))
+                start.append(np.arange(n) + lo)
+            at = pa.array(np.concatenate(rows) if rows else np.zeros(0, np.int64))
+            h = np.frombuffer(b"".join(names_), dtype=np.int64).reshape(-1, 2)
+            yield pa.RecordBatch.from_arrays([*(batch.column(c).take(at) for c in (1, 2, 3, 5)), pa.array(np.concatenate(start) if start else np.zeros(0, np.int64)), pa.array(np.ascontiguousarray(h[:, 0])), pa.array(np.ascontiguousarray(h[:, 1]))], names=["doc", "th", "kind", "ask", "lo", "h1", "h2"])
+
+    made = written(wanted.mapInArrow(pieces, _PIECE))
+    small = made.where("NOT hot").repartition("kind", "gram").sortWithinPartitions("kind", "gram").mapInArrow(sort, _FOUND)
+    if made.where("hot").isEmpty():
+        return small
+    single = written(made.where("hot").mapInArrow(strings, "doc long, th long, kind int, ask boolean, lo long, h1 long, h2 long"))
+    again = single.groupBy("h1", "h2").agg(F.count("*").alias("n")).where("n > 1")
+    return small.unionByName(spread_join(single.where("ask"), again, ["h1", "h2"], "n").select("doc", "th", "kind", "lo", F.col("lo").alias("hi")))
+
+
+def removed_spans(lo: np.ndarray, hi: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
+    """Maximal covered runs as [start, end) from ranges of starts."""
     if not len(lo):
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
     order = np.argsort(lo, kind="stable")
@@ -247,39 +356,44 @@ def without_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return _applied(docs, id_col, text_col, length, digest=False)
 
 
-def _applied(docs: DataFrame, id_col: str, text_col: str, length: int, digest: bool) -> DataFrame:
-    rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("doc"), F.coalesce(text_col, F.lit("")).alias("text"))
-    rows = rows.select("doc", F.xxhash64("text").alias("th"), "text")
-    ranges = repeated_starts(rows, length).groupBy("doc", "th").agg(F.collect_list(F.struct("lo", "hi")).alias("ranges"))
-    joined = rows.join(ranges, ["doc", "th"], "left").select("doc", "th", "text", "ranges")
+def _applied(docs: DataFrame, id_col: str, text_col: str, length: int, digest: bool, passage: int | None = None) -> DataFrame:
+    levels = [(BYTES, length)] + ([(WORDS, passage)] if passage else [])
+    whole_number = dict(docs.dtypes)[id_col] in ("tinyint", "smallint", "int", "bigint")
+    number = F.coalesce(F.col(id_col).cast("long"), F.lit(0)) if whole_number else F.xxhash64(id_col)
+    text = F.coalesce(text_col, F.lit(""))
+    rows = docs.select(F.col(id_col).alias("id"), number.alias("doc"), F.xxhash64(text, F.col(id_col).isNull()).alias("th"), text.alias("text"))
+    ranges = repeated_starts(rows.select("doc", "th", "text"), levels).groupBy("doc", "th").agg(F.collect_list(F.struct("kind", "lo", "hi")).alias("ranges"))
+    joined = rows.join(ranges, ["doc", "th"], "left").select("id", "text", "ranges")
+    last = "n_spans long, kept_sha256 string, n_passages long" if digest else "spans array<struct<start:bigint,end:bigint>>, kept binary"
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in _small(batches, 256):
-            sizes, removed, counts, kept, spans = [], [], [], [], []
-            for text, found in zip(_bytes(batch.column(2)), batch.column(3), strict=True):
-                lo = hi = np.zeros(0, np.int64)
+            sizes, removed, counts, kept, spans, passages = [], [], [], [], [], []
+            for text, found in zip(_bytes(batch.column(1)), batch.column(2), strict=True):
+                kind = lo = hi = np.zeros(0, np.int64)
                 if found.is_valid:
-                    lo, hi = (found.values.field(k).to_numpy() for k in (0, 1))
-                start, end = removed_spans(len(text), lo, hi, length)
+                    kind, lo, hi = (found.values.field(k).to_numpy() for k in (0, 1, 2))
+                start, end = removed_spans(lo[kind == BYTES], hi[kind == BYTES], length)
                 rest = b"".join(text[a:b] for a, b in zip([0, *end.tolist()], [*start.tolist(), len(text)], strict=True))
                 sizes.append(len(text))
                 removed.append(int((end - start).sum()))
                 counts.append(len(start))
                 kept.append(hashlib.sha256(rest).hexdigest() if digest else rest)
-                if not digest:
+                if digest:
+                    passages.append(len(removed_spans(lo[kind == WORDS], hi[kind == WORDS], passage or 1)[0]))
+                else:
                     spans.append([{"start": a, "end": b} for a, b in zip(start.tolist(), end.tolist(), strict=True)])
             first = [batch.column(0), pa.array(sizes, pa.int64()), pa.array(removed, pa.int64())]
             if digest:
-                yield pa.RecordBatch.from_arrays([*first, pa.array(counts, pa.int64()), pa.array(kept, pa.string())], names=["doc", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
+                yield pa.RecordBatch.from_arrays([*first, pa.array(counts, pa.int64()), pa.array(kept, pa.string()), pa.array(passages, pa.int64())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "n_passages"])
             else:
                 kind = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
-                yield pa.RecordBatch.from_arrays([*first, pa.array(spans, kind), pa.array(kept, pa.binary())], names=["doc", "n_bytes", "n_removed", "spans", "kept"])
+                yield pa.RecordBatch.from_arrays([*first, pa.array(spans, kind), pa.array(kept, pa.binary())], names=["doc_id", "n_bytes", "n_removed", "spans", "kept"])
 
-    last = "n_spans long, kept_sha256 string" if digest else "spans array<struct<start:bigint,end:bigint>>, kept binary"
-    out = joined.mapInArrow(apply, f"doc long, n_bytes long, n_removed long, {last}")
-    return out.withColumn("doc", F.when(F.col("doc") != NO_ID, F.col("doc"))).withColumnRenamed("doc", "doc_id")
+    return joined.mapInArrow(apply, f"doc_id {rows.schema['id'].dataType.simpleString()}, n_bytes long, n_removed long, {last}")
 
 
 def op1_repeated_strings(spark, sf_dir):
+    """The contract's columns, and ``n_passages``: maximal runs of over 50 words that also stand elsewhere."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    return _applied(docs, "doc_id", "text", LENGTH, digest=True)
+    return _applied(docs, "doc_id", "text", LENGTH, digest=True, passage=PASSAGE)

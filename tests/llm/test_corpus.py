@@ -13,7 +13,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from arbordex.llm import balltree, leaks, lines, links, pieces, quality, queries, repeats, sharding, simhash, urls
+from arbordex.llm import balltree, common, leaks, lines, links, pieces, quality, queries, repeats, sharding, simhash, urls
 
 DOC = "doc_id long, text string, lang string, source string, n_chars long"
 rng = random.Random(11)
@@ -64,16 +64,57 @@ def brute_repeats(data, length):
     return out
 
 
-@pytest.mark.parametrize("bucket,block", [(4096, 1 << 18), (2, 700)])
-def test_repeats(docs, monkeypatch, bucket, block):
+@pytest.mark.parametrize("bucket,block,hot", [(4096, 1 << 18, 10_000), (2, 700, 3)])
+def test_repeats(docs, monkeypatch, bucket, block, hot):
     monkeypatch.setattr(repeats, "BUCKET", bucket)
     monkeypatch.setattr(repeats, "BLOCK", block)
+    monkeypatch.setattr(repeats, "SORTED", block)
+    monkeypatch.setattr(common, "HOT_ROWS", hot)
     for length in (40, 400):
         rows = docs.collect()
         want = brute_repeats([(r.text or "").encode() for r in rows], length)
-        got = repeats._applied(docs, "doc_id", "text", length, True).collect()
+        got = repeats._applied(docs, "doc_id", "text", length, True, 20).collect()
         key = lambda x: (x[0] is None, x[0] or 0, *x[1:])
-        assert sorted((tuple(r) for r in got), key=key) == sorted(((r.doc_id, *w) for r, w in zip(rows, want, strict=True)), key=key)
+        assert sorted((tuple(r)[:5] for r in got), key=key) == sorted(((r.doc_id, *w) for r, w in zip(rows, want, strict=True)), key=key)
+        spans = brute_passages([(r.text or "").encode().split() for r in rows], 20)
+        assert sorted((str(r.doc_id), r.n_passages) for r in got) == sorted((str(r.doc_id), n) for r, n in zip(rows, spans, strict=True))
+
+
+def brute_passages(data, length):
+    seen = Counter(tuple(t[p : p + length]) for t in data for p in range(len(t) - length + 1))
+    out = []
+    for t in data:
+        gone = np.zeros(len(t) + 1, dtype=bool)
+        for p in range(len(t) - length + 1):
+            if seen[tuple(t[p : p + length])] > 1:
+                gone[p : p + length] = True
+        out.append(int((np.diff(np.r_[0, gone[:-1].astype(int)]) == 1).sum()))
+    return out
+
+
+def thue_morse(n, a=b"a", b=b"b"):
+    return b"".join(a if i.bit_count() % 2 else b for i in range(n))
+
+
+def test_refinement_tells_structured_texts_apart(spark):
+    """Words and their complements, on which digests by powers agree modulo 2**64, and periodic texts."""
+    x, y = thue_morse(2048).decode(), thue_morse(2048, b"b", b"a").decode()
+    rows = [(0, "left" + x), (1, y + "right"), (2, "ab" * 900), (3, "c" + "ab" * 300), (4, "q" * 700), (5, x[300:900])]
+    got = repeats._applied(spark.createDataFrame(rows, "doc_id long, text string"), "doc_id", "text", 400, True).orderBy("doc_id").collect()
+    assert [tuple(r)[1:5] for r in got] == brute_repeats([t.encode() for _, t in rows], 400)
+
+
+@pytest.mark.parametrize("length", [5, 8, 13, 40, 100])
+def test_refine_against_counting(length):
+    r = np.random.default_rng(length)
+    pieces = [r.integers(97, 99, length + int(n)).astype(np.uint8) for n in r.integers(0, 30, 60)] + [np.full(length + 9, 97, dtype=np.uint8)]
+    pieces += [np.concatenate([p[:3], p]) for p in pieces[:20]]
+    bucket = r.integers(0, 3, len(pieces))
+    seen = Counter((b, p[i : i + length].tobytes()) for b, p in zip(bucket, pieces, strict=True) for i in range(len(p) - length + 1))
+    want = [seen[b, p[i : i + length].tobytes()] > 1 for b, p in zip(bucket, pieces, strict=True) for i in range(len(p) - length + 1)]
+    assert repeats.refine(pieces, bucket, length).tolist() == want
+    wide = [p.astype(np.uint64) * np.uint64(1 << 40) for p in pieces]
+    assert repeats.refine(wide, bucket, length).tolist() == want
 
 
 def test_repeats_real_outputs(docs, empty):
