@@ -51,17 +51,24 @@ HOT_ROWS, HOT_SHARE = 10_000, 1 / 20_000
 def spread_join(rows: DataFrame, keyed: DataFrame, keys: list[str], n: str) -> DataFrame:
     """Inner join of ``rows`` with ``keyed``, which has one row a key and in ``n`` the number of (or a bound in proportion to) its rows.
 
-    The few hot keys are broadcast (at most 20,000 by the choice of the limit) and their rows stay where they are; the others meet by a shuffle.
+    The few hot keys are broadcast (at most 20,000 by the choice of the limit); their rows are then dealt out at random, the others
+    by their key. ``rows`` is worked out once.
     """
     total = keyed.agg(F.sum(n)).first()[0] or 0
-    hot = keyed.where(F.col(n) > max(HOT_ROWS, total * HOT_SHARE))
-    if total <= HOT_ROWS or hot.isEmpty():
+    limit = max(HOT_ROWS, total * HOT_SHARE)
+    if total <= limit or keyed.where(F.col(n) > limit).isEmpty():
         return rows.join(keyed, keys)
-    hot = cut_lineage(hot)
-    cold = keyed.where(F.col(n) <= max(HOT_ROWS, total * HOT_SHARE))
-    spread = rows.join(F.broadcast(hot), keys)
-    met = rows.join(F.broadcast(hot.select(*keys)), keys, "left_anti").join(cold, keys)
-    return spread.unionByName(met)
+    rest = [c for c in keyed.columns if c not in keys]
+    known = lambda name: F.struct(*rest).alias(name)
+    hot = cut_lineage(keyed.where(F.col(n) > limit).select(*keys, known("_hot")))
+    cold = keyed.where(F.col(n) <= limit).select(*[F.col(k).alias(f"_{k}") for k in keys], known("_cold"))
+    spread = rows.join(F.broadcast(hot), keys, "left")
+    # A hot row meets nothing by its key any more: the first key becomes a digest of the whole row.
+    first, *others = keys
+    dealt = F.when(F.col("_hot").isNull(), F.col(first)).otherwise(F.xxhash64(*rows.columns).cast(rows.schema[first].dataType))
+    met = spread.withColumn("_dealt", dealt).join(cold, [F.col("_dealt") == F.col(f"_{first}"), *[F.col(k) == F.col(f"_{k}") for k in others]], "left")
+    both = met.withColumn("_both", F.coalesce("_hot", "_cold")).where("_both IS NOT NULL")
+    return both.select(*keys, *[c for c in rows.columns if c not in keys], "_both.*")
 
 
 def packed(df: DataFrame) -> DataFrame:

@@ -3,7 +3,7 @@
 A byte goes if it is covered by a string of ``length`` bytes that also starts anywhere else. The refinement of suffix buckets
 decides that, dealt out over a cluster:
 
-* Initial buckets. A start ``p`` belongs to the place, among the q-grams (q is half the length) of the string at ``p``, of the
+* Initial buckets. A start ``p`` belongs to the place, among the q-grams (q is a third of the length) of the string at ``p``, of the
   least q-gram digest, the first of equals. Equal strings have it at equal offsets, so they meet in one q-gram bucket. All
   starts with one such place are a run of text positions; one row per run enters, not one per suffix.
 * Runs that repeat each other as a whole (equal 128-bit digests of all that their strings cover) fall into one class, found
@@ -14,8 +14,7 @@ decides that, dealt out over a cluster:
   done. What shares a bucket at full depth is equal byte by byte.
 * A bucket with more than ``BUCKET`` classes is not gathered: its strings are counted by their 128-bit digests.
 
-The same refinement runs over words (``passage`` words, split at white space) for the number of long passages that a
-document shares; words then stand by 64-bit digests. Texts are taken as UTF-8 bytes, null as empty; no string crosses a
+The same refinement runs over words (split at white space, by their 64-bit digests) for ``shared_passages``. Texts are taken as UTF-8 bytes, null as empty; no string crosses a
 document. Nothing is capped. Rows with the same id and text repeat each other and get equal results; a null id stays null.
 """
 
@@ -110,9 +109,9 @@ def _blocks(texts: list[np.ndarray], length: int) -> Iterator[tuple[np.ndarray,
         yield np.concatenate(data), bounds
 
 
-def runs(texts: list[np.ndarray], length: int = LENGTH) -> tuple[np.ndarray, ...]:
-    """For each run of starts with one place of the least q-gram: text, first and last start, the q-gram's digest, two halves of the digest of all that the run covers."""
-    q = max(length // 2, 1)
+def runs(texts: list[np.ndarray], length: int = LENGTH, digest: bool = True) -> tuple[np.ndarray, ...]:
+    """For each run of starts with one place of the least q-gram: text, first and last start, the q-gram's digest, two halves of the digest of all that the run covers (0 without ``digest``)."""
+    q = max(length // 3, 1)
     width = length - q + 1
     out: list[list[np.ndarray]] = [[], [], [], [], [], []]
     for data, bounds in _blocks(texts, length):
@@ -135,8 +134,8 @@ def runs(texts: list[np.ndarray], length: int = LENGTH) -> tuple[np.ndarray, ...
         ends = np.r_[begins[1:], len(at)] - 1
         lo, hi, who = at[begins], at[ends], owner[begins]
         raw, size = data.tobytes(), data.itemsize
-        whole = b"".join([xxhash.xxh3_128_digest(raw[a:b]) for a, b in zip((lo * size).tolist(), ((hi + length) * size).tolist(), strict=True)])
-        whole = np.frombuffer(whole, dtype=np.uint64).reshape(-1, 2)
+        whole = b"".join([xxhash.xxh3_128_digest(raw[a:b]) for a, b in zip((lo * size).tolist(), ((hi + length) * size).tolist(), strict=True)]) if digest else b""
+        whole = np.frombuffer(whole, dtype=np.uint64).reshape(-1, 2) if digest else np.zeros((len(lo), 2), dtype=np.uint64)
         shift = np.array([a - s for _, a, s, _ in bounds])[who]
         for column, values in zip(out, (np.array([i for i, *_ in bounds])[who], lo + shift, hi + shift, grams[place[begins]], whole[:, 0], whole[:, 1]), strict=True):
             column.append(values)
@@ -221,37 +220,38 @@ Levels = list[tuple[int, int]]
 def repeated_starts(rows: DataFrame, levels: Levels) -> DataFrame:
     """``doc, th, kind, lo, hi``: ranges of starts of repeated strings; ``rows`` has ``doc, th, text``, a level is (kind, length)."""
 
-    def found_runs(batch: pa.RecordBatch, column: int) -> Iterator[tuple[int, tuple[np.ndarray, ...]]]:
+    def found_runs(batch: pa.RecordBatch, column: int, digest: bool) -> Iterator[tuple[int, tuple[np.ndarray, ...]]]:
         texts = _bytes(batch.column(column))
         for kind, length in levels:
-            who, lo, hi, gram, *whole = runs([units(t, kind) for t in texts], length)
+            who, lo, hi, gram, *whole = runs([units(t, kind) for t in texts], length, digest)
             yield kind, (who, lo, hi, gram if kind == BYTES else ~gram, *whole)
 
-    def classes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def anchors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in _small(batches, 256):
-            for _, (_, _, _, gram, w1, w2) in found_runs(batch, 0):
-                yield pa.RecordBatch.from_arrays([_signed(gram), _signed(w1), _signed(w2)], names=["gram", "w1", "w2"])
+            for _, (_, _, _, gram, *_) in found_runs(batch, 0, False):
+                yield pa.RecordBatch.from_arrays([_signed(gram)], names=["gram"])
 
     def placed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in _small(batches, 256):
-            for kind, (who, lo, hi, gram, w1, w2) in found_runs(batch, 2):
+            for kind, (who, lo, hi, gram, w1, w2) in found_runs(batch, 2, True):
                 at = pa.array(who)
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(at), batch.column(1).take(at), pa.array(np.full(len(who), kind), pa.int32()), pa.array(lo), pa.array(hi), _signed(gram), _signed(w1), _signed(w2)], names=["doc", "th", "kind", "lo", "hi", "gram", "w1", "w2"])
 
     long_enough = rows.where(F.octet_length("text") >= min(n if kind == BYTES else 2 * n - 1 for kind, n in levels))
-    key = ["gram", "w1", "w2"]
-    equal = written(long_enough.select("text").mapInArrow(classes, "gram long, w1 long, w2 long").groupBy(*key).agg(F.count("*").alias("n")))
-    buckets = equal.groupBy("gram").agg(F.sum("n").alias("size"), F.count_if(F.col("n") == 1).alias("left"), F.count("*").alias("classes")).where("size > 1")
-    state = spread_join(equal, buckets, ["gram"], "classes").select(*key, "n", (F.col("left") > 0).alias("open"), "classes")
+    # Buckets with one run end here: only their q-grams have been counted.
+    shared = written(long_enough.select("text").mapInArrow(anchors, "gram long").groupBy("gram").agg(F.count("*").alias("n")).where("n > 1"))
     members = long_enough.select("doc", "th", "text").mapInArrow(placed, "doc long, th long, kind int, lo long, hi long, gram long, w1 long, w2 long")
-    members = written(spread_join(members, state, key, "n").where("n > 1 OR open"))
-    found = members.where("n > 1").select("doc", "th", "kind", "lo", "hi")
+    members = written(spread_join(members, shared, ["gram"], "n").drop("n"))
+    key = ["gram", "w1", "w2"]
+    classes = written(members.groupBy(*key).agg(F.count("*").alias("n"), F.min(F.struct("doc", "th", "kind", "lo", "hi")).alias("at")))
+    found = spread_join(members, classes.where("n > 1").select(*key, "n"), key, "n").select("doc", "th", "kind", "lo", "hi")
     # To be refined: runs equal to no other, and one of each class of the same bucket.
-    place = F.struct("doc", "th", "kind", "lo", "hi", "classes")
-    one = members.where("open AND n > 1").groupBy(*key).agg(F.min(place).alias("at")).select("gram", "at.*", F.lit(False).alias("ask"))
-    rest = members.where("open AND n = 1").select("gram", "doc", "th", "kind", "lo", "hi", "classes", F.lit(True).alias("ask"))
-    wanted = one.unionByName(rest).groupBy("doc", "th").agg(F.collect_list(F.struct("gram", "kind", "lo", "hi", "classes", "ask")).alias("runs"))
-    return found.unionByName(_refined(rows.join(wanted, ["doc", "th"]).select("doc", "th", "text", "runs"), levels))
+    buckets = classes.groupBy("gram").agg(F.count("*").alias("classes"), F.count_if(F.col("n") == 1).alias("single")).where("classes > 1 AND single > 0").select("gram", "classes")
+    buckets = written(buckets)
+    todo = spread_join(classes.select("gram", "at.*", (F.col("n") == 1).alias("ask")), buckets, ["gram"], "classes")
+    wanted = todo.groupBy("doc", "th").agg(F.collect_list(F.struct("gram", "kind", "lo", "hi", "classes", "ask")).alias("runs"))
+    some_hot = not buckets.where(F.col("classes") > BUCKET).isEmpty()
+    return found.unionByName(_refined(rows.join(wanted, ["doc", "th"]).select("doc", "th", "text", "runs"), levels, some_hot))
 
 
 _PIECE = "gram long, doc long, th long, kind int, lo long, ask boolean, hot boolean, piece binary"
@@ -273,7 +273,7 @@ def _ranges(doc: list, th: list, kind: list, lo: list, hits: list[np.ndarray]) -
     return pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()).take(at), pa.array(th, pa.int64()).take(at), pa.array(kind, pa.int32()).take(at), pa.array(first.astype(np.int64)), pa.array(last.astype(np.int64))], names=["doc", "th", "kind", "lo", "hi"])
 
 
-def _refined(wanted: DataFrame, levels: Levels) -> DataFrame:
+def _refined(wanted: DataFrame, levels: Levels, some_hot: bool) -> DataFrame:
     """Ranges of repeated starts among the wanted runs: bucket by bucket on their units, by counted digests where a bucket is too large for one task."""
     length_of = dict(levels)
     names = [x.split()[0] for x in _PIECE.split(", ")]
@@ -332,9 +332,11 @@ def _refined(wanted: DataFrame, levels: Levels) -> DataFrame:
             h = np.frombuffer(b"".join(names_), dtype=np.int64).reshape(-1, 2)
             yield pa.RecordBatch.from_arrays([*(batch.column(c).take(at) for c in (1, 2, 3, 5)), pa.array(np.concatenate(start) if start else np.zeros(0, np.int64)), pa.array(np.ascontiguousarray(h[:, 0])), pa.array(np.ascontiguousarray(h[:, 1]))], names=["doc", "th", "kind", "ask", "lo", "h1", "h2"])
 
-    made = written(wanted.mapInArrow(pieces, _PIECE))
+    made = wanted.mapInArrow(pieces, _PIECE)
+    if some_hot:
+        made = written(made)
     small = made.where("NOT hot").repartition("kind", "gram").sortWithinPartitions("kind", "gram").mapInArrow(sort, _FOUND)
-    if made.where("hot").isEmpty():
+    if not some_hot:
         return small
     single = written(made.where("hot").mapInArrow(strings, "doc long, th long, kind int, ask boolean, lo long, h1 long, h2 long"))
     again = single.groupBy("h1", "h2").agg(F.count("*").alias("n")).where("n > 1")
@@ -351,6 +353,11 @@ def removed_spans(lo: np.ndarray, hi: np.ndarray, length: int) -> tuple[np.ndarr
     return lo[first], end[np.r_[first[1:], len(lo)] - 1]
 
 
+def shared_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = PASSAGE) -> DataFrame:
+    """``doc_id, n_passages``: maximal runs of ``words`` words or more that also stand elsewhere."""
+    return _applied(docs, id_col, text_col, LENGTH, digest=True, passage=words).select("doc_id", "n_passages")
+
+
 def without_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH) -> DataFrame:
     """``doc_id, n_bytes, n_removed, spans, kept`` of every row: removed runs as (start, end) and the bytes that stay."""
     return _applied(docs, id_col, text_col, length, digest=False)
@@ -394,6 +401,5 @@ def _applied(docs: DataFrame, id_col: str, text_col: str, length: int, digest: b
 
 
 def op1_repeated_strings(spark, sf_dir):
-    """The contract's columns, and ``n_passages``: maximal runs of over 50 words that also stand elsewhere."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    return _applied(docs, "doc_id", "text", LENGTH, digest=True, passage=PASSAGE)
+    return _applied(docs, "doc_id", "text", LENGTH, digest=True).drop("n_passages")
