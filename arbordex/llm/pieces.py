@@ -10,7 +10,7 @@ literal space mark in a text is an unknown character, so that decoding gives bac
 No piece crosses the start of a run of spaces or a newline, so the best segmentation of a text is made of those of
 its segments, which are kept in a bounded cache. Documents longer than ``chunk`` characters are split at fixed
 offsets. Each chunk yields a max-plus matrix from its boundary states (how far the last piece reaches into it) to those
-of the next chunk; the matrices are combined in order, which gives each chunk the exact scores at its entry; then all chunks are
+of the next chunk; the matrices are combined associatively, level by level, which gives each chunk the exact scores at its entry; then all chunks are
 traced back independently, for each state that they may end in, and a last pass picks the traces that meet.
 
 Null texts count as empty and have no tokens. Rows are independent of each other: repeated rows get equal results.
@@ -38,6 +38,8 @@ from arbordex.llm.common import cut_lineage
 TOKENIZERS = "/opt/tokenizers"
 MODEL = "piece_bpe_32k.model"
 CHUNK = 32_768
+#: Neighbouring matrices that one task combines.
+FAN = 64
 MARK = "▁"
 UNKNOWN_PENALTY = 10.0
 _CACHE = 120_000
@@ -276,6 +278,53 @@ def encoded(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", fol
     return encoded_and_checked(docs, id_col, text_col, folder, chunk).select("doc_id", "ids")
 
 
+def product(matrices: np.ndarray) -> np.ndarray:
+    """The max-plus product of matrices in order, halves combined first (the product is associative)."""
+    while len(matrices) > 1:
+        pairs = len(matrices) // 2
+        even, odd = matrices[: 2 * pairs : 2], matrices[1 : 2 * pairs : 2]
+        joined = (even[:, :, :, None] + odd[:, None, :, :]).max(2)
+        matrices = np.concatenate([joined, matrices[2 * pairs :]])
+    return matrices[0]
+
+
+def entry_states(made: DataFrame, width: int) -> DataFrame:
+    """``uid, k, entry``: the scores of all states at the entry of each chunk, from the matrices ``m`` of the chunks (uid, k, m).
+
+    A scan by levels: ``FAN`` neighbours are combined into one matrix until a document has ``FAN`` at most, then the states
+    go down again level by level. No task has more than ``FAN`` matrices of a document.
+    """
+
+    def up(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("k")
+        whole = product(np.stack([np.frombuffer(m, dtype=np.float64).reshape(width, width) for m in pdf["m"]]))
+        return pd.DataFrame({"uid": pdf["uid"].iloc[:1], "k": pdf["k"].iloc[:1] // FAN, "m": [whole.tobytes()]})
+
+    def down(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("k")
+        state, entries = np.frombuffer(pdf["entry"].iloc[0], dtype=np.float64), []
+        for m in pdf["m"]:
+            entries.append(state.tobytes())
+            state = (state[:, None] + np.frombuffer(m, dtype=np.float64).reshape(width, width)).max(0)
+        return pd.DataFrame({"uid": pdf["uid"], "k": pdf["k"], "entry": entries})
+
+    levels = [cut_lineage(made)]
+    n = (levels[0].agg(F.max("k")).first()[0] or 0) + 1
+    group = F.floor(F.col("k") / FAN).cast("int").alias("g")
+    while n > FAN:
+        levels.append(cut_lineage(levels[-1].groupBy("uid", group).applyInPandas(up, "uid long, k int, m binary")))
+        n = -(-n // FAN)
+    start = np.full(width, _LOW)
+    start[0] = 0.0
+    entries = levels[-1].select("uid", F.lit(0).alias("g")).distinct().withColumn("entry", F.lit(start.tobytes()))
+    for level in reversed(levels):
+        rows = level.withColumn("g", group).join(entries, ["uid", "g"])
+        entries = rows.groupBy("uid", "g").applyInPandas(down, "uid long, k int, entry binary")
+        if level is not levels[0]:
+            entries = entries.withColumnRenamed("k", "g")
+    return entries
+
+
 def _scanned(rows: DataFrame, kind: str, folder: str, chunk: int) -> DataFrame:
     reach = vocabulary(folder).longest - 1
 
@@ -296,18 +345,8 @@ def _scanned(rows: DataFrame, kind: str, folder: str, chunk: int) -> DataFrame:
             made = [words.matrix(p.as_py(), n.as_py()).tobytes() for p, n in zip(batch.column(3), batch.column(2), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(made, pa.binary())], names=["uid", "k", "m"])
 
-    def scan(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("k")
-        width = reach + 1
-        state = np.full(width, _LOW)
-        state[0] = 0.0
-        entries = []
-        for m in pdf["m"]:
-            entries.append(state.tobytes())
-            state = (state[:, None] + np.frombuffer(m, dtype=np.float64).reshape(width, width)).max(0)
-        return pd.DataFrame({"uid": pdf["uid"], "k": pdf["k"], "entry": entries})
-
-    entries = parts.select("uid", "k", "n", "part").mapInArrow(matrices, "uid long, k int, m binary").groupBy("uid").applyInPandas(scan, "uid long, k int, entry binary")
+    made = parts.select("uid", "k", "n", "part").mapInArrow(matrices, "uid long, k int, m binary")
+    entries = entry_states(made, reach + 1)
 
     def trace(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = vocabulary(folder)
