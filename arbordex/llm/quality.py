@@ -24,12 +24,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from arbordex.llm.common import cut_lineage, packed
+from arbordex.llm.common import cut_lineage, packed, spread_join
 
 #: Labelled rows that the classifiers are fitted on, and words that they weigh.
 SAMPLE, WORDS, BINS = 12_000, 4_000, 8
 #: A document goes at this posterior of good quality or less, or of being toxic or more.
 CUT = 0.5
+#: Sites up to this many are broadcast.
+SITES = 100_000
 _WORD = re.compile(r"[^\W\d_]+")
 _CLASSES = [b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz", b"0123456789", b".,;:", b"!?", b"*$%#&@+=~^", b"|<>/\\_[]{}()", b"\n", b" \t"]
 _CLASS_OF = np.zeros((256, len(_CLASSES) + 1))
@@ -201,11 +203,14 @@ def site_posteriors(evidence: DataFrame) -> DataFrame:
         host = (F.col(f"h_{target}") * F.col("hn") + k_host * prior) / (F.col("hn") + k_host)
         k_path = _strength(both.withColumn("p", host), target, F.col("p"))
         out = out.withColumn(f"path_{target}", (F.col(target) * F.col("n") + k_path * host) / (F.col("n") + k_path)).withColumn(f"all_{target}", F.lit(float(prior)))
-    return out.select("host", "path", "path_good", "path_toxic", "all_good", "all_toxic")
+    return out.select("host", "path", "n", "path_good", "path_toxic", "all_good", "all_toxic")
 
 
 def _posterior(evidence: DataFrame, sites: DataFrame) -> DataFrame:
-    joined = evidence.join(sites, ["host", "path"])
+    """The evidence with its site's rates. Sites are broadcast up to a checked number, a few numbers each; beyond it the hot ones are."""
+    sites = cut_lineage(sites)
+    joined = evidence.join(F.broadcast(sites), ["host", "path"]) if sites.count() <= SITES else spread_join(evidence, sites, ["host", "path"], "n")
+    joined = joined.drop("n")
     for target in ("good", "toxic"):
         odds = _logit(F.col(target)) - _logit(F.col(f"all_{target}")) + _logit(F.col(f"path_{target}"))
         joined = joined.withColumn(f"p_{target}", 1 / (1 + F.exp(-odds)))
@@ -225,9 +230,6 @@ def kept(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFrame:
     model = fit(docs, labels, sample)
     slim = docs.select("doc_id", "text", "source", "lang")
     sites = site_posteriors(cut_lineage(with_evidence(slim, model, keep_text=False).select("host", "path", "good", "toxic")))
-    sites = cut_lineage(sites)
-    if sites.count() <= 100_000:  # a few numbers per site
-        sites = F.broadcast(sites)
     return _posterior(with_evidence(docs, model, keep_text=True), sites).where("keep").select("row.*")
 
 
