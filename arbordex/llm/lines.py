@@ -7,8 +7,9 @@ known to be the keeper; rows wait only until the run has shown ``min_docs`` docu
 bounded memory. A key that a partition boundary cuts can lie in many partitions: its rows are set aside with one
 summary per partition, and decided from the summaries. No key is ever gathered in one task.
 
-The result is a compressed keep bitmap per document, not text. Null and empty texts have one empty line. A null id is
-one more document, the smallest. Rows with the same id and text are the same document and get the same bitmap.
+The result is a compressed keep bitmap per document, not text. Null and empty texts have one empty line. Rows without an
+id are together one more document, the smallest (an id of -2**63 counts as none). Rows with the same id and text are the same
+document and get the same bitmap. Keys are told apart by 128-bit digests, which are not compared text by text afterwards.
 """
 
 from __future__ import annotations
@@ -126,7 +127,9 @@ def dropped_lines(docs: DataFrame, min_chars: int = MIN_CHARS, min_docs: int = M
     by_order = Window.partitionBy("k1", "k2").orderBy(F.col("first_doc").desc(), F.col("last_doc").desc())
     summaries = decided.where(F.col("kind") == SUMMARY).withColumn("again", (F.lag("last_doc").over(by_order) == F.col("first_doc")).cast("int"))
     whole = summaries.groupBy("k1", "k2").agg((F.sum("n") - F.coalesce(F.sum("again"), F.lit(0))).alias("n_docs"), F.max("first_doc").alias("keeper"))
-    later = decided.where(F.col("kind") == LATER).select("k1", "k2", "doc", "th", "pos").join(whole.where(F.col("n_docs") >= min_docs), ["k1", "k2"]).where("doc != keeper")
+    # A partition cuts two keys at most, so there are no more of these than twice the partitions: they go along with the tasks.
+    whole = F.broadcast(whole.where(F.col("n_docs") >= min_docs))
+    later = decided.where(F.col("kind") == LATER).select("k1", "k2", "doc", "th", "pos").join(whole, ["k1", "k2"]).where("doc != keeper")
     return decided.where(F.col("kind") == DROP).select("doc", "th", "pos").unionByName(later.select("doc", "th", "pos"))
 
 
@@ -194,7 +197,7 @@ OP10_SQL = r"""
 WITH d AS (SELECT row_number() OVER () AS r, doc_id, string_split(coalesce(text, ''), chr(10)) AS lines FROM documents),
 l AS (SELECT r, doc_id, unnest(lines) AS line, generate_subscripts(lines, 1) AS pos FROM d),
 k AS (SELECT *, translate(regexp_replace(line, '^[\x20\x09-\x0D]+|[\x20\x09-\x0D]+$', '', 'g'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS key FROM l),
-s AS (SELECT key, max(doc_id) AS keeper FROM k WHERE length(key) >= 40 GROUP BY key HAVING count(DISTINCT doc_id) >= 5),
+s AS (SELECT key, max(doc_id) AS keeper FROM k WHERE length(key) >= 40 GROUP BY key HAVING count(DISTINCT doc_id) + max((doc_id IS NULL)::INT) >= 5),
 m AS (SELECT k.*, s.key IS NOT NULL AND k.doc_id IS DISTINCT FROM s.keeper AS gone FROM k LEFT JOIN s ON k.key = s.key)
 SELECT doc_id, count(*)::BIGINT AS n_lines, count(*) FILTER (WHERE gone)::BIGINT AS n_dropped,
        sha256(coalesce(string_agg(line, chr(10) ORDER BY pos) FILTER (WHERE NOT gone), '')) AS kept_sha256
