@@ -289,16 +289,33 @@ def test_pieces_match_the_public_tokenizer(texts, reference):
     assert v.decode(v.encode(marked)) == marked and v.encode(None).tolist() == [] and v.count_text("") == 0
 
 
-def test_scan_gives_the_sequential_ids(docs, empty):
+@pytest.mark.parametrize("chunk,fan", [(17, 2), (33, 3), (100, 4), (1000, 64)])
+def test_scan_gives_the_sequential_ids(docs, empty, monkeypatch, chunk, fan):
+    monkeypatch.setattr(pieces, "FAN", fan)
     v = pieces.vocabulary()
-    for chunk in (17, 100):
-        got = {(r.doc_id, tuple(r.ids)) for r in pieces.encoded(docs, chunk=chunk).collect()}
-        assert got == {(r.doc_id, tuple(v.encode(r.text).tolist())) for r in docs.collect()}
+    got = {(r.doc_id, tuple(r.ids)) for r in pieces.encoded(docs, chunk=chunk).collect()}
+    assert got == {(r.doc_id, tuple(v.encode(r.text).tolist())) for r in docs.collect()}
     assert pieces.encoded(empty).count() == 0 and pieces.token_counts(empty).count() == 0
     back = pieces.decoded(pieces.encoded(docs, chunk=100)).collect()
     assert sorted((str(r.doc_id), r.text) for r in back) == sorted((str(r.doc_id), r.text or "") for r in docs.collect())
 
 
+def test_max_plus_product_is_associative():
+    r = np.random.default_rng(4)
+    m = r.integers(-50, 50, (11, 5, 5)).astype(float)
+    m[r.random(m.shape) < 0.3] = -np.inf
+    state = np.where(np.arange(5) == 0, 0.0, -np.inf)
+    for x in m:
+        state = (state[:, None] + x).max(0)
+    assert pieces.product(m)[0].tolist() == state.tolist()
+
+
+def test_counts_of_texts_of_any_length(docs):
+    v = pieces.vocabulary()
+    got = sorted((str(r.doc_id), r.n_tokens) for r in pieces.token_counts(docs).collect())
+    assert got == sorted((str(r.doc_id), len(v.encode(r.text))) for r in docs.collect())
+
+
 # 6 -------------------------------------------------------------------------------------------------------------------------
 
 
@@ -321,6 +338,10 @@ def test_top_k(spark, monkeypatch):
             want += [(q, k, c, -s) for k, (s, c) in enumerate(best, 1)]
     assert got == sorted(want)
     assert balltree.top_k(df.limit(0), df.limit(0), 20).count() == 0
+    big = spark.createDataFrame([(i, [float(2**24 + i * 7 % 11), float(-(2**24) + i)]) for i in range(90)], "vec_id long, embedding array<double>")
+    exact = {r.vec_id: [int(64 * x) for x in r.embedding] for r in big.collect()}
+    want = [(q, k, c, -s) for q in exact if q % 20 == 0 for k, (s, c) in enumerate(sorted((-sum(a * b for a, b in zip(exact[q], exact[c], strict=True)), c) for c in exact if c != q)[:5], 1)]
+    assert sorted(tuple(x) for x in balltree.top_k(big, big.where("vec_id % 20 = 0"), 5).collect()) == sorted(want)
     assert len([1 for x in balltree.top_k(df.where("vec_id < 10"), df.where("vec_id = 0"), 20).collect()]) == 9
     con.close()
 
@@ -349,6 +370,45 @@ def test_quality(spark, empty):
     assert all(r.keep for r in quality.judged(docs, lab.limit(0)).collect())
 
 
+def test_posteriors_against_plain_numbers(spark, monkeypatch):
+    """Shrinkage and posterior worked out row by row in plain Python; once more with no site broadcast and every site hot."""
+    r = np.random.default_rng(8)
+    rows = []
+    for i in range(500):
+        host = f"h{int(r.zipf(1.7)) % 9}"
+        rows.append((host, f"{host}/{r.integers(3)}", float(r.beta(2, 1)), float(r.beta(1, 6))))
+    frame = spark.createDataFrame(rows, "host string, path string, good double, toxic double")
+    want = {}
+    for t, col in (("good", 2), ("toxic", 3)):
+        hosts, paths = defaultdict(list), defaultdict(list)
+        for x in rows:
+            hosts[x[0]].append(x[col])
+            paths[x[:2]].append(x[col])
+        prior = np.mean([x[col] for x in rows])
+
+        def strength(groups):  # (mean, n, parent's mean)
+            beyond = sum((m - p) ** 2 * n - p * (1 - p) for m, n, p in groups)
+            spread = max(beyond / sum(n - 1 for _, n, _ in groups), 0.0)
+            return float(np.clip(np.mean([p * (1 - p) for *_, p in groups]) / spread - 1, 1.0, 1e6)) if spread > 0 else 1e6
+
+        k_host = strength([(np.mean(v), len(v), prior) for v in hosts.values()])
+        rate = {h: (sum(v) + k_host * prior) / (len(v) + k_host) for h, v in hosts.items()}
+        k_path = strength([(np.mean(v), len(v), rate[h]) for (h, _), v in paths.items()])
+        logit = lambda x: np.log(np.clip(x, 1e-6, 1 - 1e-6) / (1 - np.clip(x, 1e-6, 1 - 1e-6)))
+        for x in rows:
+            v = paths[x[:2]]
+            path = (sum(v) + k_path * rate[x[0]]) / (len(v) + k_path)
+            want[(t, *x)] = 1 / (1 + np.exp(-(logit(x[col]) - logit(prior) + logit(path))))
+    for sites, hot in ((100_000, 10_000), (0, 3)):
+        monkeypatch.setattr(quality, "SITES", sites)
+        monkeypatch.setattr(common, "HOT_ROWS", hot)
+        got = quality._posterior(frame, quality.site_posteriors(frame)).collect()
+        assert len(got) == len(rows)
+        for x in got:
+            good, toxic = want[("good", x.host, x.path, x.good, x.toxic)], want[("toxic", x.host, x.path, x.good, x.toxic)]
+            assert abs(x.p_good - good) < 1e-9 and abs(x.p_toxic - toxic) < 1e-9 and x.keep == (good > 0.5 and toxic < 0.5)
+
+
 def test_sparse_sites_shrink(spark):
     rows = [("h1", "h1/a", 0.9, 0.0)] * 400 + [("h1", "h1/b", 0.0, 0.0)] + [("h2", "h2/a", 0.2, 0.0)] * 400
     sites = {r.path: r for r in quality.site_posteriors(spark.createDataFrame(rows, "host string, path string, good double, toxic double")).collect()}
