@@ -10,7 +10,9 @@ Retrieved items are verified: ``similarity`` of the item's five-word shingles mu
 words of its question and of its answer (its last sentence). Words are lower-cased runs of letters and digits.
 
 Null or empty texts and items without words match nothing. Repeated items are reported under each id, repeated
-documents in each row. The index is handed to every task; items beyond ``block_items`` go into further indexes.
+documents in each row; an item without an id is reported under null. The index is handed to every task; items beyond a
+number or a size go into further indexes, one after the other. All scores rest on the statistics of all items, so that how the
+items are dealt to indexes changes nothing.
 """
 
 from __future__ import annotations
@@ -19,17 +21,18 @@ import math
 import re
 from collections import Counter
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from arbordex.llm.common import packed
+from arbordex.llm.common import cut_lineage, packed
 
 LEAST, SIMILARITY, SHINGLE, PART = 0.6, 0.8, 5, 0.5
 K1, B = 1.2, 0.75
-POSTINGS_BLOCK, BLOCK_ITEMS = 16, 20_000
+POSTINGS_BLOCK, BLOCK_ITEMS, BLOCK_BYTES = 16, 20_000, 32 << 20
 _WORD = re.compile(r"[^\W_]+")
 _END = re.compile(r"[.!?]+\s+|\n+")
 
@@ -51,22 +54,37 @@ def parts_of(text: str) -> tuple[str, str]:
     return " ".join(words[: len(words) // 2]), " ".join(words[len(words) // 2 :])
 
 
+@dataclass
+class Statistics:
+    """What scores rest on: of all items, however they are dealt to indexes. ``seen``: items that have a word."""
+
+    n: int
+    mean: float
+    longest: int
+    seen: dict[str, int]
+
+    @classmethod
+    def of(cls, items: list[tuple[int | None, str]]) -> Statistics:
+        lists = [w for _, t in items if (w := words_of(t))]
+        return cls(len(lists), sum(map(len, lists)) / max(len(lists), 1), max(map(len, lists), default=1), Counter(x for w in lists for x in set(w)))
+
+
 class ItemIndex:
     """Posting lists by word, ordered by item, with the greatest impact of every block of postings."""
 
-    def __init__(self, items: list[tuple[int, str]], least: float = LEAST):
+    def __init__(self, items: list[tuple[int | None, str]], least: float = LEAST, statistics: Statistics | None = None):
+        known = statistics or Statistics.of(items)
         kept = [(i, t, w) for i, t in items if (w := words_of(t))]
         self.least = least
         self.ids = [i for i, _, _ in kept]
         self.shingles = [shingles_of(w) for _, _, w in kept]
         self.parts = [tuple(Counter(words_of(p)) for p in parts_of(t)) for _, t, _ in kept]
-        self.longest = max((len(w) for _, _, w in kept), default=1)
-        mean = sum(len(w) for _, _, w in kept) / max(len(kept), 1)
-        seen = Counter(x for _, _, w in kept for x in set(w))
-        self.terms = {x: k for k, x in enumerate(sorted(seen))}
+        self.longest = known.longest
+        mean, seen = known.mean, known.seen
+        self.terms = {x: k for k, x in enumerate(sorted({x for _, _, w in kept for x in w}))}
         lists: list[list[tuple[int, float]]] = [[] for _ in self.terms]
         for item, (_, _, w) in enumerate(kept):
-            impact = {x: math.log(1 + (len(kept) - seen[x] + 0.5) / (seen[x] + 0.5)) * tf * (K1 + 1) / (tf + K1 * (1 - B + B * len(w) / mean)) for x, tf in Counter(w).items()}
+            impact = {x: math.log(1 + (known.n - seen[x] + 0.5) / (seen[x] + 0.5)) * tf * (K1 + 1) / (tf + K1 * (1 - B + B * len(w) / mean)) for x, tf in Counter(w).items()}
             whole = sum(impact.values())
             for x, value in impact.items():
                 lists[self.terms[x]].append((item, value / whole))
@@ -197,12 +215,41 @@ class ItemIndex:
         return list(best.values())
 
 
-def indexes(benchmark: DataFrame, id_col: str = "item_id", text_col: str = "text", least: float = LEAST, block_items: int = BLOCK_ITEMS) -> Iterator[ItemIndex]:
-    """Indexes of at most ``block_items`` items (about), so that what is handed to the tasks has a bound."""
-    items = benchmark.select(F.col(id_col).alias("i"), F.col(text_col).alias("t")).where("i IS NOT NULL AND t IS NOT NULL")
-    n = max(1, -(-items.count() // block_items))
-    for k in range(n):
-        yield ItemIndex([(r.i, r.t) for r in items.where(F.pmod(F.xxhash64("i", "t"), F.lit(n)) == k).collect()], least)
+def indexes(benchmark: DataFrame, id_col: str = "item_id", text_col: str = "text", least: float = LEAST, block_items: int = BLOCK_ITEMS) -> Iterator[tuple[int, ItemIndex]]:
+    """(number of indexes, index): indexes of about ``block_items`` items and ``BLOCK_BYTES`` bytes, so that what is handed to the tasks has a bound.
+
+    The statistics are those of all items. With more than one index they are counted by the executors, and each index
+    gets the counts of its own words.
+    """
+    items = benchmark.select(F.col(id_col).alias("i"), F.col(text_col).alias("t")).where("t IS NOT NULL")
+    size = items.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.octet_length("t")), F.lit(0)).alias("b")).first()
+    n = max(1, -(-size.n // block_items), -(-size.b // BLOCK_BYTES))
+    if n == 1:
+        yield 1, ItemIndex([(r.i, r.t) for r in items.collect()], least)
+        return
+    items = cut_lineage(items.select("i", "t", F.pmod(F.xxhash64("i", "t"), F.lit(n)).cast("int").alias("k")))
+
+    def occurrences(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for a in range(0, batch.num_rows, 1000):
+                part = batch.slice(a, 1000)
+                k, w, size = [], [], []
+                for block, text in zip(part.column(1).to_pylist(), part.column(0).to_pylist(), strict=True):
+                    words = words_of(text)
+                    distinct = sorted(set(words))
+                    k += [block] * len(distinct)
+                    w += distinct
+                    size += [len(words) if x == distinct[0] else None for x in distinct]  # the length once an item
+                yield pa.RecordBatch.from_arrays([pa.array(k, pa.int32()), pa.array(w, pa.string()), pa.array(size, pa.int64())], names=["k", "w", "size"])
+
+    found = items.select("t", "k").mapInArrow(occurrences, "k int, w string, size long")
+    counts = cut_lineage(found.groupBy("k", "w").agg(F.count("*").alias("seen"), F.count("size").alias("items"), F.sum("size").alias("words"), F.max("size").alias("longest")))
+    every = counts.agg(F.sum("items").alias("n"), F.sum("words").alias("words"), F.max("longest").alias("longest")).first()
+    seen = cut_lineage(counts.select("k", "w").join(counts.groupBy("w").agg(F.sum("seen").alias("seen")), "w"))
+    for block in range(n):
+        mine = {r.w: r.seen for r in seen.where(F.col("k") == block).collect()}
+        statistics = Statistics(every.n or 0, (every.words or 0) / max(every.n or 0, 1), every.longest or 1, mine)
+        yield n, ItemIndex([(r.i, r.t) for r in items.where(F.col("k") == block).select("i", "t").collect()], least, statistics)
 
 
 def leaks(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: float = LEAST, block_items: int = BLOCK_ITEMS) -> DataFrame:
@@ -210,7 +257,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_co
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     kind = rows.schema["doc_id"].dataType.simpleString()
     out = None
-    for index in indexes(benchmark, least=least, block_items=block_items):
+    for n, index in indexes(benchmark, least=least, block_items=block_items):
 
         def run(batches: Iterator[pa.RecordBatch], index: ItemIndex = index) -> Iterator[pa.RecordBatch]:
             for batch in batches:
@@ -223,13 +270,14 @@ def leaks(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_co
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(who, pa.int64())), pa.array(columns[0], pa.int64()), *(pa.array(c, pa.float64()) for c in columns[1:])], names=["doc_id", "item_id", "score", "overlap", "question_overlap", "answer_overlap"])
 
         got = rows.mapInArrow(run, f"doc_id {kind}, item_id long, score double, overlap double, question_overlap double, answer_overlap double")
+        got = cut_lineage(got) if n > 1 else got  # one index at a time
         out = got if out is None else out.unionByName(got)
     return out
 
 
 def without_leaks(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", least: float = LEAST, block_items: int = BLOCK_ITEMS) -> DataFrame:
     """The documents that hold no item."""
-    for index in indexes(benchmark, least=least, block_items=block_items):
+    for n, index in indexes(benchmark, least=least, block_items=block_items):
         rows = packed(docs)
 
         def run(batches: Iterator[pa.RecordBatch], index: ItemIndex = index) -> Iterator[pa.RecordBatch]:
@@ -240,6 +288,7 @@ def without_leaks(docs: DataFrame, benchmark: DataFrame, text_col: str = "text",
                     yield part.filter(clean)
 
         docs = rows.mapInArrow(run, rows.schema).select("row.*")
+        docs = cut_lineage(docs) if n > 1 else docs
     return docs
 
 
