@@ -25,7 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from arbordex.llm.common import cut_lineage, packed
+from arbordex.llm.common import cut_lineage, packed, spread_join
 from arbordex.llm.links import bucket_links, components
 
 #: Fingerprints in the sample that the cost estimate is made on.
@@ -214,12 +214,12 @@ def fingerprint_links(prints: DataFrame, radius: int = 4) -> DataFrame:
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 4, radius: int = 4) -> DataFrame:
     """``doc_id, fingerprint, component_id`` of every row; the component's name is its smallest id."""
     prints = cut_lineage(fingerprints(docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")), "text", shingle).select("row.doc_id", "fp"))
-    heads = cut_lineage(prints.groupBy("fp").agg(F.min("doc_id").alias("head")))
+    heads = cut_lineage(prints.groupBy("fp").agg(F.min("doc_id").alias("head"), F.count("*").alias("n")))
     named = components(fingerprint_links(heads.select("fp"), radius))
-    roots = heads.join(named, heads["fp"] == named["node"], "left").select("fp", "head", F.coalesce("root", "fp").alias("root"))
+    roots = heads.join(named, heads["fp"] == named["node"], "left").select("fp", "head", "n", F.coalesce("root", "fp").alias("root"))
     least = roots.groupBy("root").agg(F.min("head").alias("component_id"))
-    names = roots.join(least, "root").select("fp", "component_id")
-    return prints.join(names, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
+    names = cut_lineage(roots.join(least, "root").select("fp", "n", "component_id"))
+    return spread_join(prints, names, ["fp"], "n").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, radius: int = 4, similarity: float = 0.8) -> DataFrame:
@@ -232,7 +232,7 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     """
     rows = docs.select(F.col(id_col).alias("doc"), F.col(text_col).alias("text"))
     marked = cut_lineage(fingerprints(rows, "text", shingle, sketches=True).select("row.doc", "fp", "node", "sketch"))
-    nodes = cut_lineage(marked.groupBy("node").agg(F.min("doc").alias("head"), F.first("fp").alias("fp"), F.first("sketch").alias("sketch")))
+    nodes = cut_lineage(marked.groupBy("node").agg(F.min("doc").alias("head"), F.first("fp").alias("fp"), F.first("sketch").alias("sketch"), F.count("*").alias("n")))
     # Whatever lies within the radius is in one component of the fingerprints: each component is a bucket of all its nodes.
     prints = nodes.select("fp").distinct()
     named = components(fingerprint_links(prints, radius))
@@ -257,9 +257,9 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     linked = components(bucket_links(met.join(sets, "node"), _possible(similarity), BINS * 2 + 8, 2048, _similar(similarity)))
     rooted = nodes.select("node", "head").join(linked, "node", "left").select("node", "head", F.coalesce("root", "node").alias("root"))
     keepers = rooted.groupBy("root").agg(F.min_by("node", F.struct(F.col("head").isNull(), F.col("head"), F.col("node"))).alias("node"))
-    keepers = keepers.join(nodes.select("node", "head"), "node").select("node", "head")
+    keepers = cut_lineage(keepers.join(nodes.select("node", "head", "n"), "node").select("node", "head", "n"))
     # Of the rows of the kept node the one with the smallest id stays; of rows with that same id and words, one.
-    stay = marked.join(keepers, "node").where(F.col("doc").eqNullSafe(F.col("head"))).select("doc", "node").distinct()
+    stay = spread_join(marked.select("doc", "node"), keepers, ["node"], "n").where(F.col("doc").eqNullSafe(F.col("head"))).select("doc", "node").distinct()
     return _pick(docs, stay, id_col, text_col)
 
 
@@ -267,7 +267,7 @@ def _shared(rows: DataFrame) -> DataFrame:
     """The rows of buckets with two nodes or more, a member among them; of buckets with the same rows one stays."""
     of_bucket = rows.groupBy("b1", "b2").agg(F.count("*").alias("n"), F.max("member").alias("any"), *[F.bit_xor(F.xxhash64("node", "member", F.lit(k))).alias(f"x{k}") for k in (1, 2)])
     of_bucket = of_bucket.where("n > 1 AND any").groupBy("n", "x1", "x2").agg(F.min(F.struct("b1", "b2")).alias("b"))
-    return cut_lineage(rows.join(of_bucket.select("b.b1", "b.b2"), ["b1", "b2"]))
+    return cut_lineage(spread_join(rows, cut_lineage(of_bucket.select("b.b1", "b.b2", "n")), ["b1", "b2"], "n").drop("n"))
 
 
 def _sets(rows: DataFrame, wanted: DataFrame, shingle: int) -> DataFrame:
@@ -294,7 +294,7 @@ def _sets(rows: DataFrame, wanted: DataFrame, shingle: int) -> DataFrame:
 
 
 def _pick(docs: DataFrame, stay: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """The rows of ``docs`` whose id is to stay; where an id repeats, the row whose words have the kept digest."""
+    """The rows of ``docs`` whose id is to stay; where an id repeats, the row whose words have the kept digest, of several the least text."""
 
     def node_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -306,7 +306,8 @@ def _pick(docs: DataFrame, stay: DataFrame, id_col: str, text_col: str) -> DataF
     rows = rows.mapInArrow(node_of, f"row {rows.schema['row'].dataType.simpleString()}, node long")
     rows = rows.withColumn("doc", F.col("row").getField(id_col))
     kept = rows.join(stay.withColumnRenamed("doc", "kept_doc").withColumnRenamed("node", "kept_node"), F.col("doc").eqNullSafe(F.col("kept_doc")) & (F.col("node") == F.col("kept_node")), "left_semi")
-    one = F.row_number().over(Window.partitionBy("doc", "node").orderBy(F.lit(0)))
+    text = F.col("row").getField(text_col)
+    one = F.row_number().over(Window.partitionBy("doc", "node").orderBy(F.xxhash64(text), text))
     return kept.withColumn("nth", one).where("nth = 1").select("row.*")
 
 
