@@ -439,16 +439,21 @@ def test_urls(spark):
 
 
 def test_leaks(spark, docs, empty):
-    items = [(1, "what did the alpha9 do. it ran over the hill and far away today"), (2, "short one"), (3, ""), (4, None), (5, prose(50, 77)), (5, prose(50, 77)), (None, "nobody")]
+    items = [(1, "what did the alpha9 do. it ran over the hill and far away today"), (2, "short one"), (3, ""), (4, None), (5, prose(50, 77)), (5, prose(50, 77)), (None, "nobody")] + [(10 + i, prose(12, 300 + i)) for i in range(9)]
     bench = spark.createDataFrame(items, "item_id long, text string")
     hidden = [(500, prose(90) + " " + items[0][1].upper() + "! " + prose(90), "en", "s", 0), (501, prose(40) + items[4][1] + prose(300), "en", "s", 0), (502, "it ran over the hill", "en", "s", 0)]
     both = docs.unionByName(spark.createDataFrame(hidden, DOC))
     want = {(500, 1), (501, 5)}
-    for block in (1000, 2):
-        got = {(r.doc_id, r.item_id) for r in leaks.leaks(both, bench, block_items=block).collect()}
-        assert got == want
+    scores = set()
+    for block in (1000, 5, 2):
+        rows = leaks.leaks(both, bench, block_items=block).collect()
+        assert {(r.doc_id, r.item_id) for r in rows} == want
+        scores.add(tuple(sorted((r.doc_id, r.item_id, round(r.score, 9), r.overlap, r.question_overlap, r.answer_overlap) for r in rows)))
         clean = leaks.without_leaks(both, bench, block_items=block)
         assert clean.columns == docs.columns and clean.count() == both.count() - 2
+    assert len(scores) == 1  # however the items are dealt to indexes
+    unnamed = leaks.leaks(both, spark.createDataFrame([(None, items[0][1])], "item_id long, text string")).collect()
+    assert [(r.doc_id, r.item_id) for r in unnamed] == [(500, None)]
     assert leaks.leaks(empty, bench).count() == 0 and leaks.leaks(docs, bench.limit(0)).count() == 0
 
 
