@@ -32,6 +32,8 @@ from arbordex.llm.links import bucket_links, components
 SAMPLE = 2048
 #: Bins of the one-permutation sketch that candidates for the similarity of shingle sets are taken from, and bins per band.
 BINS, BAND = 128, 4
+#: Bands that are looked at first.
+FIRST_BANDS = 6
 _CHUNK = 1 << 16
 
 
@@ -252,9 +254,16 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             yield pa.RecordBatch.from_arrays([pa.array(b1, pa.int64()), pa.array(np.array(b2, dtype=np.uint64).view(np.int64)), pa.array(out, pa.int64())], names=["b1", "b2", "node"])
 
     banded = nodes.select("node", "sketch").mapInArrow(bands, "b1 long, b2 long, node long").withColumn("member", F.lit(True))
-    met = _shared(banded.unionByName(close))
-    sets = cut_lineage(_sets(rows, nodes.join(met.select("node").distinct(), "node", "left_semi"), shingle))
-    linked = components(bucket_links(met.join(sets, "node"), _possible(similarity), BINS * 2 + 8, 2048, _similar(similarity)))
+    # The first bands connect most copies; of the other bands only buckets that hold more than one component are left.
+    first = F.col("b1") < FIRST_BANDS * BAND * 2
+    linked = None
+    for mine in (banded.where(first).unionByName(close), banded.where(~first)):
+        met = _shared(mine)
+        if linked is not None:
+            met = _still_apart(met, linked)
+        sets = cut_lineage(_sets(rows, nodes.join(met.select("node").distinct(), "node", "left_semi"), shingle))
+        found = bucket_links(met.join(sets, "node"), _possible(similarity), BINS * 2 + 8, 2048, _similar(similarity))
+        linked = components(found if linked is None else found.unionByName(linked.select(F.col("node").alias("u"), F.col("root").alias("v"))))
     rooted = nodes.select("node", "head").join(linked, "node", "left").select("node", "head", F.coalesce("root", "node").alias("root"))
     keepers = rooted.groupBy("root").agg(F.min_by("node", F.struct(F.col("head").isNull(), F.col("head"), F.col("node"))).alias("node"))
     keepers = cut_lineage(keepers.join(nodes.select("node", "head", "n"), "node").select("node", "head", "n"))
@@ -270,6 +279,13 @@ def _shared(rows: DataFrame) -> DataFrame:
     return cut_lineage(rows.join(of_bucket.select("b.b1", "b.b2"), ["b1", "b2"]))
 
 
+def _still_apart(rows: DataFrame, linked: DataFrame) -> DataFrame:
+    """The rows of buckets with nodes of more than one component: a link inside a component adds nothing."""
+    rooted = rows.join(linked, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    mixed = rooted.groupBy("b1", "b2").agg(F.min("root").alias("least"), F.max("root").alias("most")).where("least != most").select("b1", "b2")
+    return cut_lineage(rows.join(mixed, ["b1", "b2"], "left_semi"))
+
+
 def _sets(rows: DataFrame, wanted: DataFrame, shingle: int) -> DataFrame:
     """``node, payload, proof``: sketch and size, and the whole shingle set, of the nodes in ``wanted`` (node, head)."""
 
