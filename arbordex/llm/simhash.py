@@ -73,8 +73,11 @@ def sketch(hashes: np.ndarray) -> np.ndarray:
 
 
 def shingle_set(hashes: np.ndarray) -> bytes:
-    """The distinct hashes, sorted."""
-    return np.unique(hashes).tobytes()
+    """The distinct hashes by their upper 32 bits, sorted.
+
+    Two sets of n and m shingles agree by chance in n * m / 2**32 of them: under one in a thousand up to a million words.
+    """
+    return np.unique((hashes >> np.uint64(32)).astype(np.uint32)).tobytes()
 
 
 def _possible(least: float):
@@ -98,7 +101,7 @@ def _similar(least: float):
     """Whether the Jaccard similarity of two whole sets is ``least`` or more."""
 
     def confirm(x: bytes, y: bytes) -> bool:
-        a, b = np.frombuffer(x, dtype=np.uint64), np.frombuffer(y, dtype=np.uint64)
+        a, b = np.frombuffer(x, dtype=np.uint32), np.frombuffer(y, dtype=np.uint32)
         if len(a) > len(b):
             a, b = b, a
         if not len(a):
@@ -300,7 +303,7 @@ def _sets(rows: DataFrame, wanted: DataFrame, shingle: int) -> DataFrame:
             for text in batch.column(1):
                 hashes, _ = shingle_hashes(text.as_py(), shingle)
                 proofs.append(shingle_set(hashes))
-                loads.append(sketch(hashes).tobytes() + (len(proofs[-1]) // 8).to_bytes(8, "little"))
+                loads.append(sketch(hashes).tobytes() + len(np.unique(hashes)).to_bytes(8, "little"))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(loads, pa.binary()), pa.array(proofs, pa.binary())], names=["node", "payload", "proof"])
 
     known = rows.select("doc", "text").mapInArrow(node_of, f"doc {rows.schema['doc'].dataType.simpleString()}, text string, node long")
