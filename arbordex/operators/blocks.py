@@ -7,7 +7,10 @@ counts per slice of documents and a running number within the slice, so that no
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+from concurrent.futures import FIRST_COMPLETED, ThreadPoolExecutor, wait
 from functools import reduce
+from itertools import islice
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -26,9 +29,14 @@ LIST = ("kind", "term")
 def positions(postings: DataFrame) -> DataFrame:
     """Add ``pos``: the place (from 0) of a posting in its list."""
     rows = postings.withColumn("slice", F.floor(F.col("d") / SLICE))
-    counts = rows.groupBy(*LIST, "p", "slice").agg(F.count("*").alias("n"))
-    before = Window.partitionBy(*LIST).orderBy("p", "slice").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = counts.select(*LIST, "p", "slice", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("offset"))
+    counts = rows.groupBy(*LIST, "p", "slice").agg(F.count("*").alias("n")).withColumn("range", F.floor(F.col("slice") / SLICE))
+    # Offsets by ranges of slices: a window over a list holds one row for a million documents, one over a range SLICE rows.
+    ranges = counts.groupBy(*LIST, "p", "range").agg(F.sum("n").alias("n"))
+    before = Window.partitionBy(*LIST).orderBy("p", "range").rowsBetween(Window.unboundedPreceding, -1)
+    starts = ranges.select(*LIST, "p", "range", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("start"))
+    inside = Window.partitionBy(*LIST, "p", "range").orderBy("slice").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = counts.withColumn("n", F.coalesce(F.sum("n").over(inside), F.lit(0))).join(starts, [*LIST, "p", "range"])
+    offsets = offsets.select(*LIST, "p", "slice", (F.col("start") + F.col("n")).alias("offset"))
     local = Window.partitionBy(*LIST, "p", "slice").orderBy("d", "start_tag")
     numbered = rows.withColumn("at", F.row_number().over(local) - 1)
     return numbered.join(offsets, [*LIST, "p", "slice"]).withColumn("pos", F.col("offset") + F.col("at")).drop("slice", "at", "offset")
@@ -100,7 +108,8 @@ def prune(dir_: DataFrame, terms: list[tuple[str, str]], how: str = "interval")
     if how == "interval":
         bounds = F.broadcast(interval(dir_, terms).withColumnsRenamed({"lo": "from_doc", "hi": "to_doc"}))  # one row
         return mine.crossJoin(bounds).withColumn("kept", (doc_of("lo") <= F.col("to_doc")) & (doc_of("hi") >= F.col("from_doc"))).drop("from_doc", "to_doc")
-    found = vectors(dir_, terms)
+    mine = lineage.cut(mine)
+    found = lineage.cut(vectors(mine, terms))
     used = reduce(DataFrame.unionByName, [found.select(F.lit(k).alias("kind"), F.lit(t).alias("term"), F.col(f"b{i}").alias("block_no")) for i, (k, t) in enumerate(terms)]).distinct()
     return mine.join(used.withColumn("used", F.lit(True)), [*LIST, "block_no"], "left").withColumn("kept", F.coalesce("used", F.lit(False))).drop("used")
 
@@ -111,17 +120,64 @@ def trim(blocks: DataFrame, dir_: DataFrame, terms: list[tuple[str, str]]) -> Da
     return _of(blocks, terms).crossJoin(bounds).where(F.struct("p", "d").between(F.col("lo"), F.col("hi"))).drop("lo", "hi")
 
 
+def _swept(points: DataFrame, names: list[str]) -> DataFrame:
+    """The last value of each column up to each point, in the order of ``lo``.
+
+    Ranges of points are swept by themselves; what earlier ranges leave behind is carried in from one row a range.
+    """
+    placed = lineage.cut(points.repartitionByRange("lo").withColumn("range", F.spark_partition_id()))
+    ends = placed.groupBy("range").agg(*[F.max_by(x, F.when(F.col(x).isNotNull(), F.col("lo"))).alias(x) for x in names])
+    before = Window.orderBy("range").rowsBetween(Window.unboundedPreceding, -1)
+    carry = ends.select("range", *[F.last(x, ignorenulls=True).over(before).alias(f"{x}_in") for x in names])
+    inside = Window.partitionBy("range").orderBy("lo").rowsBetween(Window.unboundedPreceding, 0)
+    own = placed.select("range", "lo", *[F.last(x, ignorenulls=True).over(inside).alias(x) for x in names])
+    return own.join(F.broadcast(carry), "range").select("lo", *[F.coalesce(x, f"{x}_in").alias(x) for x in names])
+
+
+def inner_levels(dir_: DataFrame, fanout: int) -> DataFrame:
+    """``kind, term, level, node, lo, hi, rows``: the tree over a directory; an inner node's condition spans those of ``fanout`` nodes below.
+
+    Level 0 are the blocks; each list's top level has one node.
+    """
+    level = lineage.cut(dir_.select(*LIST, F.lit(0).alias("level"), F.col("block_no").alias("node"), "lo", "hi", "rows"))
+    out = level
+    while (more := lineage.cut(level.groupBy(*LIST).agg(F.count("*").alias("n")).where("n > 1").select(*LIST))).count():
+        below = level.join(more, list(LIST)).withColumn("node", F.floor(F.col("node") / fanout).cast("int"))
+        level = below.groupBy(*LIST, (F.col("level") + 1).alias("level"), "node").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.sum("rows").alias("rows"))
+        level = lineage.cut(level)
+        out = out.unionByName(level)
+    return out
+
+
+def descend(levels: DataFrame, fanout: int, kind: str, term: str, lo: tuple[int, int], hi: tuple[int, int]) -> DataFrame:
+    """``level, node`` that a search for documents from ``lo`` to ``hi`` looks at and that meet them: only children of nodes that meet are read."""
+    mine = levels.where((F.col("kind") == kind) & (F.col("term") == term))
+    low, high = (F.struct(F.lit(x[0]).alias("p"), F.lit(x[1]).cast("long").alias("d")) for x in (lo, hi))
+    meets = (doc_of("lo") <= high) & (doc_of("hi") >= low)
+    top = mine.agg(F.max("level")).first()[0]
+    at = mine.where((F.col("level") == top) & meets).select("level", "node")
+    out = at
+    for level in range((top or 0) - 1, -1, -1):
+        children = mine.where((F.col("level") == level) & meets).withColumn("up", F.floor(F.col("node") / fanout).cast("int"))
+        at = children.join(at.select(F.col("node").alias("up")), "up", "left_semi").select("level", "node")
+        out = out.unionByName(at)
+    return out
+
+
 def vectors(dir_: DataFrame, terms: list[tuple[str, str]]) -> DataFrame:
     """``from_doc, to_doc, b0 ..``: block vectors that meet in some document range, by one sweep over all lower bounds.
 
     A new vector can only begin where some block begins; at each such point every list has at most one block that covers
-    it. The sweep reads the directory only (a few numbers per block).
+    it, if blocks end with documents: a directory in which a document straddles blocks is refused. The sweep reads the
+    directory only (a few numbers per block).
     """
-    mine = _of(dir_, terms).select(*LIST, "block_no", doc_of("lo").alias("lo"), doc_of("hi").alias("hi"))
+    mine = lineage.cut(_of(dir_, terms).select(*LIST, "block_no", doc_of("lo").alias("lo"), doc_of("hi").alias("hi")))
+    after = mine.select(*LIST, (F.col("block_no") - 1).alias("block_no"), F.col("lo").alias("next_lo"))
+    if not mine.join(after, [*LIST, "block_no"]).where("hi >= next_lo").isEmpty():
+        raise ValueError("block vectors need blocks that end with documents (cut='document')")
     events = mine.select("lo", *[F.when((F.col("kind") == k) & (F.col("term") == t), F.struct("hi", "block_no")).alias(f"x{i}") for i, (k, t) in enumerate(terms)])
     points = events.groupBy("lo").agg(*[F.max(f"x{i}").alias(f"x{i}") for i in range(len(terms))])
-    sweep = Window.orderBy("lo").rowsBetween(Window.unboundedPreceding, 0)
-    at = points.select("lo", *[F.last(f"x{i}", ignorenulls=True).over(sweep).alias(f"x{i}") for i in range(len(terms))])
+    at = _swept(points, [f"x{i}" for i in range(len(terms))])
     alive = reduce(lambda a, b: a & b, [F.col(f"x{i}.hi") >= F.col("lo") for i in range(len(terms))])
     ends = F.least(*[F.col(f"x{i}.hi") for i in range(len(terms))]) if len(terms) > 1 else F.col("x0.hi")
     return at.where(alive).select(F.col("lo").alias("from_doc"), ends.alias("to_doc"), *[F.col(f"x{i}.block_no").alias(f"b{i}") for i in range(len(terms))])
@@ -134,7 +190,31 @@ def match(pattern: Node | list[Flat], blocks: DataFrame, dir_: DataFrame, method
     """
     nodes = flatten(pattern) if isinstance(pattern, Node) else pattern
     terms = sorted({(f.kind, f.term) for f in nodes})
+    return _answers(nodes, terms, lineage.cut(vectors(dir_, terms)), blocks, method)
+
+
+def match_in_waves(pattern: Node | list[Flat], blocks: DataFrame, dir_: DataFrame, degree: int = 8, wave: int = 1, method: str = "reduced") -> Iterator[DataFrame]:
+    """Answers part by part, in the order in which the parts get ready: ``degree`` parts of ``wave`` block vectors are at work, and the next one starts when one is done."""
+    nodes = flatten(pattern) if isinstance(pattern, Node) else pattern
+    terms = sorted({(f.kind, f.term) for f in nodes})
     found = lineage.cut(vectors(dir_, terms))
+
+    def part(rows: list) -> DataFrame:
+        mine = dir_.sparkSession.createDataFrame(rows, found.schema)
+        return lineage.cut(_answers(nodes, terms, F.broadcast(mine), blocks, method))  # a few vectors
+
+    waiting = found.orderBy("from_doc").toLocalIterator(prefetchPartitions=True)
+    with ThreadPoolExecutor(degree) as pool:
+        at_work = {pool.submit(part, rows) for rows in islice(iter(lambda: list(islice(waiting, wave)), []), degree)}
+        while at_work:
+            done, at_work = wait(at_work, return_when=FIRST_COMPLETED)
+            for one in done:
+                if rows := list(islice(waiting, wave)):
+                    at_work.add(pool.submit(part, rows))
+                yield one.result()
+
+
+def _answers(nodes: list[Flat], terms: list[tuple[str, str]], found: DataFrame, blocks: DataFrame, method: str) -> DataFrame:
     lists = {}
     for i, (kind, term) in enumerate(terms):
         ranges = found.select(F.col(f"b{i}").alias("block_no"), "from_doc", "to_doc")
@@ -154,9 +234,14 @@ def insert(blocks: DataFrame, batch: DataFrame, max_rows: int = 1000) -> DataFra
     first = lows.groupBy(*LIST).agg(F.min("block_no").alias("first_no"))
     events = lows.select(*LIST, F.col("lo.p").alias("p"), F.col("lo.d").alias("d"), F.col("lo.start_tag").alias("start_tag"), F.lit(0).alias("role"), "block_no", F.lit(None).cast("int").alias("end_tag"), F.lit(None).cast("int").alias("lev"), F.lit(None).cast("string").alias("doc_type"))
     rows = batch.select(*LIST, "p", "d", "start_tag", F.lit(1).alias("role"), F.lit(None).cast("int").alias("block_no"), "end_tag", "lev", "doc_type")
-    asof = Window.partitionBy(*LIST).orderBy("p", "d", "start_tag", "role").rowsBetween(Window.unboundedPreceding, 0)
-    placed = events.unionByName(rows).withColumn("block_no", F.last("block_no", ignorenulls=True).over(asof)).where("role = 1").drop("role")
-    placed = placed.join(first, list(LIST), "left").withColumn("block_no", F.coalesce("block_no", "first_no", F.lit(0))).drop("first_no")
+    # Slices of documents are swept by themselves; the last block of earlier slices is carried in from one row a slice.
+    both = events.unionByName(rows).withColumn("slice", F.floor(F.col("d") / SLICE))
+    ends = both.groupBy(*LIST, "p", "slice").agg(F.max_by("block_no", F.when(F.col("role") == 0, F.struct("d", "start_tag"))).alias("last_no"))
+    before = Window.partitionBy(*LIST).orderBy("p", "slice").rowsBetween(Window.unboundedPreceding, -1)
+    carry = ends.select(*LIST, "p", "slice", F.last("last_no", ignorenulls=True).over(before).alias("carried"))
+    asof = Window.partitionBy(*LIST, "p", "slice").orderBy("d", "start_tag", "role").rowsBetween(Window.unboundedPreceding, 0)
+    placed = both.withColumn("block_no", F.last("block_no", ignorenulls=True).over(asof)).where("role = 1").drop("role").join(carry, [*LIST, "p", "slice"])
+    placed = placed.join(first, list(LIST), "left").withColumn("block_no", F.coalesce("block_no", "carried", "first_no", F.lit(0))).drop("first_no", "carried", "slice")
     whole = blocks.select(*placed.columns).unionByName(placed)
     inside = Window.partitionBy(*LIST, "block_no").orderBy("p", "d", "start_tag")
     size = F.count("*").over(Window.partitionBy(*LIST, "block_no"))

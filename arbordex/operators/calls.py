@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from arbordex.lineage import cut
 from arbordex.operators.numbering import number_tags
 from arbordex.operators.postings import SID, all_postings
-from arbordex.operators.twig import has_descendant, keep_above
+from arbordex.operators.twig import has_ancestor, has_descendant, keep_above
 from arbordex.plans.pattern import Flat, Node, flatten
 from arbordex.sources.catalog import source_number, table
 from arbordex.sources.publish import ELEMENT, order_tree
@@ -192,17 +192,66 @@ def match(pattern: Node, host: DataFrame, virtual: DataFrame, call_sites: DataFr
         return docs(matched(nodes, lists_of(nodes, all_postings(inline(host, call_sites, virtual))), None, None))
     if mode == "skeleton":
         return docs(_skeleton_match(nodes, host_postings, virtual, call_sites))
-    followed = call_sites
-    if prune == "skeleton":
-        labels = [f.term for f in nodes if f.kind == "L"]
-        types = skeleton(virtual, call_sites).where(F.col("label").isin(labels)).select(F.col("fn").alias("inner")).distinct()
-        if not any(f.kind == "W" for f in nodes):
-            useful = reachable_types(call_sites).join(types, "inner", "left_semi").select("fn").distinct()
-            followed = call_sites.join(F.broadcast(useful), "fn", "left_semi")  # one row per type
+    followed = pointers(nodes, host, virtual, call_sites) if prune == "skeleton" else call_sites
     postings = host_postings.unionByName(index_calls(call_sites, virtual))
     return docs(matched(nodes, lists_of(nodes, postings), close(followed), followed))
 
 
+def pointers(nodes: list[Flat], host: DataFrame, virtual: DataFrame, call_sites: DataFrame) -> DataFrame:
+    """The call sites that a pattern has to follow: all others lead to nothing that it could match.
+
+    A call counts if its type leads to a label of the pattern. A word may also stand, by itself, in content called from below an
+    element with the label that asks for it: then the calls of all types that such a call leads to count.
+    """
+    reach = cut(reachable_types(call_sites))
+    labels = [f.term for f in nodes if f.kind == "L"]
+    types = skeleton(virtual, call_sites).where(F.col("label").isin(labels)).select(F.col("fn").alias("inner")).distinct()
+    useful = reach.join(types, "inner", "left_semi").select("fn")
+    asking = [f.term for f in nodes if any(g.kind == "W" and g.parent == f.n for g in nodes)]
+    if asking:
+        holders = host.unionByName(virtual).where(F.col("label").isin(asking)).select(*SID)
+        below = has_ancestor(call_sites.select(*SID, "fn"), holders, or_self=True).select("fn").distinct()
+        useful = useful.unionByName(reach.join(below, "fn", "left_semi").select(F.col("inner").alias("fn")))
+    return call_sites.join(F.broadcast(useful.distinct()), "fn", "left_semi")  # one row per type
+
+
+def match_by_open_sets(pattern: Node, host: DataFrame, virtual: DataFrame, call_sites: DataFrame) -> DataFrame:
+    """``p, d, open_nodes``: host documents that match, their partial answers grouped by which of the root's children are still open.
+
+    Each group is completed through the pointers for its own open children only.
+    """
+    nodes = flatten(pattern)
+    children = [f for f in nodes if f.parent == 0]
+    closure = cut(close(call_sites))
+    postings = all_postings(host).unionByName(index_calls(call_sites, virtual))
+    lists = lists_of(nodes, postings)
+    full = matched(nodes, lists, closure, call_sites)
+    roots = lists[0].where(F.col("p") != VIRTUAL)
+    for f in children:
+        met = keep_above(roots.select(*SID), full[f.n], f.axis).select("p", "d", "start_tag").withColumn(f"m{f.n}", F.lit(True))
+        roots = roots.join(met, ["p", "d", "start_tag"], "left")
+    flags = F.array(*[F.col(f"m{f.n}").isNull() for f in children]) if children else F.array().cast("array<boolean>")
+    roots = cut(roots.select(*SID, flags.alias("open_nodes")))
+    out = None
+    for group in [r.open_nodes for r in roots.select("open_nodes").distinct().collect()]:  # at most 2 to the number of children
+        here = roots.where(F.col("open_nodes") == F.array(*map(F.lit, group))) if group else roots
+        for f, is_open in zip(children, group, strict=True):
+            if is_open:
+                hosts = _hosts(full[f.n], f.axis, closure, call_sites)
+                here = keep_above(here, hosts, "self" if f.axis == "child" else "or_self")
+        out = here if out is None else out.unionByName(here)
+    return (roots.limit(0) if out is None else out).select("p", "d", "open_nodes").distinct()
+
+
+def _hosts(down: DataFrame, axis: str, closure: DataFrame, direct: DataFrame) -> DataFrame:
+    """Elements that hold a call, at any depth (child axis: of their own), to content with a match in ``down``."""
+    if axis == "child":
+        reached = down.where("lev = 1").select(F.col("p").alias("call_p"), F.col("d").alias("call_d")).distinct()
+        return direct.join(reached, ["call_p", "call_d"], "left_semi").select(*SID).distinct()
+    reached = down.select(F.col("p").alias("call_p"), F.col("d").alias("call_d")).distinct()
+    return closure.join(reached, ["call_p", "call_d"], "left_semi").select(*SID).distinct()
+
+
 def _skeleton_match(nodes: list[Flat], host_postings: DataFrame, virtual: DataFrame, call_sites: DataFrame) -> dict[int, DataFrame]:
     """Labels of a call's type count as present below the call's element; a condition or subtree at or below one is taken as met."""
     lists = lists_of(nodes, host_postings)

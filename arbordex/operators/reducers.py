@@ -48,7 +48,7 @@ def _counted(r: Reduced) -> Reduced:
     return r
 
 
-def _down(r: Reduced, nodes: list[Flat], l: int, fp: float, c: int | None, shards: int) -> None:
+def _down(r: Reduced, nodes: list[Flat], l: int, fp: float, c: int | None, shards: int | None) -> None:
     for f in nodes:
         if f.parent is not None:
             filt = structfilter.build_anc(r.lists[f.parent], fp, l, c, shards)
@@ -56,7 +56,7 @@ def _down(r: Reduced, nodes: list[Flat], l: int, fp: float, c: int | None, shard
             r.lists[f.n] = cut(structfilter.probe(r.lists[f.n], filt))
 
 
-def _up(r: Reduced, nodes: list[Flat], l: int, fp: float, shards: int) -> None:
+def _up(r: Reduced, nodes: list[Flat], l: int, fp: float, shards: int | None) -> None:
     for f in reversed(nodes):
         if f.parent is not None:
             filt = structfilter.build_desc(r.lists[f.n], fp, l, "start", shards)
@@ -64,19 +64,19 @@ def _up(r: Reduced, nodes: list[Flat], l: int, fp: float, shards: int) -> None:
             r.lists[f.parent] = cut(structfilter.probe(r.lists[f.parent], filt))
 
 
-def reduce_topdown(nodes: list[Flat], lists: dict[int, DataFrame], l: int, fp: float = FP_ANC, c: int | None = LEVELS_PER_TRACE, shards: int = 1) -> Reduced:
+def reduce_topdown(nodes: list[Flat], lists: dict[int, DataFrame], l: int, fp: float = FP_ANC, c: int | None = LEVELS_PER_TRACE, shards: int | None = None) -> Reduced:
     r = Reduced(dict(lists))
     _down(r, nodes, l, fp, c, shards)
     return _counted(r)
 
 
-def reduce_bottomup(nodes: list[Flat], lists: dict[int, DataFrame], l: int, fp: float = FP_DESC, shards: int = 1) -> Reduced:
+def reduce_bottomup(nodes: list[Flat], lists: dict[int, DataFrame], l: int, fp: float = FP_DESC, shards: int | None = None) -> Reduced:
     r = Reduced(dict(lists))
     _up(r, nodes, l, fp, shards)
     return _counted(r)
 
 
-def reduce_hybrid(nodes: list[Flat], lists: dict[int, DataFrame], l: int, fp_anc: float = FP_ANC, fp_desc: float = FP_DESC, c: int | None = LEVELS_PER_TRACE, shards: int = 1) -> Reduced:
+def reduce_hybrid(nodes: list[Flat], lists: dict[int, DataFrame], l: int, fp_anc: float = FP_ANC, fp_desc: float = FP_DESC, c: int | None = LEVELS_PER_TRACE, shards: int | None = None) -> Reduced:
     r = Reduced(dict(lists))
     _down(r, nodes, l, fp_anc, c, shards)
     _up(r, nodes, l, fp_desc, shards)

@@ -25,6 +25,8 @@ from arbordex.operators.postings import SID
 
 #: Bytes of a shipped posting and of a filter's header.
 POSTING_BYTES, HEADER_BYTES = 22, 16
+#: Bytes of a filter's shard, and tasks that share the postings of one shard.
+SHARD_BYTES, SPLITS = 32 << 20, 4
 
 
 def psi(lvl: int, c: int | None) -> int:
@@ -90,24 +92,26 @@ class StructFilter:
         return self.shards * math.ceil(self.n_bits / 8) + HEADER_BYTES
 
 
-def _built(keys: DataFrame, side: str, fp: float, l: int, c: int | None, shards: int, n_bits: int | None = None) -> StructFilter:
+def _built(keys: DataFrame, side: str, fp: float, l: int, c: int | None, shards: int | None, n_bits: int | None = None) -> StructFilter:
+    """The filter of the keys. Without ``shards`` there are as many as keep each below ``SHARD_BYTES``."""
     traced = keys.select("p", "d", "lvl", "idx", F.explode(F.sequence(F.lit(1), psi_column(F.col("lvl"), c))).alias("trace"))
     n, top = traced.agg(F.count("*"), F.max("lvl")).first()
+    shards = shards or max(1, -(-bloom.size(n, fp)[0] // (8 * SHARD_BYTES)))
     bits, k = bloom.size(-(-n // shards), fp)
     if n_bits is not None:
         bits, k = n_bits, max(1, round(n_bits * shards / max(n, 1) * math.log(2)))
     return StructFilter(bloom.build(traced, k, bits, shards), side, l, top if top is not None else -1, n, bits, k, c, fp, shards)
 
 
-def build_anc(rows: DataFrame, fp: float, l: int, c: int | None = 4, shards: int = 1, n_bits: int | None = None) -> StructFilter:
+def build_anc(rows: DataFrame, fp: float, l: int, c: int | None = 4, shards: int | None = None, n_bits: int | None = None) -> StructFilter:
     return _built(anc_keys(rows, l), "anc", fp, l, c, shards, n_bits)
 
 
-def build_desc(rows: DataFrame, fp: float, l: int, mode: str = "start", shards: int = 1) -> StructFilter:
+def build_desc(rows: DataFrame, fp: float, l: int, mode: str = "start", shards: int | None = None) -> StructFilter:
     return _built(desc_keys(rows, l, mode), "desc", fp, l, None, shards)
 
 
-def build_doc(rows: DataFrame, fp: float, shards: int = 1) -> StructFilter:
+def build_doc(rows: DataFrame, fp: float, shards: int | None = None) -> StructFilter:
     """The conventional filter that knows documents only."""
     return _built(rows.select("p", "d", F.lit(0).alias("lvl"), F.lit(0).cast("long").alias("idx")).distinct(), "doc", fp, 0, None, shards)
 
@@ -160,14 +164,8 @@ def probe(rows: DataFrame, f: StructFilter, test: str = "cover") -> DataFrame:
     """Rows that the filter lets pass; rows and filter words meet by shard."""
     meta = {k: v for k, v in vars(f).items() if k != "words"}
     placed = rows.select(*SID, bloom.shard_of(F.col("p").cast("long"), F.col("d"), f.shards).cast("int").alias("shard"))
-
-    def keep(left: pa.Table, right: pa.Table) -> pa.Table:
-        words = bloom.dense(right["word_ix"].to_numpy(), right["bits"].to_numpy(), meta["n_bits"])
-        p, d, start, end = (left[c].to_numpy().astype(np.int64) for c in ("p", "d", "start_tag", "end_tag"))
-        return left.drop_columns("shard").filter(pa.array(np_keep(meta, words, p, d, start, end, test))) if left.num_rows else left.drop_columns("shard")
-
     if f.shards > 1:
-        return placed.groupBy("shard").cogroup(f.words.groupBy("shard")).applyInArrow(keep, "p int, d long, start_tag int, end_tag int, lev int")
+        return _probe_by_shard(placed, f, meta, test)
     # One shard: the words are a few bytes per key and are checked to be small before they go along.
     if f.bytes > 64 << 20:
         raise ValueError("a filter of one shard must stay below 64 MB; build it with more shards")
@@ -182,6 +180,42 @@ def probe(rows: DataFrame, f: StructFilter, test: str = "cover") -> DataFrame:
     return placed.select(*SID).mapInArrow(run, "p int, d long, start_tag int, end_tag int, lev int")
 
 
+def _probe_by_shard(placed: DataFrame, f: StructFilter, meta: dict, test: str) -> DataFrame:
+    """Each shard's words, packed into one row, go ahead of its postings; a task holds one shard's filter and one batch of postings."""
+    n_bits = f.n_bits
+    size = n_bits // 32 + 1
+
+    def pack(pdf: pd.DataFrame) -> pd.DataFrame:
+        words = bloom.dense(pdf["word_ix"].to_numpy(dtype=np.int64), pdf["bits"].to_numpy(dtype=np.int64), n_bits)
+        return pd.DataFrame({"shard": pdf["shard"].iloc[:1], "words": [words.astype("<u4").tobytes()]})
+
+    none = [F.lit(None).cast(t).alias(c) for c, t in placed.dtypes if c != "shard"]
+    filters = f.words.groupBy("shard").applyInPandas(pack, "shard int, words binary")
+    filters = filters.select("shard", F.explode(F.sequence(F.lit(0), F.lit(SPLITS - 1))).alias("split"), F.lit(0).alias("kind"), *none, "words")
+    split = F.pmod(F.xxhash64("p", "d", "start_tag"), F.lit(SPLITS)).cast("int")
+    asked = placed.select("shard", split.alias("split"), F.lit(1).alias("kind"), *SID, F.lit(None).cast("binary").alias("words"))
+    stream = filters.unionByName(asked).repartition("shard", "split").sortWithinPartitions("shard", "split", "kind")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words, at = np.zeros(size, dtype=np.int64), None
+        for batch in batches:
+            shard, kind = batch.column("shard").to_numpy(), batch.column("kind").to_numpy()
+            cuts = np.flatnonzero((np.diff(shard) != 0) | (np.diff(kind) != 0)) + 1
+            for a, b in zip([0, *cuts.tolist()], [*cuts.tolist(), len(shard)], strict=True):
+                if a == b:
+                    continue
+                if kind[a] == 0:
+                    words, at = np.frombuffer(batch.column("words")[a].as_py(), dtype="<u4").astype(np.int64), shard[a]
+                    continue
+                if at != shard[a]:  # a shard without keys lets nothing pass
+                    words, at = np.zeros(size, dtype=np.int64), shard[a]
+                part = batch.slice(a, b - a).select(list(SID))
+                p, d, start, end = (part.column(c).to_numpy().astype(np.int64) for c in ("p", "d", "start_tag", "end_tag"))
+                yield part.filter(pa.array(np_keep(meta, words, p, d, start, end, test)))
+
+    return stream.mapInArrow(run, "p int, d long, start_tag int, end_tag int, lev int")
+
+
 def key_counts(postings: DataFrame, l: int) -> DataFrame:
     """Cover pieces per list: additive over batches, so kept up as postings arrive."""
     return postings.groupBy("kind", "term").agg(F.sum(dyadic.cover_size(F.col("start_tag"), F.col("end_tag"), l)).cast("long").alias("n_keys"))

@@ -46,8 +46,10 @@ def has_ancestor(b: DataFrame, a: DataFrame, axis: str = "desc", or_self: bool =
     return rows.select(*b.columns)
 
 
-def has_descendant(a: DataFrame, b: DataFrame, axis: str = "desc", or_self: bool = False, anti: bool = False) -> DataFrame:
-    """Rows of a above (child axis: directly above) some row of b."""
+def has_descendant(a: DataFrame, b: DataFrame, axis: str = "desc", or_self: bool = False, anti: bool = False, slices: int | None = None) -> DataFrame:
+    """Rows of a above (child axis: directly above) some row of b. ``slices`` cuts giant documents into ranges of so many tags."""
+    if slices:
+        return _has_descendant_in_slices(a, b, axis, or_self, anti, slices)
     keep = [c for c in a.columns if c not in SID]
     key_a = F.col("lev") + 1 if axis == "child" else F.lit(0)
     key_b = F.col("lev") if axis == "child" else F.lit(0)
@@ -60,16 +62,27 @@ def has_descendant(a: DataFrame, b: DataFrame, axis: str = "desc", or_self: bool
     return rows.select(*a.columns)
 
 
+def _has_descendant_in_slices(a: DataFrame, b: DataFrame, axis: str, or_self: bool, anti: bool, slices: int) -> DataFrame:
+    """An upper element goes to every range that it reaches; it stands before the range where it began earlier. One hit suffices."""
+    both, by = _both(a.select(*SID).distinct(), b, axis, slices, [])
+    before = F.col("slice") * slices - (0 if or_self else 1)
+    both = both.withColumn("at", F.when(F.col("role") == 0, F.greatest("start_tag", before)).otherwise(F.col("start_tag")))
+    behind = Window.partitionBy(*by).orderBy(F.col("at").desc()).rangeBetween(Window.unboundedPreceding, 0 if or_self else -1)
+    next_start = F.min(F.when(F.col("role") == 1, F.col("start_tag"))).over(behind)
+    hits = both.withColumn("next_start", next_start).where("role = 0 AND next_start < end_tag").select(*SID).distinct()
+    return a.join(hits, list(SID), "left_anti" if anti else "left_semi").select(*a.columns)
+
+
 def has_self(b: DataFrame, a: DataFrame) -> DataFrame:
     return b.join(a.select("p", "d", "start_tag").distinct(), ["p", "d", "start_tag"], "left_semi").select(*b.columns)
 
 
-def keep_below(b: DataFrame, a: DataFrame, axis: str) -> DataFrame:
-    return has_self(b, a) if axis == "self" else has_ancestor(b, a, "child" if axis == "child" else "desc", or_self=axis == "or_self")
+def keep_below(b: DataFrame, a: DataFrame, axis: str, slices: int | None = None) -> DataFrame:
+    return has_self(b, a) if axis == "self" else has_ancestor(b, a, "child" if axis == "child" else "desc", or_self=axis == "or_self", slices=slices)
 
 
-def keep_above(a: DataFrame, b: DataFrame, axis: str) -> DataFrame:
-    return has_self(a, b) if axis == "self" else has_descendant(a, b, "child" if axis == "child" else "desc", or_self=axis == "or_self")
+def keep_above(a: DataFrame, b: DataFrame, axis: str, slices: int | None = None) -> DataFrame:
+    return has_self(a, b) if axis == "self" else has_descendant(a, b, "child" if axis == "child" else "desc", or_self=axis == "or_self", slices=slices)
 
 
 def pairs(a: DataFrame, b: DataFrame, axis: str = "desc", strategy: str = "equi_range") -> DataFrame:
@@ -86,22 +99,23 @@ def _nodes(pattern: Node | list[Flat]) -> list[Flat]:
     return pattern if isinstance(pattern, list) else flatten(pattern)
 
 
-def reduced(nodes: list[Flat], lists: dict[int, DataFrame]) -> dict[int, DataFrame]:
+def reduced(nodes: list[Flat], lists: dict[int, DataFrame], slices: int | None = None) -> dict[int, DataFrame]:
     """Lists in which every row takes part in an answer: one pass up, one pass down, each edge tested exactly.
 
     Inner nodes are written after the way up: everything below would else be worked out again for each node on the way down.
+    ``slices`` cuts giant documents into ranges of so many tags in both passes.
     """
     out = {f.n: lists[f.n].select(*SID) for f in nodes}
     for f in reversed(nodes):
         if any(g.parent == f.n for g in nodes):
             for g in nodes:
                 if g.parent == f.n:
-                    out[f.n] = keep_above(out[f.n], out[g.n], g.axis)
+                    out[f.n] = keep_above(out[f.n], out[g.n], g.axis, slices)
             if len(nodes) > 2:
                 out[f.n] = cut(out[f.n])
     for f in nodes:
         if f.parent is not None:
-            out[f.n] = keep_below(out[f.n], out[f.parent], f.axis)
+            out[f.n] = keep_below(out[f.n], out[f.parent], f.axis, slices)
     return out
 
 
@@ -199,14 +213,14 @@ def stack_match(nodes: list[Flat], lists: dict[int, DataFrame]) -> DataFrame:
     return rows.mapInArrow(run, schema)
 
 
-def match(pattern: Node | list[Flat], lists: dict[int, DataFrame], method: str = "reduced") -> DataFrame:
-    """Answers of a pattern over the lists of its nodes: ``reduced``, ``cascade``, ``stack`` or ``nested_loop``."""
+def match(pattern: Node | list[Flat], lists: dict[int, DataFrame], method: str = "reduced", slices: int | None = None) -> DataFrame:
+    """Answers of a pattern over the lists of its nodes: ``reduced`` (with ``slices`` for giant documents), ``cascade``, ``stack`` or ``nested_loop``."""
     nodes = _nodes(pattern)
     lists = {f.n: lists[f.n].select(*SID) for f in nodes}
     if method == "stack":
         return stack_match(nodes, lists)
     if method == "reduced":
-        return enumerate_answers(nodes, reduced(nodes, lists))
+        return enumerate_answers(nodes, reduced(nodes, lists, slices))
     return enumerate_answers(nodes, lists, "nested_loop" if method == "nested_loop" else "equi_range")
 
 

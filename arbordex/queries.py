@@ -3,15 +3,16 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from arbordex import metrics, oracles, workloads
+from arbordex import lineage, metrics, oracles, workloads
 from arbordex.functions import bloom, dyadic
 from arbordex.operators import blocks, calls, postings, reducers, structfilter, twig
 from arbordex.plans import index_plan
-from arbordex.plans.pattern import flatten, labels, parse
+from arbordex.plans.pattern import Flat, flatten, labels, parse
 from arbordex.sources import catalog, publish, store
 from arbordex.sources.catalog import table
 from arbordex.workloads import L_GEO, L_ORDER, RARE, order_lists, order_postings
@@ -280,6 +281,25 @@ for _name, _text in _PATTERNS.items():
     )
     if _name != "twig_star":
         query(f"{_name}_blocks", _sql)(lambda spark, sf, r=_root: workloads.by_blocks(spark, sf, r))
+    if _name == "twig_keyword":
+        query(f"{_name}_waves", _sql)(lambda spark, sf, r=_root: workloads.by_waves(spark, sf, r))
+        query(f"{_name}_slices", _sql)(lambda spark, sf, r=_root: twig.project(twig.match(r, order_lists(spark, sf, r), slices=256), r))
+
+
+@query("has_descendant_giant", _semi("customer", "order", "down", C6, "c6"))
+def has_descendant_giant(spark, sf):
+    """Giant documents are cut into ranges of tags, from below."""
+    t = publish.geo_tree(spark, sf)
+    return _start(twig.has_descendant(_of(t, "customer").select(*postings.SID), _of(t, "order").select(*postings.SID), slices=4096))
+
+
+@query("streamed_answers", f"WITH {C4} {oracles.twig(parse('conv//line'), 'c4')}")
+def streamed_answers(spark, sf):
+    """Waves over ranges of documents; all of them together are the answers."""
+    root = parse("conv//line")
+    t = publish.dialog_tree(spark, sf, labels(root))
+    waves = twig.stream_match(root, {f.n: _of(t, f.term) for f in flatten(root)}, [((k, 0), (k + 1, 1 << 60)) for k in range(0, 8, 2)])
+    return twig.project(reduce(DataFrame.unionByName, waves), root)
 
 
 @query("twig_dialog_star", f"WITH {C4} {oracles.twig(parse('conv[//role][//turn]'), 'c4')}")
@@ -403,7 +423,7 @@ TERMS = [("L", "order"), ("L", "supplier"), ("W", RARE)]
 
 
 def _blocks(spark, sf, cut="document"):
-    rows = order_postings(spark, sf, ["order", "supplier"], [RARE])
+    rows = lineage.cut(order_postings(spark, sf, ["order", "supplier"], [RARE]))  # as a store would hold them
     return blocks.build(rows, 1000, cut)
 
 
@@ -426,6 +446,23 @@ def block_tree_levels(spark, sf):
     return blocks.tree_levels(blocks.directory(_blocks(spark, sf)), 4)
 
 
+_LEVELS = "x AS (SELECT kind, term, j::INT AS level, (block_no // (1 << (2 * j)))::INT AS node, min(lo) AS lo, max(hi) AS hi, sum(rows)::BIGINT AS rows FROM dir, range(0, 12) r(j) GROUP BY ALL), n AS (SELECT kind, term, level, count(*) AS c FROM x GROUP BY ALL), lv AS (SELECT x.* FROM x LEFT JOIN n ON n.kind = x.kind AND n.term = x.term AND n.level = x.level - 1 WHERE x.level = 0 OR n.c > 1)"
+
+
+@query("block_inner_levels", f"WITH {_BLOCKS}, {_DOC_CUT}, {_DIR}, {_LEVELS} SELECT kind, term, level, node, lo[1] AS lo_p, lo[2] AS lo_d, lo[3] AS lo_start, hi[1] AS hi_p, hi[2] AS hi_d, hi[3] AS hi_start, rows FROM lv")
+def block_inner_levels(spark, sf):
+    levels = blocks.inner_levels(blocks.directory(_blocks(spark, sf)), 4)
+    ends = [F.col(f"{e}.{c}").alias(f"{e}_{n}") for e in ("lo", "hi") for c, n in (("p", "p"), ("d", "d"), ("start_tag", "start"))]
+    return levels.select("kind", "term", "level", "node", *ends, "rows")
+
+
+@query("block_descent", f"WITH {_BLOCKS}, {_DOC_CUT}, {_DIR}, {_LEVELS} SELECT level, node FROM lv WHERE term = 'supplier' AND lo[1] <= 3 AND hi[1] >= 3")
+def block_descent(spark, sf):
+    """Nodes that a search for one publisher's documents meets on its way down."""
+    levels = blocks.inner_levels(blocks.directory(_blocks(spark, sf)), 4)
+    return blocks.descend(levels, 4, "L", "supplier", (3, 0), (3, (1 << 63) - 1))
+
+
 @query("block_random_ablation", f"WITH {_BLOCKS}, {_DOC_CUT}, r AS (SELECT *, (('0x' || substr(md5(p || ':' || d || ':' || start_tag), 1, 8))::BIGINT % 16)::INT AS x FROM b0), a AS (SELECT kind, term, block_no, min(row(p, d)) AS lod, max(row(p, d)) AS hid FROM b GROUP BY ALL), q AS (SELECT kind, term, x, min(row(p, d)) AS lod, max(row(p, d)) AS hid FROM r GROUP BY ALL), g AS (SELECT max(lo) AS f, min(hi) AS t FROM (SELECT min(row(p, d)) AS lo, max(row(p, d)) AS hi FROM b0 GROUP BY kind, term)) SELECT 'ordered' AS placement, count(*) AS blocks, count(*) FILTER (WHERE lod <= t AND hid >= f) AS fetched FROM a, g UNION ALL SELECT 'random', count(*), count(*) FILTER (WHERE lod <= t AND hid >= f) FROM q, g")
 def block_random_ablation(spark, sf):
     return workloads.random_vs_ordered(spark, sf)
@@ -477,7 +514,10 @@ def block_insert_split(spark, sf):
     return blocks.insert(built, rows.where("d % 5 = 0"), 1000).groupBy("block_no", "part").agg(F.count("*").alias("rows"))
 
 
-@query("block_compact")
+_CUT_100 = "b AS (SELECT *, (min(pos) OVER (PARTITION BY kind, term, p, d) // 100)::INT AS block_no FROM b1)"
+
+
+@query("block_compact", f"WITH {_BLOCKS}, {_CUT_100}, {_DIR}, m AS (SELECT *, rows < 500 AS small, sum((rows >= 500)::INT) OVER (PARTITION BY kind, term ORDER BY block_no) AS run FROM dir), g AS (SELECT *, (sum(CASE WHEN small THEN rows ELSE 0 END) OVER (PARTITION BY kind, term, run ORDER BY block_no) - 1) // 1000 AS bin FROM m) SELECT kind, term, count(*) AS blocks_before, count(DISTINCT CASE WHEN small THEN (run, bin) END) + count(*) FILTER (NOT small) AS blocks_after FROM g GROUP BY ALL")
 def block_compact(spark, sf):
     return blocks.compact(blocks.directory(blocks.build(order_postings(spark, sf, ["order", "supplier"], [RARE]), 100)), 1000)
 
@@ -494,6 +534,15 @@ def type_prune(spark, sf):
     return workloads.type_pruning(spark, sf)
 
 
+@query("shared_types", f"WITH {C3}, {W3}, x AS (SELECT DISTINCT term, doc_type FROM w3 JOIN c3 ON c3.p = w3.p AND c3.d = w3.d AND c3.label = 'doc' WHERE term IN ('der', 'the')) SELECT doc_type FROM x GROUP BY 1 HAVING count(*) = 2")
+def shared_types(spark, sf):
+    """Document types that all terms of a plan occur with, from the directory of their blocks."""
+    rows = postings.all_postings(publish.text_tree(spark, sf, ["lang", "source", "sent"])).where(F.col("term").isin("sent", "der", "the"))
+    plan = index_plan.plan(parse("sent[word(der)][word(the)]"))
+    types = index_plan.doc_types(plan, lineage.cut(blocks.directory(blocks.build(lineage.cut(rows)))))
+    return spark.createDataFrame([(t,) for t in types], "doc_type string")
+
+
 # Dyadic intervals and filters ----------------------------------------------------------------------------------------------
 
 
@@ -633,6 +682,12 @@ def error_bounds(spark, sf):
     return spark.createDataFrame(rows, "fp double, c int, printed double, conjunctive double")
 
 
+@query("descendant_bounds", "SELECT fp::DOUBLE AS fp, n AS pieces, round(1 - pow(1 - fp::DOUBLE, n), 9) AS bound FROM (VALUES (0.01), (0.05), (0.2)) a(fp), range(1, 41) b(n)")
+def descendant_bounds(spark, sf):
+    rows = [(fp, n, round(structfilter.bound_desc(fp, n), 9)) for fp in (0.01, 0.05, 0.2) for n in range(1, 41)]
+    return spark.createDataFrame(rows, "fp double, pieces long, bound double")
+
+
 @query("level_effect", "SELECT fp::DOUBLE AS fp, c, j::INT AS lvl, round(pow(2, j) * pow(fp::DOUBLE, ceil(1 + j / c::DOUBLE)), 9) AS effect FROM (VALUES (0.06), (0.2)) a(fp), (VALUES (2), (4)) b(c), range(0, 21) r(j)")
 def level_effect(spark, sf):
     rows = [(fp, c, j, round(e, 9)) for fp in (0.06, 0.2) for c in (2, 4) for j, e in enumerate(structfilter.level_effect(fp, c, 20))]
@@ -663,7 +718,16 @@ for _name, _text, _subset in (
     query(_name, _volume_sql(_text, _subset))(lambda spark, sf, t=_text, s=_subset: workloads.volumes(spark, sf, t, s))
 
 
-@query("volume_mixed")
+def _mixed_sql() -> str:
+    nodes = [Flat(0, "L", "conv", None, "desc"), Flat(1, "L", "line", 0, "desc")]
+    sid = "d, start_tag, end_tag, lev"
+    lists = f"l0 AS (SELECT (p + 2000)::INT AS p, {sid} FROM c4 WHERE label = 'conv'), l1 AS (SELECT p, {sid} FROM c1 WHERE label = 'line' UNION ALL SELECT (p + 1000)::INT, {sid} FROM c3 WHERE label = 'line' UNION ALL SELECT (p + 2000)::INT, {sid} FROM c4 WHERE label = 'line')"
+    strategies = {s: [0, 1] for s in ("conventional", "topdown", "bottomup", "hybrid")}
+    body, select = oracles.volumes(nodes, {0: "l0", 1: "l1"}, (reducers.FP_ANC, reducers.FP_DESC), reducers.LEVELS_PER_TRACE, 14, strategies)
+    return f"WITH {C1}, {C3}, {C4}, {lists}, {body} {select}"
+
+
+@query("volume_mixed", _mixed_sql())
 def volume_mixed(spark, sf):
     return workloads.reduce_mixed(spark, sf)
 
@@ -747,6 +811,21 @@ def calls_inline_elements(spark, sf):
     return calls.inline(c["host"], c["sites"], c["virtual"]).select(*ELEMENTS)
 
 
+_BRAND = "order//brand[word(17)]"
+query("calls_word_pruned", "SELECT DISTINCT c_nationkey AS p, o_orderkey AS d FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN part ON l_partkey = p_partkey WHERE list_contains(regexp_extract_all(lower(p_brand), '[\\p{L}\\p{N}]+'), '17')")(_by_calls("call_index", _BRAND, "skeleton"))
+
+
+@query("calls_pointers", "SELECT pattern, n FROM (SELECT 'all' AS pattern, 2 * (SELECT count(*) FROM lineitem) + (SELECT count(*) FROM supplier) + (SELECT count(*) FROM nation) AS n UNION ALL SELECT 'order//brand[word(17)]', (SELECT count(*) FROM lineitem) UNION ALL SELECT 'order//nname', (SELECT count(*) FROM lineitem) + (SELECT count(*) FROM supplier) UNION ALL SELECT 'order//line[word(7)]', 2 * (SELECT count(*) FROM lineitem) + (SELECT count(*) FROM supplier) + (SELECT count(*) FROM nation)) x")
+def calls_pointers(spark, sf):
+    """Pointers that patterns have to follow; a word below a host's label may stand in any content called from there."""
+    c = calls.order_calls(spark, sf)
+    out = c["sites"].agg(F.count("*").alias("n")).select(F.lit("all").alias("pattern"), "n")
+    for text in (_BRAND, "order//nname", "order//line[word(7)]"):
+        followed = calls.pointers(flatten(parse(text)), c["host"], c["virtual"], c["sites"])
+        out = out.unionByName(followed.agg(F.count("*").alias("n")).select(F.lit(text).alias("pattern"), "n"))
+    return out
+
+
 W_TITLE, W_BODY = "the", "of"
 _SPLIT = f"article[/title word({W_TITLE})][/abstract word({W_BODY})]"
 _WORDS = "list_distinct(regexp_extract_all(lower({}), '[\\p{{L}}\\p{{N}}]+'))"
@@ -765,6 +844,14 @@ shared({"calls_split_index": _split("call_index"), "calls_split_inline": _split(
 query("calls_split_skeleton", f"WITH {_SPLIT_TRUTH} SELECT p, d FROM x WHERE list_contains({_WORDS.format('l[1]')}, '{W_TITLE}')")(_split("skeleton"))
 
 
+@query("calls_open_groups", f"WITH {_SPLIT_TRUTH} SELECT p, d, false AS open_title, true AS open_abstract FROM truth")
+def calls_open_groups(spark, sf):
+    """Partial answers grouped by their open children, each group completed through its own pointers."""
+    c = calls.doc_calls(spark, sf)
+    found = calls.match_by_open_sets(parse(_SPLIT), c["host"], c["virtual"], c["sites"])
+    return found.select("p", "d", F.col("open_nodes")[0].alias("open_title"), F.col("open_nodes")[1].alias("open_abstract"))
+
+
 @query("calls_quality", f"WITH {_SPLIT_TRUTH}, n AS (SELECT (SELECT count(*) FROM truth) AS t, (SELECT count(*) FROM x) AS a) SELECT 'brute' AS mode, t AS tp, a - t AS fp, 0::BIGINT AS fn FROM n UNION ALL SELECT 'call_index', t, 0, 0 FROM n UNION ALL SELECT 'naive', 0, 0, t FROM n")
 def calls_quality(spark, sf):
     return workloads.calls_quality(spark, sf, _SPLIT)
@@ -788,11 +875,26 @@ def index_size_modes(spark, sf):
 # Query mix and streams -----------------------------------------------------------------------------------------------------
 
 
-@query("query_mix_traffic")
+_ASKED = [(i, f.kind, f.term) for i, text in enumerate(workloads.mix_patterns()) for f in flatten(parse(text))]
+_ASKED_SQL = "asked(q, kind, term) AS (VALUES " + ", ".join(f"({i}, '{k}', '{t}')" for i, k, t in _ASKED) + ")"
+
+
+@query("query_mix_traffic", f"WITH {C1}, {W1}, {_SIZES}, {_ASKED_SQL} SELECT time_bucket(INTERVAL '1 minute', TIMESTAMP '2024-01-01' + INTERVAL (6 * q) SECOND) AS window_start, sum(22 * coalesce(n, 0))::BIGINT AS bytes FROM asked LEFT JOIN s USING (kind, term) GROUP BY 1")
 def query_mix_traffic(spark, sf):
     return workloads.query_mix(spark, sf)
 
 
+@query("query_mix_volumes", f"WITH {C1}, {W1}, {_SIZES}, {_ASKED_SQL}, t AS (SELECT kind, term, count(*) AS times FROM asked GROUP BY ALL), v AS (SELECT sum(n)::BIGINT AS postings, sum(22 * n * times)::BIGINT AS bytes FROM t JOIN s USING (kind, term)) SELECT volume::INT AS volume, volume * postings AS postings, volume * bytes AS bytes FROM v, range(1, 5) r(volume)")
+def query_mix_volumes(spark, sf):
+    """The mix at four volumes: what it moves grows in proportion."""
+    return workloads.query_mix_volumes(spark, sf)
+
+
+@query("event_stream_windows", "SELECT time_bucket(INTERVAL '1 hour', ts) AS window_start, count(*) AS n FROM events GROUP BY 1")
+def event_stream_windows(spark, sf):
+    return workloads.stream_windows(spark, sf)
+
+
 @query("event_windows", "SELECT time_bucket(INTERVAL '1 hour', ts) AS window_start, count(*) AS n FROM events GROUP BY 1")
 def event_windows(spark, sf):
     rows = table(spark, sf, "events").groupBy(F.window(F.col("ts"), "1 hour").alias("w")).agg(F.count("*").alias("n"))

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+from collections import Counter
 from collections.abc import Iterable
 from random import Random
 
@@ -49,10 +50,21 @@ def order_lists(spark: SparkSession, sf_dir: str, pattern: Node) -> dict[int, Da
 
 
 def order_blocks(spark: SparkSession, sf_dir: str, pattern: Node, max_rows: int = 1000, **how) -> DataFrame:
-    rows = order_postings(spark, sf_dir, labels(pattern), {f.term for f in flatten(pattern) if f.kind == "W"})
+    rows = cut(order_postings(spark, sf_dir, labels(pattern), {f.term for f in flatten(pattern) if f.kind == "W"}))  # as a store would hold them
     return cut(blocks.build(rows, max_rows, **how))
 
 
+def by_waves(spark: SparkSession, sf_dir: str, pattern: Node, degree: int = 4, wave: int = 64) -> DataFrame:
+    """The block-vector join with ``degree`` parts at work, put together again."""
+    b = order_blocks(spark, sf_dir, pattern)
+    out = None
+    for part in blocks.match_in_waves(pattern, b, cut(blocks.directory(b)), degree, wave):
+        out = part if out is None else out.unionByName(part)
+    if out is None:
+        return by_blocks(spark, sf_dir, pattern)
+    return twig.project(out, pattern)
+
+
 def by_blocks(spark: SparkSession, sf_dir: str, pattern: Node) -> DataFrame:
     b = order_blocks(spark, sf_dir, pattern)
     return twig.project(blocks.match(pattern, b, cut(blocks.directory(b))), pattern)
@@ -142,6 +154,19 @@ def query_mix(spark: SparkSession, sf_dir: str, n: int = 50, seed: int = 42) ->
     return metrics.traffic(shipped, "1 minute")
 
 
+def query_mix_volumes(spark: SparkSession, sf_dir: str, volumes: tuple[int, ...] = (1, 2, 3, 4), n: int = 50, seed: int = 42) -> DataFrame:
+    """``volume, postings, bytes``: the same mix over the collection copied so many times."""
+    asked = Counter((f.kind, f.term) for text in mix_patterns(n, seed) for f in flatten(parse(text)))
+    rows = cut(order_postings(spark, sf_dir, [t for k, t in asked if k == "L"], [t for k, t in asked if k == "W"]))
+    times = F.broadcast(spark.createDataFrame([(*key, c) for key, c in asked.items()], "kind string, term string, times long"))
+    out = None
+    for volume in volumes:
+        sizes = metrics.list_sizes(publish.copies(rows, volume)).join(times, ["kind", "term"])
+        one = sizes.agg(F.sum("n").alias("postings"), F.sum(F.col("n") * F.col("times") * structfilter.POSTING_BYTES).alias("bytes")).select(F.lit(volume).alias("volume"), "postings", "bytes")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def cover_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = None
     for name, tree, l in (("order", publish.order_tree, L_ORDER), ("text", publish.text_tree, 14), ("dialog", publish.dialog_tree, 12), ("geo", publish.geo_tree, L_GEO)):
@@ -150,7 +175,7 @@ def cover_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
-def filter_sensitivity(spark: SparkSession, sf_dir: str, fps: tuple[float, ...] = (0.01, 0.05, 0.2, 0.3), shards: int = 1) -> DataFrame:
+def filter_sensitivity(spark: SparkSession, sf_dir: str, fps: tuple[float, ...] = (0.01, 0.05, 0.2, 0.3), shards: int | None = None) -> DataFrame:
     """``side, fp, wrong, nonmembers``: two lists that never nest, so all that passes is wrong."""
     t = publish.order_tree(spark, sf_dir, ["part", "sname"])
     a, b = (cut(t.where(F.col("label") == x).select(*SID)) for x in ("part", "sname"))
@@ -163,10 +188,12 @@ def filter_sensitivity(spark: SparkSession, sf_dir: str, fps: tuple[float, ...]
 
 
 def trace_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """``c, n_bits, kept, wrong``: one trace per key against more traces at higher levels, at equal bits."""
+    """``c, n_bits, kept, wrong``: one trace per key against more traces at higher levels, at equal bits.
+
+    Segments and order states never nest, so everything that a filter lets pass is wrong.
+    """
     t = publish.geo_tree(spark, sf_dir)
-    a, b = (cut(t.where(F.col("label") == x).select(*SID)) for x in ("customer", "status"))
-    a = a.where("start_tag % 2 = 0")
+    a, b = (cut(t.where(F.col("label") == x).select(*SID)) for x in ("segment", "status"))
     exact = cut(twig.has_ancestor(b, a))
     plain = structfilter.build_anc(a, 0.2, L_GEO, None)
     rows = []
@@ -235,6 +262,15 @@ def stream_postings(spark: SparkSession, sf_dir: str) -> DataFrame:
     return feed.run_once(rows, name, "append", tempfile.mkdtemp() if not _shared(spark) else f"{_shared(spark)}/{name}")
 
 
+def stream_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Publications per hour, counted by the stream that has run to its end."""
+    from arbordex.streaming import feed
+
+    name = f"stream_windows_{Random().randrange(1 << 40)}"
+    rows = feed.traffic(feed.read_events(spark, sf_dir), "1 hour", delay="365 days")
+    return feed.run_once(rows, name, "complete", tempfile.mkdtemp() if not _shared(spark) else f"{_shared(spark)}/{name}")
+
+
 def stream_upsert(spark: SparkSession, sf_dir: str) -> DataFrame:
     from arbordex.sources.store import replace_docs
     from arbordex.streaming import feed

@@ -184,3 +184,68 @@ def test_closure_has_calls_at_any_depth(spark):
     assert calls.close(sites).where("p = 1").agg(F.count("*").alias("n"), F.max("depth").alias("depth")).first() == (11, 11)
     with pytest.raises(ValueError):
         calls.close(sites, 3)
+
+
+def test_slices_on_both_sides(spark):
+    """Whatever the width of the ranges, the semi-joins from above and from below are those of whole documents."""
+    rng = random.Random(5)
+    for _ in range(4):
+        a, b = (lists(spark, rng) for _ in range(2))
+        for axis in ("desc", "child"):
+            for or_self in (False, True):
+                for anti in (False, True):
+                    want = starts(twig.has_descendant(a, b, axis, or_self, anti)), starts(twig.has_ancestor(b, a, axis, or_self, anti))
+                    for slices in (3, 1000):
+                        assert starts(twig.has_descendant(a, b, axis, or_self, anti, slices)) == want[0]
+                        assert starts(twig.has_ancestor(b, a, axis, or_self, anti, slices)) == want[1]
+
+
+def lists(spark, rng):
+    """Some elements of three random trees."""
+    rows = []
+    for d in range(3):
+        at = 0
+
+        def grow(lev):
+            nonlocal at
+            at += 1
+            start = at
+            for _ in range(rng.randrange(4) if lev < 5 else 0):
+                grow(lev + 1)
+            at += 1
+            if rng.random() < 0.5:
+                rows.append((0, d, start, at, lev))  # noqa: B023
+
+        grow(1)
+    return spark.createDataFrame(rows, "p int, d long, start_tag int, end_tag int, lev int")
+
+
+def test_filters_are_cut_into_shards_by_their_size(spark, monkeypatch):
+    from arbordex.operators import structfilter
+
+    rng = random.Random(6)
+    a, b = lists(spark, rng), lists(spark, rng)
+    one = {side: starts(structfilter.probe(x, f)) for side, x, f in (("anc", b, structfilter.build_anc(a, 0.2, 7)), ("desc", a, structfilter.build_desc(b, 0.05, 7)))}
+    monkeypatch.setattr(structfilter, "SHARD_BYTES", 4)
+    anc, desc = structfilter.build_anc(a, 0.2, 7), structfilter.build_desc(b, 0.05, 7)
+    assert anc.shards > 1 and desc.shards > 1 and one
+    exact = starts(twig.has_ancestor(b, a)), starts(twig.has_descendant(a, b))
+    assert set(exact[0]) <= set(starts(structfilter.probe(b, anc))) and set(exact[1]) <= set(starts(structfilter.probe(a, desc)))
+
+
+def test_sweep_in_ranges(spark):
+    """Block vectors do not depend on how many ranges the sweep is cut into; blocks that share a document are refused."""
+    rows = [("L", t, n, {"p": 0, "d": lo, "start_tag": 1}, {"p": 0, "d": hi, "start_tag": 9}, 5) for t, cuts in (("a", [(1, 3), (4, 6), (7, 9)]), ("b", [(2, 5), (8, 8)])) for n, (lo, hi) in enumerate(cuts)]
+    schema = "kind string, term string, block_no int, lo struct<p:int,d:long,start_tag:int>, hi struct<p:int,d:long,start_tag:int>, rows long"
+    directory = spark.createDataFrame(rows, schema)
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    for n in ("1", "2", "7"):
+        spark.conf.set("spark.sql.shuffle.partitions", n)
+        got = sorted((r.b0, r.b1) for r in blocks.vectors(directory, [("L", "a"), ("L", "b")]).collect())
+        assert got == [(0, 0), (1, 0), (2, 1)]
+    spark.conf.set("spark.sql.shuffle.partitions", before)
+    with pytest.raises(ValueError, match="documents"):
+        blocks.vectors(spark.createDataFrame([rows[0], (*rows[1][:3], {"p": 0, "d": 3, "start_tag": 2}, *rows[1][4:]), rows[3]], schema), [("L", "a"), ("L", "b")])
+    levels = blocks.inner_levels(directory, 2)
+    assert sorted((r.term, r.level, r.node) for r in levels.collect()) == [("a", 0, 0), ("a", 0, 1), ("a", 0, 2), ("a", 1, 0), ("a", 1, 1), ("a", 2, 0), ("b", 0, 0), ("b", 0, 1), ("b", 1, 0)]
+    assert sorted(tuple(r) for r in blocks.descend(levels, 2, "L", "a", (0, 5), (0, 5)).collect()) == [(0, 1), (1, 0), (2, 0)]
