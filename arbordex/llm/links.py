@@ -18,6 +18,8 @@ from arbordex.llm.common import cut_lineage
 
 #: Hot buckets up to this many (two numbers each) are broadcast; more are joined.
 HOT_BROADCAST = 100_000
+#: Up to so many links (16 bytes each) a task can hold all links of a node; and how many a partition gets.
+FEW_LINKS, LINKS_A_PART = 4_000_000, 100_000
 _SMALL = 48
 
 Near = Callable[[np.ndarray, np.ndarray], np.ndarray]
@@ -39,14 +41,17 @@ def _dealt(rows: DataFrame, limit: int) -> DataFrame:
     return joined.withColumn("part", F.explode(parts)).drop("k")
 
 
-def bucket_links(rows: DataFrame, near: Near, width: int, limit: int = 4096, confirm: Confirm | None = None) -> DataFrame:
+def bucket_links(rows: DataFrame, near: Near, width: int, limit: int = 4096, confirm: Confirm | None = None, loads: DataFrame | None = None) -> DataFrame:
     """``u, v``: links that connect whatever ``near`` connects inside the buckets.
 
     ``rows`` has b1, b2 (bucket), member (whether others are compared with this row), node (long) and, if ``width`` is
     over 0, payload (so many bytes); with 0 the node is its own payload. ``near(x, y)`` compares arrays elementwise.
     With ``confirm``, rows have proof (any bytes) too, and what is near is linked only if ``confirm`` of both proofs holds.
+    ``loads`` (node, payload, proof) brings payload and proof if the rows lack them; it is worked out once.
     """
     dealt = _dealt(rows, limit)
+    if loads is not None:
+        dealt = dealt.join(loads, "node")
     order = ["b1", "b2", "part", F.col("member").desc(), "node"]
     placed = dealt.repartition("b1", "b2", "part").sortWithinPartitions(*order)
     placed = placed.select("b1", "b2", "part", "member", "node", *(["payload"] if width else []), *(["proof"] if confirm else []))
@@ -127,23 +132,37 @@ def _large(node: np.ndarray, load: np.ndarray, n_members: int, near: Near, confi
     return np.concatenate(us or [empty]), np.concatenate(vs or [empty])
 
 
+def _round(edges: DataFrame, dealt: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """Neighbours above a node point at the least of its neighbours, then those below it do."""
+    both = dealt(edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))))
+    least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
+    larger = dealt(both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v")).distinct()
+    low = larger.groupBy("u").agg(F.min("v").alias("m"))
+    small = larger.join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").unionByName(low.select("u", F.col("m").alias("v")))
+    return dealt(small).distinct()
+
+
+def _settled(edges: DataFrame, dealt: Callable[[DataFrame], DataFrame]) -> bool:
+    """Whether every node points at one node, which points at none: edges lead downwards, so that one is the component's least."""
+    ends = edges.select("u", F.lit(1).alias("out"), F.lit(0).alias("into")).unionByName(edges.select(F.col("v").alias("u"), F.lit(0).alias("out"), F.lit(1).alias("into")))
+    of_node = dealt(ends).groupBy("u").agg(F.sum("out").alias("out"), F.max("into").alias("into"))
+    return not of_node.where("out > 1 OR out = 1 AND into = 1").agg(F.count("*")).first()[0]
+
+
 def components(links: DataFrame, max_rounds: int = 60) -> DataFrame:
     """``node, root`` of every linked node; the root is the component's least node.
 
     Each round points the neighbours of a node at the least of them, first those above it, then those below it, until
-    nothing moves: the rounds grow with the logarithm of a component's width. Only counts reach the driver.
+    all are stars: the rounds grow with the logarithm of a component's width. Only counts reach the driver. Up to ``FEW_LINKS``
+    links are dealt out by node over as many partitions as their number asks for, so that groupings and joins of a round share
+    one exchange; more are left to the session's partitions, whose skewed joins can be split.
     """
     edges = cut_lineage(links.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where("u != v").distinct())
-    before = None
+    n = edges.count()
+    k = max(8, -(-n // LINKS_A_PART))
+    dealt = (lambda df: df.repartition(k, "u")) if n <= FEW_LINKS else (lambda df: df)
     for _ in range(max_rounds):
-        both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        larger = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
-        low = larger.groupBy("u").agg(F.min("v").alias("m"))
-        small = larger.join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").unionByName(low.select("u", F.col("m").alias("v"))).distinct()
-        edges = cut_lineage(small)
-        now = edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first()
-        if now == before:
+        if _settled(edges, dealt):
             return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
-        before = now
+        edges = cut_lineage(_round(edges, dealt))
     raise RuntimeError("components did not settle")

@@ -264,8 +264,8 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         met = _shared(mine)
         if linked is not None:
             met = _still_apart(met, linked)
-        sets = cut_lineage(_sets(rows, nodes.join(met.select("node").distinct(), "node", "left_semi"), shingle))
-        found = bucket_links(met.join(sets, "node"), _possible(similarity), BINS * 2 + 8, 2048, _similar(similarity))
+        sets = _sets(rows, nodes.join(met.select("node").distinct(), "node", "left_semi"), shingle)
+        found = bucket_links(met, _possible(similarity), BINS * 2 + 8, 2048, _similar(similarity), sets)
         linked = components(found if linked is None else found.unionByName(linked.select(F.col("node").alias("u"), F.col("root").alias("v"))))
     rooted = nodes.select("node", "head").join(linked, "node", "left").select("node", "head", F.coalesce("root", "node").alias("root"))
     keepers = rooted.groupBy("root").agg(F.min_by("node", F.struct(F.col("head").isNull(), F.col("head"), F.col("node"))).alias("node"))

@@ -203,6 +203,25 @@ def test_bucket_links_connect_what_is_near(spark, limit):
     assert {p: got.get(p, p) for p in prints} == group
 
 
+@pytest.mark.parametrize("few", [10**6, 0])
+def test_components_of_chains_hubs_and_stars(spark, monkeypatch, few):
+    monkeypatch.setattr(links, "FEW_LINKS", few)
+    monkeypatch.setattr(links, "LINKS_A_PART", 20)
+    r = random.Random(4)
+    chain = [100 + 7 * i % 41 for i in range(41)]
+    pairs = list(zip(chain, chain[1:], strict=False)) + [(500, x) for x in range(300, 360)] + [(9, 9)] * 2 + [(r.randrange(-30, 30), r.randrange(-30, 30)) for _ in range(25)]
+    group = {x: x for p in pairs for x in p}
+    for _ in group:
+        for a, b in pairs:
+            group[a] = group[b] = min(group[a], group[b])
+    linked = {x for a, b in pairs if a != b for x in (a, b)}
+    got = {x.node: x.root for x in links.components(spark.createDataFrame(pairs, "u long, v long")).collect()}
+    assert got == {x: g for x, g in group.items() if x in linked and x != g}
+    star = spark.createDataFrame([(5, 1), (1, 6), (5, 1)], "u long, v long")
+    assert sorted(map(tuple, links.components(star).collect())) == [(5, 1), (6, 1)]
+    assert links.components(star.where("false")).count() == 0
+
+
 def test_search_plan_covers_every_pair():
     r = np.random.default_rng(2)
     sample = r.integers(0, 1 << 63, 500).astype(np.uint64)
