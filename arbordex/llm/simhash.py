@@ -290,11 +290,7 @@ def _still_apart(rows: DataFrame, linked: DataFrame) -> DataFrame:
 
 
 def _sets(rows: DataFrame, wanted: DataFrame, shingle: int) -> DataFrame:
-    """``node, payload, proof``: sketch and size, and the whole shingle set, of the nodes in ``wanted`` (node, head).
-
-    Ids are compared as structs, in which null equals null: a null-safe comparison of plain columns is dealt by expressions that
-    no later grouping by the same columns can use, and the texts would move twice.
-    """
+    """``node, payload, proof``: sketch and size, and the whole shingle set, of the nodes in ``wanted`` (node, head)."""
 
     def node_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -311,11 +307,9 @@ def _sets(rows: DataFrame, wanted: DataFrame, shingle: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(loads, pa.binary()), pa.array(proofs, pa.binary())], names=["node", "payload", "proof"])
 
     known = rows.select("doc", "text").mapInArrow(node_of, f"doc {rows.schema['doc'].dataType.simpleString()}, text string, node long")
-    known = known.select(F.struct("doc").alias("key"), "node", "text")
-    heads = wanted.select(F.struct("head").alias("head_key"), F.col("node").alias("want"))
-    found = known.join(heads, (F.col("key") == F.col("head_key")) & (F.col("node") == F.col("want")), "left_semi")
-    # A node is wanted with one id only: dropping by both keys drops by node, on the exchange of the join.
-    return found.dropDuplicates(["key", "node"]).select("node", "text").mapInArrow(run, "node long, payload binary, proof binary")
+    heads = wanted.select("head", F.col("node").alias("want"))
+    found = known.join(heads, F.col("doc").eqNullSafe(F.col("head")) & (F.col("node") == F.col("want")), "left_semi")
+    return found.select("node", "text").dropDuplicates(["node"]).mapInArrow(run, "node long, payload binary, proof binary")
 
 
 def _pick(docs: DataFrame, stay: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -329,7 +323,8 @@ def _pick(docs: DataFrame, stay: DataFrame, id_col: str, text_col: str) -> DataF
 
     rows = packed(docs)
     rows = rows.mapInArrow(node_of, f"row {rows.schema['row'].dataType.simpleString()}, node long")
-    # As in ``_sets``: ids in structs, so that the join and the window share one exchange of the texts.
+    # Ids are compared as structs, in which null equals null: a null-safe comparison of plain columns is dealt by expressions
+    # that the window can't use, and the texts would move twice.
     rows = rows.withColumn("key", F.struct(F.col("row").getField(id_col).alias("doc")))
     kept = rows.join(stay.select(F.struct("doc").alias("kept_key"), F.col("node").alias("kept_node")), (F.col("key") == F.col("kept_key")) & (F.col("node") == F.col("kept_node")), "left_semi")
     text = F.col("row").getField(text_col)
