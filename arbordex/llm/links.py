@@ -3,6 +3,9 @@
 Rows that share a bucket are candidates. They are sorted by bucket and streamed; each comparison is made on arrays
 inside the task and only a spanning set of the links comes out, never all pairs. A bucket with more than ``limit``
 members is dealt out over pairs of member blocks, so no task holds more than two blocks of one bucket.
+
+Components: each task first reduces its own links to stars. What is left goes to one task while it is small, and through
+rounds over all tasks otherwise.
 """
 
 from __future__ import annotations
@@ -18,7 +21,9 @@ from arbordex.llm.common import cut_lineage
 
 #: Hot buckets up to this many (two numbers each) are broadcast; more are joined.
 HOT_BROADCAST = 100_000
-#: Up to so many links (16 bytes each) a task can hold all links of a node; and how many a partition gets.
+#: Up to so many links (16 bytes each) one task settles all of them, after each task has reduced its own.
+ONE_TASK = 1_000_000
+#: Up to so many links a task can hold all links of a node; and how many a partition gets.
 FEW_LINKS, LINKS_A_PART = 4_000_000, 100_000
 _SMALL = 48
 
@@ -132,6 +137,35 @@ def _large(node: np.ndarray, load: np.ndarray, n_members: int, near: Near, confi
     return np.concatenate(us or [empty]), np.concatenate(vs or [empty])
 
 
+def stars(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Each linked node but the least of its component, and that least node."""
+    nodes, at = np.unique(np.concatenate([u, v]), return_inverse=True)
+    label = np.arange(len(nodes))
+    a, b = at[: len(u)], at[len(u) :]
+    while len(a):
+        np.minimum.at(label, np.maximum(a, b), np.minimum(a, b))
+        while not np.array_equal(label, further := label[label]):
+            label = further
+        a, b = label[a], label[b]
+        a, b = a[a != b], b[a != b]
+    below = np.flatnonzero(label != np.arange(len(nodes)))
+    return nodes[below], nodes[label[below]]
+
+
+def _starred(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The stars of a task's links, which connect what the links do; no more links are held than nodes and ``ONE_TASK``."""
+    held: list[tuple[np.ndarray, np.ndarray]] = []
+    n = 0
+    for batch in batches:
+        held.append((batch.column(0).to_numpy(), batch.column(1).to_numpy()))
+        n += batch.num_rows
+        if n > ONE_TASK:
+            held, n = [stars(*map(np.concatenate, zip(*held, strict=True)))], 0
+    if held:
+        u, v = stars(*map(np.concatenate, zip(*held, strict=True)))
+        yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], names=["u", "v"])
+
+
 def _round(edges: DataFrame, dealt: Callable[[DataFrame], DataFrame]) -> DataFrame:
     """Neighbours above a node point at the least of its neighbours, then those below it do."""
     both = dealt(edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))))
@@ -150,15 +184,20 @@ def _settled(edges: DataFrame, dealt: Callable[[DataFrame], DataFrame]) -> bool:
 
 
 def components(links: DataFrame, max_rounds: int = 60) -> DataFrame:
-    """``node, root`` of every linked node; the root is the component's least node.
+    """``node, root`` of every linked node but the roots; the root is the component's least node.
 
-    Each round points the neighbours of a node at the least of them, first those above it, then those below it, until
+    Each task reduces its links to stars first. Up to ``ONE_TASK`` links that are left are settled by one task. With more,
+    each round points the neighbours of a node at the least of them, first those above it, then those below it, until
     all are stars: the rounds grow with the logarithm of a component's width. Only counts reach the driver. Up to ``FEW_LINKS``
     links are dealt out by node over as many partitions as their number asks for, so that groupings and joins of a round share
     one exchange; more are left to the session's partitions, whose skewed joins can be split.
     """
-    edges = cut_lineage(links.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where("u != v").distinct())
+    edges = cut_lineage(links.select("u", "v").mapInArrow(_starred, "u long, v long"))
     n = edges.count()
+    if n <= ONE_TASK:
+        settled = cut_lineage(edges.coalesce(1).mapInArrow(_starred, "u long, v long"))
+        return settled.select(F.col("u").alias("node"), F.col("v").alias("root"))
+    edges = cut_lineage(edges.distinct())
     k = max(8, -(-n // LINKS_A_PART))
     dealt = (lambda df: df.repartition(k, "u")) if n <= FEW_LINKS else (lambda df: df)
     for _ in range(max_rounds):

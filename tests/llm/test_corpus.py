@@ -222,6 +222,27 @@ def test_components_of_chains_hubs_and_stars(spark, monkeypatch, few):
     assert links.components(star.where("false")).count() == 0
 
 
+@pytest.mark.parametrize("one_task", [0, 1_000_000])
+def test_components_by_rounds_and_by_one_task(spark, monkeypatch, one_task):
+    monkeypatch.setattr(links, "ONE_TASK", one_task)
+    r = random.Random(5)
+    pairs = [(k, k + 1) for k in range(300)] + [(-9, k) for k in range(1000, 1100)] + [(2000 + r.randrange(400), 2000 + r.randrange(400)) for _ in range(250)]
+    root = {x: x for p in pairs for x in p}
+    for _ in root:
+        for a, b in pairs:
+            root[a] = root[b] = min(root[a], root[b])
+    r.shuffle(pairs)
+    rows = spark.createDataFrame(pairs, "u long, v long").repartition(7)
+    group = f"components_{one_task}"
+    spark.sparkContext.setJobGroup(group, group)
+    got = links.components(rows)
+    jobs = len(spark.sparkContext.statusTracker().getJobIdsForGroup(group))
+    spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+    assert {x.node: x.root for x in got.collect()} == {x: y for x, y in root.items() if x != y}
+    if one_task:
+        assert jobs <= 8  # a few links are settled without rounds over all tasks
+
+
 def test_search_plan_covers_every_pair():
     r = np.random.default_rng(2)
     sample = r.integers(0, 1 << 63, 500).astype(np.uint64)
