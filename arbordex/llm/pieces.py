@@ -8,7 +8,7 @@ score. Sums are of doubles. A non-empty text gets one leading space; spaces are
 literal space mark in a text is an unknown character, so that decoding gives back every text exactly.
 
 No piece crosses the start of a run of spaces or a newline, so the best segmentation of a text is made of those of
-its segments, which are kept in a bounded cache. Documents longer than ``chunk`` characters are split at fixed
+its segments, which are kept in a bounded cache: when it is full the older half goes, and what is asked for again stays. Documents longer than ``chunk`` characters are split at fixed
 offsets. Each chunk yields a max-plus matrix from its boundary states (how far the last piece reaches into it) to those
 of the next chunk; the matrices are combined associatively, level by level, which gives each chunk the exact scores at its entry; then all chunks are
 traced back independently, for each state that they may end in, and a last pass picks the traces that meet.
@@ -21,8 +21,9 @@ from __future__ import annotations
 import hashlib
 import os
 import re
+from array import array
 from collections.abc import Iterator
-from functools import lru_cache
+from functools import cached_property, lru_cache
 from itertools import chain
 
 import ahocorasick
@@ -42,6 +43,7 @@ CHUNK = 32_768
 FAN = 64
 MARK = "▁"
 UNKNOWN_PENALTY = 10.0
+#: Segments in a cache; that of ids has two generations of so many.
 _CACHE = 120_000
 _SEGMENT = re.compile(r" *[^ \n]+|\n| +")
 _LOW = -np.inf
@@ -64,6 +66,9 @@ class Vocabulary:
         self.longest = max((len(t) for t, _, _ in pieces), default=1)
         self.counts: dict[str, int] = {}
         self.known: dict[str, tuple[float, bytes]] = {}
+        self.older: dict[str, tuple[float, bytes]] = {}
+        self.alone = frozenset(t.replace(MARK, " ") for t, _, _ in pieces if len(t) == 1)
+        self.pieces = [(t.replace(MARK, " "), score, i) for t, score, i in pieces]
 
     def forward(self, text: str, entry: list[float], limit: int | None = None) -> tuple[list[float], list]:
         """Best score at every position and the piece that ends there as (start, id); id -1 is a lone unknown character.
@@ -138,22 +143,62 @@ class Vocabulary:
         """Score and ids (as int32 bytes) of a segment."""
         got = self.known.get(segment)
         if got is None:
-            best, back = self.forward(segment, [0.0])
-            got = best[-1], np.array(self.trace(segment, back, len(segment))[1], dtype=np.int32).tobytes()
+            got = self.older.pop(segment, None) or (self.plain(segment) if len(segment) <= 64 and self.alone.issuperset(segment) else self.any(segment))
             if len(self.known) >= _CACHE:
-                self.known.clear()
+                self.older, self.known = self.known, {}
             if len(segment) <= 64:
                 self.known[segment] = got
         return got
 
+    def any(self, segment: str) -> tuple[float, bytes]:
+        best, back = self.forward(segment, [0.0])
+        return best[-1], array("i", self.trace(segment, back, len(segment))[1]).tobytes()
+
+    @cached_property
+    def useful(self) -> ahocorasick.Automaton:
+        """The pieces without those whose own text other pieces make up at a better score, by more than sums can be rounded.
+
+        Such a piece is never part of a best segmentation, and as it is strictly worse it decides no tie.
+        """
+        out = ahocorasick.Automaton()
+        for text, score, i in self.pieces:
+            n = len(text)
+            best = [0.0] + [_LOW] * n
+            for end, (length, s, _) in self.automaton.iter(text):
+                if length < n:
+                    best[end + 1] = max(best[end + 1], best[end + 1 - length] + s)
+            if n == 1 or best[n] <= score + 1e-6 * max(1.0, abs(score)):
+                out.add_word(text, (n, score, i))
+        out.make_automaton()
+        return out
+
+    def plain(self, segment: str) -> tuple[float, bytes]:
+        """``any`` of a short segment whose characters are all pieces, so that none can stand alone as unknown: the same sums in the same order."""
+        n = len(segment)
+        best, start_of, id_of = [0.0] + [_LOW] * n, [0] * (n + 1), [0] * (n + 1)
+        for end, (length, score, i) in self.useful.iter(segment):
+            end += 1
+            start = end - length
+            total = best[start] + score
+            if total > best[end]:
+                best[end], start_of[end], id_of[end] = total, start, i
+        ids, end = [], n
+        while end:
+            ids.append(id_of[end])
+            end = start_of[end]
+        return best[n], array("i", ids[::-1]).tobytes()
+
     def count_text(self, text: str | None) -> int:
         return sum(map(self.count, _SEGMENT.findall(" " + text))) if text else 0
 
     def encode(self, text: str | None) -> np.ndarray:
         if not text:
             return np.zeros(0, dtype=np.int32)
-        of = self.segment
-        return np.frombuffer(b"".join([of(s)[1] for s in _SEGMENT.findall(" " + text)]), dtype=np.int32)
+        of, out = self.segment, []
+        for s in _SEGMENT.findall(" " + text):
+            got = self.known.get(s)
+            out.append((of(s) if got is None else got)[1])
+        return np.frombuffer(b"".join(out), dtype=np.int32)
 
     def decode(self, ids: np.ndarray) -> str:
         texts = self.texts

@@ -356,6 +356,27 @@ def test_counts_of_texts_of_any_length(docs):
     assert got == sorted((str(r.doc_id), len(v.encode(r.text))) for r in docs.collect())
 
 
+def test_segments_by_useful_pieces_are_the_best_with_the_same_ties(monkeypatch):
+    r = random.Random(8)
+    made = {"".join(r.choice("abc ") for _ in range(r.randrange(2, 6))) for _ in range(60)}
+    for scores in ([-1.0, -2.0, -3.0, -4.0], [-0.1, -0.2, -0.3, -0.7]):
+        rows = [(c, r.choice(scores), i) for i, c in enumerate("abc ")] + [(t, r.choice(scores), 4 + i) for i, t in enumerate(sorted(made))]
+        words = pieces.Vocabulary(rows, list(range(100, 356)), 400)
+        assert 4 < len(words.useful) < len(words.automaton)
+        for _ in range(500):
+            text = "".join(r.choice("abc ") for _ in range(r.randrange(1, 30)))
+            best, back = words.forward(text, [0.0])
+            assert np.frombuffer(words.segment(text)[1], np.int32).tolist() == words.trace(text, back, len(text))[1]
+            assert words.segment(text)[0] == best[-1]
+    monkeypatch.setattr(pieces, "_CACHE", 2)
+    words = pieces.Vocabulary(rows, list(range(100, 356)), 400)
+    for text in ["a", "b", "a", "c", "a", "bb", "a", "cc"]:
+        words.segment(text)
+        assert len(words.known) <= 2 and len(words.older) <= 2
+    assert "a" in words.known or "a" in words.older  # what is asked for again stays
+    assert words.segment("aé")[1] == np.array([words.segment("a")[1][0], 100 + 0xC3, 100 + 0xA9], np.int32).tobytes()
+
+
 # 6 -------------------------------------------------------------------------------------------------------------------------
 
 
