@@ -6,6 +6,8 @@ decides that, dealt out over a cluster:
 * Initial buckets. A start ``p`` belongs to the place, among the q-grams (q is a third of the length) of the string at ``p``, of the
   least q-gram digest, the first of equals. Equal strings have it at equal offsets, so they meet in one q-gram bucket. All
   starts with one such place are a run of text positions; one row per run enters, not one per suffix.
+* A bit map of the q-grams that several runs have (at most 32 MB) goes along with the tasks, so that most of the other runs are
+  neither digested nor moved. It may let too many through, never too few.
 * Runs that repeat each other as a whole (equal 128-bit digests of all that their strings cover) fall into one class, found
   by aggregation; one of them stands for the class from here on. Buckets with one run end here.
 * The runs that are left are refined on their bytes: positions carry bucket identifiers, first by 8 bytes, and a bucket is
@@ -14,14 +16,15 @@ decides that, dealt out over a cluster:
   done. What shares a bucket at full depth is equal byte by byte.
 * A bucket with more than ``BUCKET`` classes is not gathered: its strings are counted by their 128-bit digests.
 
-The same refinement runs over words (split at white space, by their 64-bit digests) for ``shared_passages``. Texts are taken as UTF-8 bytes, null as empty; no string crosses a
+The same refinement runs over words (split at white space, by their 64-bit digests) for ``n_passages``, the maximal runs of over 50 words
+that also stand elsewhere, same document included; they remove nothing. Texts are taken as UTF-8 bytes, null as empty; no string crosses a
 document. Nothing is capped. Rows with the same id and text repeat each other and get equal results; a null id stays null.
 """
 
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from functools import lru_cache
 
 import numpy as np
@@ -35,6 +38,8 @@ from arbordex.llm.common import spread_join, written
 LENGTH, PASSAGE = 400, 51
 #: Units that are hashed at a time, classes of a bucket that one task refines, and units that it refines at a time.
 BLOCK, BUCKET, SORTED = 1 << 18, 4096, 1 << 20
+#: Bits of the map of shared q-grams: so many a q-gram, but at most MAP_BITS (32 MB); bits of a part that one row carries.
+BITS_EACH, MAP_BITS, PART_BITS = 16, 1 << 28, 1 << 18
 _BASE = 0x9E3779B97F4A7C15
 _U = np.uint64
 _POS = _U(20)
@@ -109,8 +114,11 @@ def _blocks(texts: list[np.ndarray], length: int) -> Iterator[tuple[np.ndarray,
         yield np.concatenate(data), bounds
 
 
-def runs(texts: list[np.ndarray], length: int = LENGTH, digest: bool = True) -> tuple[np.ndarray, ...]:
-    """For each run of starts with one place of the least q-gram: text, first and last start, the q-gram's digest, two halves of the digest of all that the run covers (0 without ``digest``)."""
+def runs(texts: list[np.ndarray], length: int = LENGTH, digest: bool = True, keep: Callable[[np.ndarray], np.ndarray] | None = None) -> tuple[np.ndarray, ...]:
+    """For each run of starts with one place of the least q-gram: text, first and last start, the q-gram's digest, two halves of the digest of all that the run covers (0 without ``digest``).
+
+    ``keep`` tells from the q-grams' digests which runs are asked for (all without it).
+    """
     q = max(length // 3, 1)
     width = length - q + 1
     out: list[list[np.ndarray]] = [[], [], [], [], [], []]
@@ -132,6 +140,9 @@ def runs(texts: list[np.ndarray], length: int = LENGTH, digest: bool = True) ->
         place = least[at]
         begins = np.flatnonzero(np.r_[True, (place[1:] != place[:-1]) | (owner[1:] != owner[:-1])])
         ends = np.r_[begins[1:], len(at)] - 1
+        if keep is not None:
+            asked = keep(grams[place[begins]])
+            begins, ends = begins[asked], ends[asked]
         lo, hi, who = at[begins], at[ends], owner[begins]
         raw, size = data.tobytes(), data.itemsize
         whole = b"".join([xxhash.xxh3_128_digest(raw[a:b]) for a, b in zip((lo * size).tolist(), ((hi + length) * size).tolist(), strict=True)]) if digest else b""
@@ -217,13 +228,44 @@ def _signed(x: np.ndarray) -> pa.Array:
 Levels = list[tuple[int, int]]
 
 
+def shared_map(shared: DataFrame) -> np.ndarray:
+    """Bits, a power of two of them, one of which is set for each ``gram``: at its lowest digits."""
+    size = PART_BITS
+    wished = min(BITS_EACH * shared.count(), MAP_BITS)
+    while size < wished:
+        size *= 2
+
+    def parts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        made: dict[int, np.ndarray] = {}
+        for batch in batches:
+            part, bit = (batch.column(k).to_numpy(zero_copy_only=False) for k in (0, 1))
+            for p in np.unique(part).tolist():
+                made.setdefault(p, np.zeros(PART_BITS, dtype=bool))[bit[part == p]] = True
+        for p, bits in made.items():
+            yield pa.RecordBatch.from_arrays([pa.array([p], pa.int64()), pa.array([np.packbits(bits, bitorder="little").tobytes()], pa.binary())], names=["part", "bits"])
+
+    at = F.col("gram").bitwiseAND(F.lit(size - 1))
+    cut = shared.select(F.floor(at / PART_BITS).cast("long").alias("part"), (at % PART_BITS).alias("bit"))
+    out = np.zeros(size // 8, dtype=np.uint8)
+    for row in cut.repartition("part").mapInArrow(parts, "part long, bits binary").collect():  # at most MAP_BITS in all
+        a = row.part * (PART_BITS // 8)
+        out[a : a + PART_BITS // 8] = np.frombuffer(row.bits, dtype=np.uint8)
+    return out
+
+
+def in_map(bits: np.ndarray, gram: np.ndarray) -> np.ndarray:
+    at = gram & _U(8 * len(bits) - 1)
+    return (bits[at >> _U(3)] >> (at & _U(7)).astype(np.uint8)) & 1 > 0
+
+
 def repeated_starts(rows: DataFrame, levels: Levels) -> DataFrame:
-    """``doc, th, kind, lo, hi``: ranges of starts of repeated strings; ``rows`` has ``doc, th, text``, a level is (kind, length)."""
+    """``doc, th, kind, lo, hi``: ranges of starts of repeated strings; ``rows`` has ``doc, th, text`` and may have more, a level is (kind, length)."""
 
-    def found_runs(batch: pa.RecordBatch, column: int, digest: bool) -> Iterator[tuple[int, tuple[np.ndarray, ...]]]:
+    def found_runs(batch: pa.RecordBatch, column: int, digest: bool, bits: np.ndarray | None = None) -> Iterator[tuple[int, tuple[np.ndarray, ...]]]:
         texts = _bytes(batch.column(column))
         for kind, length in levels:
-            who, lo, hi, gram, *whole = runs([units(t, kind) for t in texts], length, digest)
+            keep = None if bits is None else lambda gram, kind=kind: in_map(bits, gram if kind == BYTES else ~gram)
+            who, lo, hi, gram, *whole = runs([units(t, kind) for t in texts], length, digest, keep)
             yield kind, (who, lo, hi, gram if kind == BYTES else ~gram, *whole)
 
     def anchors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -233,13 +275,15 @@ def repeated_starts(rows: DataFrame, levels: Levels) -> DataFrame:
 
     def placed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in _small(batches, 256):
-            for kind, (who, lo, hi, gram, w1, w2) in found_runs(batch, 2, True):
+            for kind, (who, lo, hi, gram, w1, w2) in found_runs(batch, 2, True, known.value):
                 at = pa.array(who)
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(at), batch.column(1).take(at), pa.array(np.full(len(who), kind), pa.int32()), pa.array(lo), pa.array(hi), _signed(gram), _signed(w1), _signed(w2)], names=["doc", "th", "kind", "lo", "hi", "gram", "w1", "w2"])
 
     long_enough = rows.where(F.octet_length("text") >= min(n if kind == BYTES else 2 * n - 1 for kind, n in levels))
     # Buckets with one run end here: only their q-grams have been counted.
     shared = written(long_enough.select("text").mapInArrow(anchors, "gram long").groupBy("gram").agg(F.count("*").alias("n")).where("n > 1"))
+    # The map spares most of the others the exchange; what it lets through the join decides.
+    known = rows.sparkSession.sparkContext.broadcast(shared_map(shared))
     members = long_enough.select("doc", "th", "text").mapInArrow(placed, "doc long, th long, kind int, lo long, hi long, gram long, w1 long, w2 long")
     members = written(spread_join(members, shared, ["gram"], "n").drop("n"))
     key = ["gram", "w1", "w2"]
@@ -251,7 +295,9 @@ def repeated_starts(rows: DataFrame, levels: Levels) -> DataFrame:
     todo = spread_join(classes.select("gram", "at.*", (F.col("n") == 1).alias("ask")), buckets, ["gram"], "classes")
     wanted = todo.groupBy("doc", "th").agg(F.collect_list(F.struct("gram", "kind", "lo", "hi", "classes", "ask")).alias("runs"))
     some_hot = not buckets.where(F.col("classes") > BUCKET).isEmpty()
-    return found.unionByName(_refined(rows.join(wanted, ["doc", "th"]).select("doc", "th", "text", "runs"), levels, some_hot))
+    # All columns of the rows go along: the caller's join of the rows with the ranges then takes the same exchange of the texts.
+    with_text = rows.join(wanted, ["doc", "th"]).select("doc", "th", "text", "runs", *[c for c in rows.columns if c not in ("doc", "th", "text")])
+    return found.unionByName(_refined(with_text, levels, some_hot))
 
 
 _PIECE = "gram long, doc long, th long, kind int, lo long, ask boolean, hot boolean, piece binary"
@@ -369,7 +415,7 @@ def _applied(docs: DataFrame, id_col: str, text_col: str, length: int, digest: b
     number = F.coalesce(F.col(id_col).cast("long"), F.lit(0)) if whole_number else F.xxhash64(id_col)
     text = F.coalesce(text_col, F.lit(""))
     rows = docs.select(F.col(id_col).alias("id"), number.alias("doc"), F.xxhash64(text, F.col(id_col).isNull()).alias("th"), text.alias("text"))
-    ranges = repeated_starts(rows.select("doc", "th", "text"), levels).groupBy("doc", "th").agg(F.collect_list(F.struct("kind", "lo", "hi")).alias("ranges"))
+    ranges = repeated_starts(rows, levels).groupBy("doc", "th").agg(F.collect_list(F.struct("kind", "lo", "hi")).alias("ranges"))
     joined = rows.join(ranges, ["doc", "th"], "left").select("id", "text", "ranges")
     last = "n_spans long, kept_sha256 string, n_passages long" if digest else "spans array<struct<start:bigint,end:bigint>>, kept binary"
 
@@ -402,4 +448,4 @@ def _applied(docs: DataFrame, id_col: str, text_col: str, length: int, digest: b
 
 def op1_repeated_strings(spark, sf_dir):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    return _applied(docs, "doc_id", "text", LENGTH, digest=True).drop("n_passages")
+    return _applied(docs, "doc_id", "text", LENGTH, digest=True, passage=PASSAGE)

@@ -123,6 +123,37 @@ def test_repeats_real_outputs(docs, empty):
     assert repeats.without_repeats(empty).count() == 0
 
 
+def test_op1_counts_passages_that_are_short_in_bytes(spark, tmp_path):
+    passage = " ".join(f"w{i}" for i in range(51))
+    assert len(passage) < 400
+    texts = [f"a b {passage} c", f"d {passage.replace(' ', chr(10), 3)}", f"e {passage[:-4]} f", "g h " * 10, None]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = repeats.op1_repeated_strings(spark, str(tmp_path)).orderBy("doc_id").collect()
+    assert [r.n_passages for r in got] == [1, 1, 0, 0, 0]
+    assert [tuple(r)[1:5] for r in got] == brute_repeats([(t or "").encode() for t in texts], 400)
+
+
+def test_map_of_shared_grams_loses_none(spark, monkeypatch):
+    grams = np.random.default_rng(1).integers(-(2**63), 2**63 - 1, 3000)
+    table = spark.createDataFrame([(int(g),) for g in grams], "gram long")
+    bits = repeats.shared_map(table)
+    assert repeats.in_map(bits, grams.view(np.uint64)).all()
+    assert repeats.in_map(bits, np.random.default_rng(2).integers(0, 2**63, 10_000, dtype=np.uint64)).mean() < 0.1
+    monkeypatch.setattr(repeats, "PART_BITS", 64)
+    monkeypatch.setattr(repeats, "MAP_BITS", 1024)
+    few = repeats.shared_map(table)
+    assert len(few) == 128 and repeats.in_map(few, grams.view(np.uint64)).all()
+
+
+@pytest.mark.parametrize("map_bits", [64, 4096])
+def test_repeats_with_a_full_map(docs, monkeypatch, map_bits):
+    want = repeats._applied(docs, "doc_id", "text", 40, True, 20).collect()
+    monkeypatch.setattr(repeats, "PART_BITS", 64)
+    monkeypatch.setattr(repeats, "MAP_BITS", map_bits)
+    got = repeats._applied(docs, "doc_id", "text", 40, True, 20).collect()
+    assert sorted(map(str, got)) == sorted(map(str, want))
+
+
 # 2 -------------------------------------------------------------------------------------------------------------------------
 
 
