@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from arbordex.llm.common import cut_lineage, packed
+from arbordex.llm.common import cut_lineage, lean, packed
 
 LEAST, SIMILARITY, SHINGLE, PART = 0.6, 0.8, 5, 0.5
 K1, B = 1.2, 0.75
@@ -287,7 +287,7 @@ def without_leaks(docs: DataFrame, benchmark: DataFrame, text_col: str = "text",
                     clean = pa.array([not index.matches(t.as_py()) for t in part.column(0).field(text_col)], pa.bool_())
                     yield part.filter(clean)
 
-        docs = rows.mapInArrow(run, rows.schema).select("row.*")
+        docs = rows.mapInArrow(lean(run), rows.schema).select("row.*")
         docs = cut_lineage(docs) if n > 1 else docs
     return docs
 

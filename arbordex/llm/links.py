@@ -4,7 +4,7 @@ Rows that share a bucket are candidates. They are sorted by bucket and streamed;
 inside the task and only a spanning set of the links comes out, never all pairs. A bucket with more than ``limit``
 members is dealt out over pairs of member blocks, so no task holds more than two blocks of one bucket.
 
-Components: each task first reduces its own links to stars. What is left goes to one task while it is small, and through
+Components: each task first reduces its own links to stars, in the worker that found them. What is left goes to one task while it is small, and through
 rounds over all tasks otherwise.
 """
 
@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from arbordex.llm.common import cut_lineage
+from arbordex.llm.common import cut_lineage, lean
 
 #: Hot buckets up to this many (two numbers each) are broadcast; more are joined.
 HOT_BROADCAST = 100_000
@@ -47,7 +47,7 @@ def _dealt(rows: DataFrame, limit: int) -> DataFrame:
 
 
 def bucket_links(rows: DataFrame, near: Near, width: int, limit: int = 4096, confirm: Confirm | None = None, loads: DataFrame | None = None) -> DataFrame:
-    """``u, v``: links that connect whatever ``near`` connects inside the buckets.
+    """``u, v``: links that connect whatever ``near`` connects inside the buckets, the stars of each task's.
 
     ``rows`` has b1, b2 (bucket), member (whether others are compared with this row), node (long) and, if ``width`` is
     over 0, payload (so many bytes); with 0 the node is its own payload. ``near(x, y)`` compares arrays elementwise.
@@ -107,7 +107,8 @@ def bucket_links(rows: DataFrame, near: Near, width: int, limit: int = 4096, con
             other = u != v
             yield pa.RecordBatch.from_arrays([pa.array(u[other]), pa.array(v[other])], names=["u", "v"])
 
-    return placed.mapInArrow(run, "u long, v long")
+    # One operator, not two in a row: each would take a Python worker of its own for every task.
+    return placed.mapInArrow(lean(lambda batches: _starred(run(batches))), "u long, v long")
 
 
 def _large(node: np.ndarray, load: np.ndarray, n_members: int, near: Near, confirm: Confirm | None, proof: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -183,19 +184,20 @@ def _settled(edges: DataFrame, dealt: Callable[[DataFrame], DataFrame]) -> bool:
     return not of_node.where("out > 1 OR out = 1 AND into = 1").agg(F.count("*")).first()[0]
 
 
-def components(links: DataFrame, max_rounds: int = 60) -> DataFrame:
+def components(links: DataFrame, max_rounds: int = 60, starred: bool = False) -> DataFrame:
     """``node, root`` of every linked node but the roots; the root is the component's least node.
 
-    Each task reduces its links to stars first. Up to ``ONE_TASK`` links that are left are settled by one task. With more,
+    Each task reduces its links to stars first, unless they are ``starred``. Up to ``ONE_TASK`` links that are left are settled by one task. With more,
     each round points the neighbours of a node at the least of them, first those above it, then those below it, until
     all are stars: the rounds grow with the logarithm of a component's width. Only counts reach the driver. Up to ``FEW_LINKS``
     links are dealt out by node over as many partitions as their number asks for, so that groupings and joins of a round share
     one exchange; more are left to the session's partitions, whose skewed joins can be split.
     """
-    edges = cut_lineage(links.select("u", "v").mapInArrow(_starred, "u long, v long"))
+    edges = links.select("u", "v")
+    edges = cut_lineage(edges if starred else edges.mapInArrow(lean(_starred), "u long, v long"))
     n = edges.count()
     if n <= ONE_TASK:
-        settled = cut_lineage(edges.coalesce(1).mapInArrow(_starred, "u long, v long"))
+        settled = cut_lineage(edges.coalesce(1).mapInArrow(lean(_starred), "u long, v long"))
         return settled.select(F.col("u").alias("node"), F.col("v").alias("root"))
     edges = cut_lineage(edges.distinct())
     k = max(8, -(-n // LINKS_A_PART))

@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from arbordex.llm.common import cut_lineage
+from arbordex.llm.common import cut_lineage, lean
 
 #: Where the public tokenizer files are; the workers read the same path.
 TOKENIZERS = "/opt/tokenizers"
@@ -314,7 +314,7 @@ def encoded_and_checked(docs: DataFrame, id_col: str = "doc_id", text_col: str =
                 digests = [_digest(words, x) for x in ids]
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) for x in ids], pa.int64()), _ids_array(ids), pa.array(digests, pa.string())], names=["doc_id", "n_tokens", "ids", "decoded_sha256"])
 
-    short = rows.where(~long).mapInArrow(whole, f"doc_id {kind}, n_tokens long, ids array<int>, decoded_sha256 string")
+    short = rows.where(~long).mapInArrow(lean(whole), f"doc_id {kind}, n_tokens long, ids array<int>, decoded_sha256 string")
     return short.unionByName(_scanned(rows.where(long), kind, folder, chunk))
 
 
@@ -382,7 +382,7 @@ def _scanned(rows: DataFrame, kind: str, folder: str, chunk: int) -> DataFrame:
                     yield pa.RecordBatch.from_arrays([pa.array([doc.as_py()], batch.schema.field(0).type), pa.array([uid.as_py()], pa.int64()), pa.array([k], pa.int32()), pa.array([min(chunk, len(text) - a)], pa.int32()), pa.array([part], pa.string())], names=["doc_id", "uid", "k", "n", "part"])
 
     numbered = rows.select("doc_id", F.monotonically_increasing_id().alias("uid"), "text")
-    parts = cut_lineage(numbered.mapInArrow(split, f"doc_id {kind}, uid long, k int, n int, part string").repartition("uid", "k"))
+    parts = cut_lineage(numbered.mapInArrow(lean(split), f"doc_id {kind}, uid long, k int, n int, part string").repartition("uid", "k"))
 
     def matrices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = vocabulary(folder)
@@ -390,7 +390,7 @@ def _scanned(rows: DataFrame, kind: str, folder: str, chunk: int) -> DataFrame:
             made = [words.matrix(p.as_py(), n.as_py()).tobytes() for p, n in zip(batch.column(3), batch.column(2), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(made, pa.binary())], names=["uid", "k", "m"])
 
-    made = parts.select("uid", "k", "n", "part").mapInArrow(matrices, "uid long, k int, m binary")
+    made = parts.select("uid", "k", "n", "part").mapInArrow(lean(matrices), "uid long, k int, m binary")
     entries = entry_states(made, reach + 1)
 
     def trace(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -403,7 +403,7 @@ def _scanned(rows: DataFrame, kind: str, folder: str, chunk: int) -> DataFrame:
                     names=["doc_id", "uid", "k", "common", "tails", "came"],
                 )
 
-    traced = parts.join(entries, ["uid", "k"]).select("doc_id", "uid", "k", "n", "part", "entry").mapInArrow(trace, f"doc_id {kind}, uid long, k int, common binary, tails array<binary>, came array<bigint>")
+    traced = parts.join(entries, ["uid", "k"]).select("doc_id", "uid", "k", "n", "part", "entry").mapInArrow(lean(trace), f"doc_id {kind}, uid long, k int, common binary, tails array<binary>, came array<bigint>")
 
     def meet(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("k")

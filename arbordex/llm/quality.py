@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from arbordex.llm.common import cut_lineage, packed, spread_join
+from arbordex.llm.common import cut_lineage, lean, packed, spread_join
 
 #: Labelled rows that the classifiers are fitted on, and words that they weigh.
 SAMPLE, WORDS, BINS = 12_000, 4_000, 8
@@ -144,7 +144,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Model:
                 out.append([*measures(text, words, distinct), *model.good.word_scores(distinct), *model.toxic.word_scores(distinct)])
             yield pa.RecordBatch.from_arrays([pa.array(out, pa.list_(pa.float64())), batch.column(1), batch.column(2)], names=["x", "good", "toxic"])
 
-    got = rows.mapInArrow(features, "x array<double>, good int, toxic int").collect()  # at most ``sample`` rows of numbers
+    got = rows.mapInArrow(lean(features), "x array<double>, good int, toxic int").collect()  # at most ``sample`` rows of numbers
     x = np.array([r.x for r in got], dtype=float)
     for target, pick in (("good", slice(-4, -2)), ("toxic", slice(-2, None))):
         y = np.array([r[target] for r in got], dtype=float)
@@ -172,7 +172,7 @@ def with_evidence(docs: DataFrame, model: Model, keep_text: bool) -> DataFrame:
                 row = pa.StructArray.from_arrays([row.field(i) for i in fields], fields=[row.type[i] for i in fields])
             yield pa.RecordBatch.from_arrays([row, batch.column(1), batch.column(2), pa.array(good), pa.array(toxic)], names=["row", "host", "path", "good", "toxic"])
 
-    return rows.mapInArrow(run, schema)
+    return rows.mapInArrow(lean(run), schema)
 
 
 def _logit(x):

@@ -25,7 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from arbordex.llm.common import cut_lineage, packed, spread_join
+from arbordex.llm.common import cut_lineage, lean, packed, spread_join
 from arbordex.llm.links import bucket_links, components
 
 #: Fingerprints in the sample that the cost estimate is made on.
@@ -133,7 +133,7 @@ def fingerprints(docs: DataFrame, text_col: str = "text", shingle: int = 4, sket
                 arrays += [pa.array(np.array(nodes, dtype=np.uint64).view(np.int64)), pa.array(marks, pa.binary())]
             yield pa.RecordBatch.from_arrays(arrays, names=["row", "fp", "node", "sketch"][: len(arrays)])
 
-    return rows.mapInArrow(run, schema)
+    return rows.mapInArrow(lean(run), schema)
 
 
 def bit_groups(sample: np.ndarray, groups: int) -> list[list[int]]:
@@ -220,7 +220,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """``doc_id, fingerprint, component_id`` of every row; the component's name is its smallest id."""
     prints = cut_lineage(fingerprints(docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")), "text", shingle).select("row.doc_id", "fp"))
     heads = cut_lineage(prints.groupBy("fp").agg(F.min("doc_id").alias("head"), F.count("*").alias("n")))
-    named = components(fingerprint_links(heads.select("fp"), radius))
+    named = components(fingerprint_links(heads.select("fp"), radius), starred=True)
     roots = heads.join(named, heads["fp"] == named["node"], "left").select("fp", "head", "n", F.coalesce("root", "fp").alias("root"))
     least = roots.groupBy("root").agg(F.min("head").alias("component_id"))
     names = cut_lineage(roots.join(least, "root").select("fp", "n", "component_id"))
@@ -240,7 +240,7 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     nodes = cut_lineage(marked.groupBy("node").agg(F.min("doc").alias("head"), F.first("fp").alias("fp"), F.first("sketch").alias("sketch"), F.count("*").alias("n")))
     # Whatever lies within the radius is in one component of the fingerprints: each component is a bucket of all its nodes.
     prints = nodes.select("fp").distinct()
-    named = components(fingerprint_links(prints, radius))
+    named = components(fingerprint_links(prints, radius), starred=True)
     close = nodes.join(named.select(F.col("node").alias("fp"), "root"), "fp", "left")
     close = close.select(F.lit(-1).cast("long").alias("b1"), F.coalesce("root", "fp").alias("b2"), "node", F.lit(True).alias("member"))
 
@@ -256,7 +256,7 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                         out.append(node)
             yield pa.RecordBatch.from_arrays([pa.array(b1, pa.int64()), pa.array(np.array(b2, dtype=np.uint64).view(np.int64)), pa.array(out, pa.int64())], names=["b1", "b2", "node"])
 
-    banded = nodes.select("node", "sketch").mapInArrow(bands, "b1 long, b2 long, node long").withColumn("member", F.lit(True))
+    banded = nodes.select("node", "sketch").mapInArrow(lean(bands), "b1 long, b2 long, node long").withColumn("member", F.lit(True))
     # The first bands connect most copies; of the other bands only buckets that hold more than one component are left.
     first = F.col("b1") < FIRST_BANDS * BAND * 2
     linked = None
@@ -266,7 +266,7 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             met = _still_apart(met, linked)
         sets = _sets(rows, nodes.join(met.select("node").distinct(), "node", "left_semi"), shingle)
         found = bucket_links(met, _possible(similarity), BINS * 2 + 8, 2048, _similar(similarity), sets)
-        linked = components(found if linked is None else found.unionByName(linked.select(F.col("node").alias("u"), F.col("root").alias("v"))))
+        linked = components(found if linked is None else found.unionByName(linked.select(F.col("node").alias("u"), F.col("root").alias("v"))), starred=True)
     rooted = nodes.select("node", "head").join(linked, "node", "left").select("node", "head", F.coalesce("root", "node").alias("root"))
     keepers = rooted.groupBy("root").agg(F.min_by("node", F.struct(F.col("head").isNull(), F.col("head"), F.col("node"))).alias("node"))
     keepers = cut_lineage(keepers.join(nodes.select("node", "head", "n"), "node").select("node", "head", "n"))
@@ -293,12 +293,12 @@ def _sets(rows: DataFrame, wanted: DataFrame, shingle: int) -> DataFrame:
     """``node, payload, proof``: sketch and size, and the whole shingle set, of the nodes in ``wanted`` (node, head)."""
 
     def node_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (b.slice(a, 1000) for b in batches for a in range(0, b.num_rows, 1000)):
             nodes = [xxhash.xxh3_64_intdigest(b" ".join((t or "").encode("utf-8", "surrogatepass").lower().split())) for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(np.array(nodes, dtype=np.uint64).view(np.int64))], names=["doc", "text", "node"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (b.slice(a, 1000) for b in batches for a in range(0, b.num_rows, 1000)):
             loads, proofs = [], []
             for text in batch.column(1):
                 hashes, _ = shingle_hashes(text.as_py(), shingle)
@@ -306,23 +306,23 @@ def _sets(rows: DataFrame, wanted: DataFrame, shingle: int) -> DataFrame:
                 loads.append(sketch(hashes).tobytes() + len(np.unique(hashes)).to_bytes(8, "little"))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(loads, pa.binary()), pa.array(proofs, pa.binary())], names=["node", "payload", "proof"])
 
-    known = rows.select("doc", "text").mapInArrow(node_of, f"doc {rows.schema['doc'].dataType.simpleString()}, text string, node long")
+    known = rows.select("doc", "text").mapInArrow(lean(node_of), f"doc {rows.schema['doc'].dataType.simpleString()}, text string, node long")
     heads = wanted.select("head", F.col("node").alias("want"))
     found = known.join(heads, F.col("doc").eqNullSafe(F.col("head")) & (F.col("node") == F.col("want")), "left_semi")
-    return found.select("node", "text").dropDuplicates(["node"]).mapInArrow(run, "node long, payload binary, proof binary")
+    return found.select("node", "text").dropDuplicates(["node"]).mapInArrow(lean(run), "node long, payload binary, proof binary")
 
 
 def _pick(docs: DataFrame, stay: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """The rows of ``docs`` whose id is to stay; where an id repeats, the row whose words have the kept digest, of several the least text."""
 
     def node_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (b.slice(a, 1000) for b in batches for a in range(0, b.num_rows, 1000)):
             texts = batch.column(0).field(text_col).to_pylist()
             nodes = [xxhash.xxh3_64_intdigest(b" ".join((t or "").encode("utf-8", "surrogatepass").lower().split())) for t in texts]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.array(nodes, dtype=np.uint64).view(np.int64))], names=["row", "node"])
 
     rows = packed(docs)
-    rows = rows.mapInArrow(node_of, f"row {rows.schema['row'].dataType.simpleString()}, node long")
+    rows = rows.mapInArrow(lean(node_of), f"row {rows.schema['row'].dataType.simpleString()}, node long")
     # Ids are compared as structs, in which null equals null: a null-safe comparison of plain columns is dealt by expressions
     # that the window can't use, and the texts would move twice.
     rows = rows.withColumn("key", F.struct(F.col("row").getField(id_col).alias("doc")))

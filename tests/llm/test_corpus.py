@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import hashlib
+import os
 import random
 import zlib
 from collections import Counter, defaultdict
@@ -274,6 +275,38 @@ def test_components_by_rounds_and_by_one_task(spark, monkeypatch, one_task):
         assert jobs <= 8  # a few links are settled without rounds over all tasks
 
 
+def test_links_take_one_worker_a_task(spark, monkeypatch):
+    plans = []
+
+    def cut(df):
+        plans.append(df._jdf.queryExecution().executedPlan().toString())
+        return common.cut_lineage(df)
+
+    monkeypatch.setattr(links, "cut_lineage", cut)
+    words = [f"w{k}" for k in range(60)]
+    rows = [(0, " ".join(words)), (1, " ".join(words[:-1])), (2, " ".join(words[::-1]))]
+    assert sorted(x.doc_id for x in simhash.one_of_each(spark.createDataFrame(rows, "doc_id long, text string")).collect()) == [0, 2]
+    assert max(part.count("MapInArrow") for plan in plans for part in plan.split("Exchange")) == 1
+
+
+def test_workers_give_memory_back():
+    def used() -> float:
+        return int(open("/proc/self/statm").read().split()[1]) * os.sysconf("SC_PAGE_SIZE") / 1e6
+
+    pins = []
+
+    def run(batches):
+        for batch in batches:
+            parts = [b"x" * k for k in range(1000, 3000) for _ in range(75)]  # 300 MB
+            pins.extend(parts[-1:])  # without it the heap's end would be free, which goes back anyway
+            del parts
+            yield batch
+
+    before = used()
+    assert list(common.lean(run)(iter("ab"))) == ["a", "b"]
+    assert used() < before + 100
+
+
 def test_search_plan_covers_every_pair():
     r = np.random.default_rng(2)
     sample = r.integers(0, 1 << 63, 500).astype(np.uint64)
