@@ -90,6 +90,19 @@ def term_state(elements: DataFrame, bound: int = 1000) -> DataFrame:
 
 
 def run_once(stream: DataFrame, name: str, mode: str, checkpoint: str) -> DataFrame:
-    """Everything that is there now, into a memory table."""
-    stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
-    return stream.sparkSession.table(name)
+    """Everything that is there now: appended rows through files beside the checkpoint, other modes through a memory table (aggregates only)."""
+    spark = stream.sparkSession
+    writer = stream.writeStream.queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True)
+    key = "spark.sql.shuffle.partitions"
+    before = spark.conf.get(key)
+    # The state has one store a partition, each with files of its own in every batch; the number is fixed when the query starts.
+    spark.conf.set(key, str(min(int(before), 4 * spark.sparkContext.defaultParallelism)))
+    try:
+        if mode == "append":
+            started = writer.format("parquet").option("path", f"{checkpoint}_rows").start()
+        else:
+            started = writer.format("memory").start()
+    finally:
+        spark.conf.set(key, before)
+    started.awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{checkpoint}_rows") if mode == "append" else spark.table(name)
