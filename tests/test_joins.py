@@ -178,6 +178,34 @@ def test_calls_with_cycle_and_nesting(spark):
         calls.inline(host, cyclic, virtual).count()
 
 
+def rows_written(monkeypatch):
+    """Counts the rows of what ``calls`` writes on its way."""
+    written = []
+    real = calls.cut
+    monkeypatch.setattr(calls, "cut", lambda df: written.append((out := real(df)).count()) or out)
+    return written
+
+
+def test_orders_are_spliced_line_by_line(spark, tiny, tmp_path, monkeypatch):
+    """The elements of ``inline`` with calls that lead nowhere and orders without lines; neither hosts nor results are written."""
+    for name in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem"):
+        rows = spark.read.parquet(f"{tiny}/{name}.parquet")
+        odd = {"part": "p_partkey % 3 > 0", "supplier": "s_suppkey % 4 > 0", "orders": "o_orderkey % 10 = 0", "lineitem": "l_orderkey % 20 = 0"}
+        rows.where(odd.get(name, "true")).write.parquet(f"{tmp_path}/{name}.parquet")
+    c = calls.order_calls(spark, str(tmp_path))
+    columns = [*postings.SID, "label"]
+    want = sorted(map(tuple, calls.inline(c["host"], c["sites"], c["virtual"]).select(*columns).collect()))
+    assert sorted(map(tuple, calls.inline_orders(spark, str(tmp_path)).select(*columns).collect())) == want
+    some = calls.inline_orders(spark, str(tmp_path), {"nname", "line"}, {"7"}).select(*columns, "text").collect()
+    assert {tuple(r)[:6] for r in some if r.label in ("nname", "line")} == {r for r in want if r[5] in ("nname", "line")}
+    assert all("7" in (r.text or "7") and (r.text or r.label in ("nname", "line")) for r in some)
+    lines = spark.read.parquet(f"{tiny}/lineitem.parquet").count()
+    from arbordex import queries
+
+    written = rows_written(monkeypatch)
+    assert queries.QUERIES["calls_inline_elements"](spark, tiny).count() > lines and sum(written) < lines
+
+
 def test_closure_has_calls_at_any_depth(spark):
     rows = [(calls.VIRTUAL, k + 1, "body", f"x{k}", 1 if k == 0 else calls.VIRTUAL, k, 1, 2, 1) for k in range(11)]
     sites = spark.createDataFrame(rows, "call_p int, call_d long, fn string, arg string, p int, d long, start_tag int, end_tag int, lev int")
