@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import random
+from functools import reduce
 
 import pytest
 from pyspark.sql import functions as F
@@ -206,6 +207,28 @@ def test_orders_are_spliced_line_by_line(spark, tiny, tmp_path, monkeypatch):
     assert queries.QUERIES["calls_inline_elements"](spark, tiny).count() > lines and sum(written) < lines
 
 
+def test_lists_in_one_frame_match_like_lists_apart(spark, forest):
+    all_lists = postings.all_postings(forest[1])
+    for text in ("a//b[word(z)]", "a[/b][//c]", "a//a/b[word(y)]"):
+        nodes = flatten(parse(text))
+        of = {f.n: all_lists.where((F.col("kind") == f.kind) & (F.col("term") == f.term)).select(*postings.SID) for f in nodes}
+        rows = reduce(lambda x, y: x.unionByName(y), [of[f.n].withColumn("node", F.lit(f.n)) for f in nodes])
+        want = sorted(calls.matched(nodes, of, None, None)[0].distinct().collect())
+        assert want and sorted(calls.matched_at_once(nodes, rows).distinct().collect()) == want
+
+
+def test_inlined_pattern_writes_no_list(spark, tiny, monkeypatch):
+    from arbordex import queries
+
+    suppliers, line = (spark.read.parquet(f"{tiny}/{name}.parquet") for name in ("supplier", "lineitem"))
+    nation = suppliers.agg(F.min("s_nationkey")).first()[0]
+    want = line.join(suppliers.where(F.col("s_nationkey") == nation), F.col("l_suppkey") == F.col("s_suppkey")).select("l_orderkey").distinct()
+    monkeypatch.setattr(queries, "_SHARED", f"order//supplier//nname[word({nation})]")
+    written = rows_written(monkeypatch)
+    assert sorted(r.d for r in queries.QUERIES["calls_inline"](spark, tiny).collect()) == sorted(r.l_orderkey for r in want.collect()) != []
+    assert sum(written) < line.count()
+
+
 def test_closure_has_calls_at_any_depth(spark):
     rows = [(calls.VIRTUAL, k + 1, "body", f"x{k}", 1 if k == 0 else calls.VIRTUAL, k, 1, 2, 1) for k in range(11)]
     sites = spark.createDataFrame(rows, "call_p int, call_d long, fn string, arg string, p int, d long, start_tag int, end_tag int, lev int")
